@@ -82,6 +82,14 @@ class _Lengths(dict):
         return len(lines) - 1 + self.of_line(lines[0], True) + sum(self.of_line(x, False) for x in lines[1:])
 
 
+def _worker_table(key: int, model, known) -> _Lengths:
+    """This worker's table, which outlives a task."""
+    if key not in _WORKER:
+        _WORKER.clear()
+        _WORKER[key] = _Lengths(sentencepiece.SentencePieceProcessor(model_proto=model.value), known.value)
+    return _WORKER[key]
+
+
 def _frequent(texts: DataFrame, model, capacity: int) -> dict[str, int]:
     """Lengths of the pre-tokens met most often in a bounded sample of rows."""
 
@@ -113,9 +121,7 @@ def count_tokens(df: DataFrame, model_path: str, id_col: str = "doc_id", text_co
     key = hash(proto)
 
     def make():
-        table = _WORKER.get(key)
-        if table is None:
-            table = _WORKER[key] = _Lengths(sentencepiece.SentencePieceProcessor(model_proto=model.value), known.value)
+        table = _worker_table(key, model, known)
 
         def score(texts):
             n_bytes = [len(t.encode()) if t else 0 for t in texts]
