@@ -35,8 +35,8 @@ from pyspark.sql import types as T
 from dedupcap.llm.labelled import fold, platt, sample, sigmoid, with_texts
 from dedupcap.llm.runtime import per_document
 
-ORDER, DECAY = 3, 0.5  # subsequence length and the weight of each letter that it spans
-POWER = 2  # the kernel's power, itself a kernel: one full match outweighs many partial ones
+ORDER, DECAY = 4, 0.5  # subsequence length and the weight of each letter that it spans
+POWER = 1  # of the kernel; a power is a kernel too and would sharpen it
 LANDMARKS, SHORTEST, LONGEST = 32, 4, 10
 SAMPLE_TOXIC, SAMPLE_CLEAN = 1500, 3000  # labelled documents the machine is fitted on
 PIECE, STEP = 24, 12
@@ -242,35 +242,54 @@ def _svm(x: np.ndarray, y: np.ndarray, weight: np.ndarray, rounds: int = 400, sh
     return w[:-1], float(w[-1])
 
 
-def fit(toxic: list[set[str]], clean: list[set[str]], order: int = ORDER) -> Machine | None:
+def _landmark_codes(names: list[str]) -> np.ndarray:
+    return padded([np.array([ord(c) - 96 for c in n], np.uint8) for n in names])
+
+
+def _likeness(words: list[str], names: list[str]) -> np.ndarray:
+    """Share of each landmark's own kernel that each letter string reaches."""
+    landmarks = _landmark_codes(names)
+    rows = [np.array([ord(c) - 96 for c in w[:PIECE]], np.uint8) for w in words]
+    order = np.argsort([len(r) for r in rows], kind="stable")
+    out = np.zeros((len(words), len(names)), np.float32)
+    for at in np.array_split(order, max(1, len(order) // 4096)):
+        out[at] = kernel(padded([rows[k] for k in at]), landmarks)
+    return np.minimum(out / np.diag(kernel(landmarks, landmarks)), 1.25)
+
+
+def _documents_with(docs: list[set[str]], words: list[str], flags: np.ndarray) -> np.ndarray:
+    """Documents that hold a flagged word, for each column of flags."""
+    at = {w: k for k, w in enumerate(words)}
+    return sum((flags[[at[w] for w in own]].any(axis=0) for own in docs if own), np.zeros(flags.shape[1], np.int64))
+
+
+def fit(toxic: list[set[str]], clean: list[set[str]]) -> Machine | None:
     """Machine from the units (letter strings) of labelled documents; every fourth document calibrates."""
     if not toxic or not clean:
         return None
     names = mine_landmarks(toxic, clean)
     if not names:
         return None
-    code = lambda w: np.array([ord(c) - 96 for c in w], np.uint8)
-    landmarks = padded([code(w) for w in names])
+    good, bad = (sorted(set().union(*docs)) for docs in (clean, toxic))
+    good_k, bad_k = _likeness(good, names), _likeness(bad, names)
+    # A landmark whose likes are common in clean documents says nothing.
+    usual = _documents_with(clean, good, good_k >= 0.85) / len(clean)
+    telling = usual <= 0.1 * _documents_with(toxic, bad, bad_k >= 0.99) / len(toxic)
+    if not telling.any():
+        return None
+    names = [n for n, t in zip(names, telling, strict=True) if t]
+    good_k, bad_k = good_k[:, telling], bad_k[:, telling]
+    landmarks = _landmark_codes(names)
     gram = kernel(landmarks, landmarks).astype(np.float64)
     scale = np.diag(gram).copy()
     values, vectors = np.linalg.eigh((gram / np.sqrt(np.outer(scale, scale))) ** POWER)
     whiten = vectors @ np.diag(1 / np.sqrt(np.maximum(values, 1e-3))) @ vectors.T
     raw = Machine(landmarks, whiten, scale.astype(np.float32), np.zeros(len(names)), 0.0, 1.0, 0.0)
-
-    def features(words: list[str]) -> np.ndarray:
-        rows = [code(w[:PIECE]) for w in words]
-        k = np.concatenate([kernel(padded(rows[at : at + 4096]), landmarks) for at in range(0, len(rows), 4096)])
-        return np.minimum(k / raw.scale, 1.25) ** POWER
-
-    good = sorted({w for own in clean for w in own})
-    keep = np.argsort([xxhash.xxh3_64_intdigest(w) for w in good])[:60_000]
-    good = [good[k] for k in keep]
-    good_x = features(good)
-    hard = np.argsort(-good_x.max(axis=1), kind="stable")[:8000]  # the nearest to a landmark
-    bad = sorted({w for own in toxic for w in own if any(n in w for n in names)})
-    x = np.vstack([features(bad), good_x[hard]]) @ whiten
-    y = np.concatenate([np.ones(len(bad)), -np.ones(len(hard))])
-    weight = np.where(y > 0, 0.5 / len(bad), 0.5 / len(hard))
+    hard = np.argsort(-good_k.max(axis=1), kind="stable")[:8000]  # the nearest to a landmark
+    sure = bad_k.max(axis=1) >= 0.99
+    x = np.vstack([bad_k[sure], good_k[hard]]) ** POWER @ whiten
+    y = np.concatenate([np.ones(sure.sum()), -np.ones(len(hard))])
+    weight = np.where(y > 0, 0.5 / max(1, sure.sum()), 0.5 / len(hard))
     weights, bias = _svm(x, y, weight)
     judge = Judge(raw._replace(weights=weights, bias=bias))
 
