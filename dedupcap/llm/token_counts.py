@@ -17,8 +17,8 @@ behind them; repeated rows are counted each; an empty table gives no rows.
 from __future__ import annotations
 
 import re
+from collections import Counter
 
-import pyarrow as pa
 import sentencepiece
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -90,22 +90,13 @@ def _worker_table(key: int, model, known) -> _Lengths:
     return _WORKER[key]
 
 
-def _frequent(texts: DataFrame, model, capacity: int) -> dict[str, int]:
-    """Lengths of the pre-tokens met most often in a bounded sample of rows."""
-
-    def run(batches):
-        from collections import Counter
-
-        seen: Counter = Counter()
-        for batch in batches:
-            for text in batch.column(0).to_pylist():
-                seen.update(w for w in (text or "").replace("\n", " ").split(" ") if 0 < len(w) <= LONGEST_KEY and MARK not in w)
-        table = _Lengths(sentencepiece.SentencePieceProcessor(model_proto=model.value))
-        words = [w for w, _ in seen.most_common(capacity)]
-        yield pa.RecordBatch.from_pydict({"word": pa.array(words, pa.string()), "n": pa.array([table[w] for w in words], pa.int32())})
-
-    rows = texts.coalesce(1).mapInArrow(run, "word string, n int").collect()  # at most `capacity` rows of LONGEST_KEY characters
-    return {r.word: r.n for r in rows}
+def _frequent(texts: DataFrame, model: bytes, rows: int, capacity: int) -> dict[str, int]:
+    """Lengths of the pre-tokens met most often in so many rows (``limit`` reads first partitions only)."""
+    seen: Counter = Counter()
+    for (text,) in texts.limit(rows).collect():
+        seen.update(w for w in (text or "").replace("\n", " ").split(" ") if 0 < len(w) <= LONGEST_KEY and MARK not in w)
+    table = _Lengths(sentencepiece.SentencePieceProcessor(model_proto=model))
+    return {w: table[w] for w, _ in seen.most_common(capacity)}
 
 
 def count_tokens(df: DataFrame, model_path: str, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT, sample_rows: int = SAMPLE_ROWS, tier_one: int = TIER_ONE) -> DataFrame:
@@ -117,7 +108,7 @@ def count_tokens(df: DataFrame, model_path: str, id_col: str = "doc_id", text_co
     if not supports(proto):
         raise ValueError("pre-tokens of this model cannot be counted apart")
     model = spark.sparkContext.broadcast(proto)
-    known = spark.sparkContext.broadcast(_frequent(df.select(F.col(text_col).cast("string")).limit(sample_rows), model, tier_one))
+    known = spark.sparkContext.broadcast(_frequent(df.select(F.col(text_col).cast("string")), proto, sample_rows, tier_one))
     key = hash(proto)
 
     def make():
