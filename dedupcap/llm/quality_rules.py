@@ -14,9 +14,11 @@ and ids are not learned from; repeated rows each get a row.
 
 from __future__ import annotations
 
+import json
 from typing import NamedTuple
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -27,7 +29,7 @@ from dedupcap.llm.runtime import filter_documents, per_document
 from dedupcap.llm.words import mixed, split_words, windows, word_hashes
 
 MIN_WORDS, MAX_REPEATED_PERCENT = 50, 50
-SAMPLE_PER_CLASS = 1500  # labelled rows of each class that the model is fitted on
+SAMPLE_PER_CLASS = 1000  # labelled rows of each class that the model is fitted on
 REJECT_AT = 0.7  # calibrated probability of low quality
 BITS = 18
 LONGEST_GRAM = 4  # bytes
@@ -141,9 +143,16 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
         return score
 
     named = rows.select(F.struct(F.col(id_col).cast("string").alias("id"), F.col(label_col).cast("int").alias("y")).alias("key"), text_col)
-    got = per_document(named, "key", text_col, make, schema).collect()  # bounded by per_class
-    got.sort(key=lambda r: (xxhash.xxh3_64_intdigest(r.key.id), r.key.id, len(r["at"])))
-    return fit([(np.array(r["at"], np.int32), np.array(r["x"], np.float32)) for r in got], np.array([1.0 - r.key.y for r in got])) if got else None
+    got = per_document(named.select(F.to_json("key").alias("key"), text_col), "key", text_col, make, schema).toArrow()  # bounded by per_class
+    at, x = (_lists(got.column(c).combine_chunks()) for c in ("at", "x"))
+    keys = [json.loads(k) for k in got.column("key").to_pylist()]
+    order = sorted(range(len(keys)), key=lambda k: (xxhash.xxh3_64_intdigest(keys[k]["id"]), keys[k]["id"], len(at[k])))
+    return fit([(at[k], x[k]) for k in order], np.array([1.0 - keys[k]["y"] for k in order])) if order else None
+
+
+def _lists(column: pa.Array) -> list[np.ndarray]:
+    offsets, values = column.offsets.to_numpy(), column.values.to_numpy(zero_copy_only=False)
+    return [values[offsets[k] : offsets[k + 1]] for k in range(len(column))]
 
 
 SCHEMA = T.StructType([*[T.StructField(c, T.LongType()) for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")], T.StructField("base_failed", T.BooleanType()), T.StructField("kept", T.BooleanType()), T.StructField("p_low", T.DoubleType())])
