@@ -47,7 +47,8 @@ def window_hash(mask: str, name: int, start: str) -> Column:
 def seeds(rows: DataFrame, masks: tuple[str, ...]) -> DataFrame:
     """Each window and mask of ``rows`` (toks and others): columns at, mask and key."""
     shortest = min(map(len, masks))
-    starts = rows.where(F.size("toks") >= shortest).withColumn("at", F.explode(F.sequence(F.lit(0), F.size("toks") - shortest)))
+    # A condition inside the generator, as a filter would be pushed down and tokenize once more.
+    starts = rows.withColumn("at", F.explode(F.when(F.size("toks") >= shortest, F.sequence(F.lit(0), F.size("toks") - shortest))))
     keyed = starts.withColumn("key", F.explode(F.array(*(window_hash(m, k, "at") for k, m in enumerate(masks)))))
     return keyed.where("key is not null")
 

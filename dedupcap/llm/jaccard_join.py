@@ -230,3 +230,18 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     linking = slim.where("n_shingles > 0 and id is not null").join(named, ["n_shingles", "d1", "d2"])
     alone = slim.where("n_shingles = 0 or id is null").withColumn("component_id", F.col("id"))
     return linking.unionByName(alone).select(F.col("id").alias(id_col), "n_shingles", "component_id")
+
+
+def one_of_each(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
+    """Rows of ``df``, columns unchanged: of each component the document with the least id.
+
+    Documents without words link with nothing and stay, as do null ids; of rows
+    that share an id one stays.
+    """
+    named = jaccard_components(df.select(id_col, text_col), id_col, text_col, width, percent)
+    keep = saved(named.where(F.col(id_col).isNull() | (F.col("component_id") == F.col(id_col))).select(F.col(id_col).alias("_keep")), "keep")
+    out = df.join(keep.distinct(), df[id_col] == keep["_keep"], "left_semi")
+    if not keep.where("_keep is not null").groupBy("_keep").count().where("count > 1").isEmpty():
+        out = out.dropDuplicates([id_col])
+    nulls = df.where(F.col(id_col).isNull())
+    return out if nulls.isEmpty() else out.union(nulls)

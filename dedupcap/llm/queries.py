@@ -8,17 +8,25 @@ from dedupcap import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from dedupcap.llm import language_id, licenses, personal_data, quality_rules, token_counts, toxicity
+from dedupcap.llm import decontamination, jaccard_join, language_id, licenses, mixing, oracles, personal_data, quality_rules, token_counts, toxicity, url_filters
 from dedupcap.llm.labelled import fold
 from dedupcap.llm.runtime import table
 
 TOKENIZER = "piece_bpe_32k.model"
 
 
+def op1_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontamination.find_overlaps(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), _tokenizer_assets.path(TOKENIZER))
 
 
+def op3_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.mix(table(spark, sf_dir, "documents")).select("doc_id", "size", "source_size", "target", "taken")
+
+
 def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licenses.scan_licenses(table(spark, sf_dir, "documents"))
 
@@ -44,16 +52,18 @@ def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return named.select("doc_id", (fold("doc_id") == 1).alias("held_out"), "lang_pred", "score")
 
 
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.jaccard_components(table(spark, sf_dir, "documents"))
+
+
+def op10_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filters.filter_urls(table(spark, sf_dir, "pages"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {
-        "op2_token_counts": op2_token_counts,
-        "op4_license_scan": op4_license_scan,
-        "op5_personal_data": op5_personal_data,
-        "op6_quality_rules": op6_quality_rules,
-        "op7_toxicity": op7_toxicity,
-        "op8_language_id": op8_language_id,
-    }
+    found = (op1_decontamination, op2_token_counts, op3_source_mix, op4_license_scan, op5_personal_data, op6_quality_rules, op7_toxicity, op8_language_id, op9_jaccard_join, op10_url_filter)
+    return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op9_jaccard_join": oracles.jaccard(3, 90), "op10_url_filter": oracles.url_filter(url_filters.RULES)}
