@@ -1 +1,125 @@
-"""x"""
+"""Bounds, and accuracy against exact answers."""
+
+from __future__ import annotations
+
+from pyspark.sql import functions as F
+
+from dedupcap import evaluate
+from dedupcap.catalogue.registry import GONE, base, kept, log, pair, query, volumes, writes
+from dedupcap.functions import bounds
+from dedupcap.operators import baselines, estimate, group, sketch
+
+_EPS, _NS = (0.05, 0.1, 0.25, 0.5, 1.0), (5.0, 50.0, 500.0, 5000.0)
+_Z = 3.2905  # two in ten thousand, one-sided
+UNIT = 512.0  # largest block of 128 characters in UTF-8, the weight that bounds an entry
+_SPARK_GRID = [(e, n) for e in _EPS for n in _NS]
+_SQL_GRID = ", ".join(f"({e}::DOUBLE, {n}::DOUBLE)" for e, n in _SPARK_GRID)
+
+
+@query("tail_bounds", f"SELECT eps, n, round(exp(n * (eps - (1 + eps) * ln(1 + eps))), 8) AS over, round(exp(n * CASE WHEN eps < 1 THEN -eps - (1 - eps) * ln(CASE WHEN eps < 1 THEN 1 - eps ELSE 1 END) ELSE -1 END), 8) AS under FROM (VALUES {_SQL_GRID}) AS g(eps, n)")
+def tail_bounds(spark, sf):
+    g = spark.createDataFrame(_SPARK_GRID, "eps double, n double")
+    return g.select("eps", "n", F.round(bounds.over_tail(F.col("eps"), F.col("n")), 8).alias("over"), F.round(bounds.under_tail(F.col("eps"), F.col("n")), 8).alias("under"))
+
+
+@query("normal_epsilon", f"SELECT n, round({_Z} * sqrt(1 / n), 6) AS eps FROM (VALUES " + ", ".join(f"({n}::DOUBLE)" for n in _NS) + ") AS g(n)")
+def normal_epsilon(spark, sf):
+    g = spark.createDataFrame([(n,) for n in _NS], "n double")
+    return g.select("n", F.round(bounds.normal_epsilon(F.col("n"), _Z), 6).alias("eps"))
+
+
+def _table(delta: float) -> str:
+    """The lookup grid as SQL values; the numbers come from the same inversion."""
+    return ", ".join(f"({k}, {bounds.epsilon(n, delta)!r}::DOUBLE)" for k, n in enumerate(bounds.grid()))
+
+
+_STEP = "CASE WHEN {v} >= {u} THEN floor(log2({v} / {u}) + 1e-12)::INT END"
+_EST = base("doc_blocks", 3) + f", z AS (SELECT volume, round(sum({GONE}) * 8)::BIGINT AS est FROM b GROUP BY volume), t AS (SELECT * FROM (VALUES {_table(bounds.DELTA)}) AS g(step, eps))"
+
+
+@query("eps_lookup", _EST + " SELECT volume, est, round(eps, 6) AS eps FROM z LEFT JOIN t ON t.step = " + _STEP.format(v="est", u=UNIT * 8))
+def eps_lookup(spark, sf):
+    vs, ss = pair(spark, sf, "doc_blocks", 3)
+    est = estimate.reclaimable(vs, ss, 8.0, ["volume"]).select("volume", F.col("bytes").alias("est"))
+    return bounds.with_epsilon(est, "est", UNIT * 8, bounds.lookup_table(spark)).select("volume", "est", F.round("eps", 6).alias("eps"))
+
+
+_SMALL = base("doc_blocks", 4) + ", n AS (SELECT volume, sum(chunk_bytes)::BIGINT AS written FROM w GROUP BY volume), z AS (SELECT volume, round(sum(c) * 16)::BIGINT AS est FROM b GROUP BY volume)"
+
+
+@query("small_volume_verdict", _SMALL + f", t AS (SELECT * FROM (VALUES {_table(bounds.DELTA)}) AS g(step, eps)), q AS (SELECT n.volume, written, est, est * greatest(1 - eps, 0) AS lo, est * (1 + eps) AS hi FROM n JOIN z USING (volume) LEFT JOIN t ON t.step = {_STEP.format(v='est', u=UNIT * 16)})"
+       " SELECT volume, CASE WHEN hi < 0.5 * written THEN 'small_share' WHEN lo > 0.5 * written THEN 'large_share' WHEN hi >= written THEN 'uninformative' ELSE 'middle' END AS verdict FROM q")
+def small_volume_verdict(spark, sf):
+    w = log(spark, sf, "doc_blocks")
+    est = estimate.standalone_space(sketch.sketches(w, 4)[0], 16.0, ["volume"])
+    both = est.join(sketch.volume_meta(w).select("volume", "written_bytes"), "volume")
+    e = bounds.with_epsilon(both, "bytes", UNIT * 16, bounds.lookup_table(spark))
+    lo, hi = F.col("bytes") * F.greatest(1 - F.col("eps"), F.lit(0.0)), F.col("bytes") * (1 + F.col("eps"))
+    return e.select("volume", bounds.verdict(lo, hi, F.col("written_bytes")).alias("verdict"))
+
+
+_LEAST = bounds.min_space_for(0.5, bounds.DELTA, UNIT * 16, 1.0)
+
+
+@query("pack_small", _SMALL + f", r AS (SELECT *, sum(est) OVER (ORDER BY est, volume ROWS UNBOUNDED PRECEDING) - est AS before FROM z) SELECT floor(before / {_LEAST!r})::BIGINT AS bin, count(*)::BIGINT AS members, sum(est)::BIGINT AS bytes FROM r GROUP BY 1")
+def pack_small(spark, sf):
+    vs, _ = pair(spark, sf, "doc_blocks", 4)
+    return group.pack_small(estimate.standalone_space(vs, 16.0, ["volume"]), UNIT * 16, 0.5)
+
+
+_ERR = base("doc_blocks", 3) + f""", p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
+x AS (SELECT volume, sum(CASE WHEN r = a THEN c ELSE 0 END)::BIGINT AS exact FROM e GROUP BY volume), z AS (SELECT volume, round(sum({GONE}) * 8)::BIGINT AS est FROM b GROUP BY volume),
+q AS (SELECT volume, exact, coalesce(est, 0) AS est, round((coalesce(est, 0) - exact) / exact, 4) AS err FROM x LEFT JOIN z USING (volume) WHERE exact > 0),
+t AS (SELECT * FROM (VALUES {_table(bounds.DELTA)}) AS g(step, eps)), k AS (SELECT volume, exact, est, err, round(err / eps, 4) AS skew FROM q JOIN t ON t.step = {_STEP.format(v="exact", u=UNIT * 8)})
+"""
+
+
+def _skew(spark, sf):
+    w = log(spark, sf, "doc_blocks")
+    vs, ss = sketch.sketches(w, 3)
+    err = evaluate.error(estimate.reclaimable(vs, ss, 8.0, ["volume"]), baselines.exact_reclaimable(w), ["volume"])
+    return evaluate.relative_skew(err, UNIT * 8)
+
+
+@query("skew_by_volume", _ERR + "SELECT volume, err, skew FROM k")
+def skew_by_volume(spark, sf):
+    return _skew(spark, sf).select("volume", "err", "skew")
+
+
+@query("skew_histogram", _ERR + "SELECT (floor(round(skew / 0.1, 6)) * 0.1)::DECIMAL(6, 1)::DOUBLE AS bucket, count(*)::BIGINT AS n FROM k GROUP BY 1")
+def skew_histogram(spark, sf):
+    return evaluate.histogram(_skew(spark, sf))
+
+
+@query("skew_within", _ERR + "SELECT count(*)::BIGINT AS n, round(avg((abs(skew) < 1)::INT), 4) AS within_1, round(avg((abs(skew) < 0.5)::INT), 4) AS within_half, max(abs(skew)) AS largest FROM k")
+def skew_within(spark, sf):
+    return evaluate.within(_skew(spark, sf))
+
+
+_LADDER = base("doc_blocks", 1) + """, p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
+x AS (SELECT volume, sum(CASE WHEN r = a THEN c ELSE 0 END)::BIGINT AS exact FROM e GROUP BY volume ORDER BY exact DESC, volume LIMIT 6) """
+
+
+@query("factor_ladder", _LADDER + " UNION ALL ".join(
+    f"SELECT {k} AS k, volume, exact, coalesce(est, 0) AS est, round((coalesce(est, 0) - exact) / exact, 4) AS err FROM x LEFT JOIN (SELECT volume, round(sum({GONE}) * {2**k})::BIGINT AS est FROM b WHERE {kept(k)} GROUP BY volume) USING (volume) WHERE exact > 0" for k in range(1, 7)))
+def factor_ladder(spark, sf):
+    return evaluate.factor_ladder(log(spark, sf, "doc_blocks"), list(range(1, 7)))
+
+
+_SET = "volume LIKE 'src1%/en'"
+
+
+@query("delete_and_measure", f"WITH {writes('doc_blocks')}, {volumes(2)}, s AS (SELECT fp, sum(refs) AS a, sum(phys) AS p FROM vs GROUP BY fp), g AS (SELECT fp, sum(refs) AS r, sum(comp_sum) / sum(comp_n) AS c FROM vs WHERE {_SET} GROUP BY fp)"
+       f" SELECT (SELECT round(sum(CASE WHEN r = a THEN c * p ELSE 0 END) * 4)::BIGINT FROM g JOIN s USING (fp)) AS predicted, ((SELECT sum(b) FROM (SELECT max(comp_bytes) AS b FROM w GROUP BY fp)) - (SELECT coalesce(sum(b), 0) FROM (SELECT max(comp_bytes) AS b FROM w WHERE NOT ({_SET}) GROUP BY fp)))::BIGINT AS freed")
+def delete_and_measure(spark, sf):
+    return evaluate.delete_and_measure(log(spark, sf, "doc_blocks"), F.col("volume").like("src1%/en"), 2)
+
+
+_DELTAS = (0.01, 1 / 2000, 1e-5)
+
+
+@query("bound_curve", "SELECT * FROM (VALUES " + ", ".join(f"({d!r}::DOUBLE, {n!r}::DOUBLE, {bounds.epsilon(n, d)!r}::DOUBLE)" for d in _DELTAS for n in bounds.grid(12, 8.0)) + ") AS g(delta, n, eps)")
+def bound_curve(spark, sf):
+    return evaluate.bound_curve(spark, bounds.grid(12, 8.0), list(_DELTAS))
+
+

@@ -9,12 +9,9 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-_COMP = F.col("comp_sum") / F.col("comp_n")
-
-
-def comp(weighting: str = "plain") -> Column:
-    """Compressed bytes of a chunk: the mean over volume entries, each with one vote a reference."""
-    return _COMP
+def comp() -> Column:
+    """Compressed bytes of a chunk: the mean over its references."""
+    return F.col("comp_sum") / F.col("comp_n")
 
 
 def whole(c: Column) -> Column:
@@ -27,7 +24,7 @@ def distinct_chunks(sk: DataFrame, factor: float, by: list[str]) -> DataFrame:
 
 def standalone_space(sk: DataFrame, factor: float, by: list[str], chunk_bytes: int | None = None) -> DataFrame:
     """Bytes in an empty system. With ``chunk_bytes`` the ratio is applied to that size."""
-    size = _COMP if chunk_bytes is None else _COMP / F.col("chunk_bytes") * chunk_bytes
+    size = comp() if chunk_bytes is None else comp() / F.col("chunk_bytes") * chunk_bytes
     return sk.groupBy(*by).agg(whole(F.sum(size) * factor).alias("bytes"))
 
 
@@ -44,29 +41,34 @@ def against_system(sk: DataFrame, ss: DataFrame, window: bool = False) -> DataFr
     return sk.join(full, ["system_id", "fp"])
 
 
-_GONE = F.col("refs") == F.col("all_refs")
-_SHARE = F.col("refs") / F.col("all_refs")
+def gone() -> Column:
+    """The set holds every reference of the chunk."""
+    return F.col("refs") == F.col("all_refs")
+
+
+def share_of_refs() -> Column:
+    return F.col("refs") / F.col("all_refs")
 
 
 def reclaimable(sk: DataFrame, ss: DataFrame, factor: float, by: list[str], window: bool = False) -> DataFrame:
     """Bytes freed if the set leaves its system, and the number of sampled hashes behind them."""
-    freed = F.sum(F.when(_GONE, _COMP * F.col("all_phys")).otherwise(0.0))
-    return against_system(sk, ss, window).groupBy(*by).agg(whole(freed * factor).alias("bytes"), F.sum(_GONE.cast("long")).alias("n_hashes"))
+    freed = F.sum(F.when(gone(), comp() * F.col("all_phys")).otherwise(0.0))
+    return against_system(sk, ss, window).groupBy(*by).agg(whole(freed * factor).alias("bytes"), F.sum(gone().cast("long")).alias("n_hashes"))
 
 
 def reclaimable_metadata(sk: DataFrame, ss: DataFrame, factor: float, by: list[str], per_copy: int, per_reference: int) -> DataFrame:
     """Data bytes, and metadata: every reference frees its own, a chunk's last one that of all copies."""
     both = against_system(sk, ss)
-    data = F.sum(F.when(_GONE, _COMP * F.col("all_phys")).otherwise(0.0))
-    meta = F.sum(F.col("refs") * per_reference + F.when(_GONE, F.col("all_phys") * per_copy).otherwise(0))
+    data = F.sum(F.when(gone(), comp() * F.col("all_phys")).otherwise(0.0))
+    meta = F.sum(F.col("refs") * per_reference + F.when(gone(), F.col("all_phys") * per_copy).otherwise(0))
     return both.groupBy(*by).agg(whole(data * factor).alias("data_bytes"), whole(meta * factor).alias("metadata_bytes"))
 
 
 def reclaimable_range(sk: DataFrame, ss: DataFrame, factor: float, by: list[str]) -> DataFrame:
     """Range where a chunk with several copies may or may not be freed."""
     both = against_system(sk, ss)
-    one = F.sum(F.when(_GONE & (F.col("all_phys") == 1), _COMP).otherwise(0.0))
-    every = F.sum(F.when(_GONE, _COMP * F.col("all_phys")).otherwise(0.0))
+    one = F.sum(F.when(gone() & (F.col("all_phys") == 1), comp()).otherwise(0.0))
+    every = F.sum(F.when(gone(), comp() * F.col("all_phys")).otherwise(0.0))
     return both.groupBy(*by).agg(whole(one * factor).alias("lo"), whole(every * factor).alias("hi"))
 
 
@@ -80,8 +82,8 @@ def attributed(sk: DataFrame, ss: DataFrame, factor: float, by: list[str], polic
     if policy == "first":
         first = Window.partitionBy("system_id", "fp").orderBy("volume")
         both = both.withColumn("_first", (F.row_number().over(first) == 1).cast("double"))
-    part = {"proportional": _SHARE, "equal": 1 / F.col("all_volumes"), "first": F.col("_first"), "custom": share}[policy]
-    space = F.sum(part * _COMP * F.col("all_phys"))
+    part = {"proportional": share_of_refs(), "equal": 1 / F.col("all_volumes"), "first": F.col("_first"), "custom": share}[policy]
+    space = F.sum(part * comp() * F.col("all_phys"))
     raw = F.sum(part * F.col("chunk_bytes") * F.col("all_phys"))
     return both.groupBy(*by).agg(F.round(space * factor, 2).alias("attributed"), F.round(raw * factor, 2).alias("dedupe_only"))
 
@@ -102,11 +104,11 @@ def all_volumes(vs: DataFrame, ss: DataFrame, meta: DataFrame, factor: float) ->
     """Every capacity of every volume from one join and one aggregate; empty volumes show zeros."""
     by = ["system_id", "volume"]
     got = against_system(vs, ss).groupBy(*by).agg(
-        whole(F.sum(_COMP) * factor).alias("standalone"),
-        whole(F.sum(F.when(_GONE, _COMP * F.col("all_phys")).otherwise(0.0)) * factor).alias("reclaimable"),
-        whole(F.sum(F.when(F.col("all_refs") == 1, _COMP).otherwise(0.0)) * factor).alias("unique_bytes"),
-        F.round(F.sum(_SHARE * _COMP * F.col("all_phys")) * factor, 2).alias("attributed"),
-        F.round(F.sum(_SHARE * F.col("chunk_bytes") * F.col("all_phys")) * factor, 2).alias("dedupe_only"),
+        whole(F.sum(comp()) * factor).alias("standalone"),
+        whole(F.sum(F.when(gone(), comp() * F.col("all_phys")).otherwise(0.0)) * factor).alias("reclaimable"),
+        whole(F.sum(F.when(F.col("all_refs") == 1, comp()).otherwise(0.0)) * factor).alias("unique_bytes"),
+        F.round(F.sum(share_of_refs() * comp() * F.col("all_phys")) * factor, 2).alias("attributed"),
+        F.round(F.sum(share_of_refs() * F.col("chunk_bytes") * F.col("all_phys")) * factor, 2).alias("dedupe_only"),
         F.count("*").alias("n_hashes"),
     )
     full = meta.select(*by, (F.col("written_bytes") + F.col("unhashed_bytes")).alias("written")).join(got, by, "left")
@@ -116,7 +118,7 @@ def all_volumes(vs: DataFrame, ss: DataFrame, meta: DataFrame, factor: float) ->
 def target_space(sk: DataFrame, target: DataFrame, factor: float, by: list[str]) -> DataFrame:
     """Bytes that a set would take in a target system: one copy of each absent chunk."""
     absent = sk.join(target.select("fp"), "fp", "left_anti")
-    return sk.select(*by).distinct().join(absent.groupBy(*by).agg(whole(F.sum(_COMP) * factor).alias("bytes")), by, "left").select(*by, F.coalesce("bytes", F.lit(0)).alias("bytes"))
+    return sk.select(*by).distinct().join(absent.groupBy(*by).agg(whole(F.sum(comp()) * factor).alias("bytes")), by, "left").select(*by, F.coalesce("bytes", F.lit(0)).alias("bytes"))
 
 
 def target_matrix(sk: DataFrame, ss: DataFrame, factor: float, by: list[str]) -> DataFrame:
@@ -124,8 +126,8 @@ def target_matrix(sk: DataFrame, ss: DataFrame, factor: float, by: list[str]) ->
 
     One equi-join on fp serves all targets; only (set, system) names are crossed.
     """
-    own = sk.groupBy("system_id", *by).agg((F.sum(_COMP) * factor).alias("size"))
-    overlap = sk.select("system_id", *by, "fp", _COMP.alias("c")).join(ss.select(F.col("system_id").alias("target"), "fp"), "fp").where("system_id != target")
+    own = sk.groupBy("system_id", *by).agg((F.sum(comp()) * factor).alias("size"))
+    overlap = sk.select("system_id", *by, "fp", comp().alias("c")).join(ss.select(F.col("system_id").alias("target"), "fp"), "fp").where("system_id != target")
     shared = overlap.groupBy("system_id", *by, "target").agg((F.sum("c") * factor).alias("shared"))
     names = ss.select(F.col("system_id").alias("target")).distinct()
     pairs = own.crossJoin(names).where("system_id != target")  # sets times systems, no hashes

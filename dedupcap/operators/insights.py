@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-_COMP = F.col("comp_sum") / F.col("comp_n")
+from dedupcap.operators.estimate import comp
 
 
 def effectiveness(ss: DataFrame, factor: float) -> DataFrame:
@@ -13,7 +13,7 @@ def effectiveness(ss: DataFrame, factor: float) -> DataFrame:
     return ss.groupBy("system_id").agg(
         F.round(F.count("*") * factor).cast("long").alias("chunks"),
         F.round(F.sum("refs") * factor).cast("long").alias("references"),
-        F.round(F.sum(_COMP) * factor).cast("long").alias("physical_bytes"),
+        F.round(F.sum(comp()) * factor).cast("long").alias("physical_bytes"),
         F.round(F.sum(F.col("chunk_bytes") * F.col("refs")) * factor).cast("long").alias("logical_bytes"),
         F.round(F.sum("refs") / F.count("*"), 4).alias("mean_refs"),
     )
@@ -28,12 +28,12 @@ def ref_histogram(ss: DataFrame) -> DataFrame:
 
 def ref_vs_compression(ss: DataFrame) -> DataFrame:
     """Mean compression ratio by reference count."""
-    return ss.groupBy("refs").agg(F.count("*").alias("hashes"), F.round(F.avg(_COMP / F.col("chunk_bytes")), 4).alias("ratio"))
+    return ss.groupBy("refs").agg(F.count("*").alias("hashes"), F.round(F.avg(comp() / F.col("chunk_bytes")), 4).alias("ratio"))
 
 
 def ref_compression_corr(ss: DataFrame) -> DataFrame:
     """Correlation of reference count and compression ratio."""
-    return ss.groupBy("system_id").agg(F.round(F.corr(F.col("refs").cast("double"), _COMP / F.col("chunk_bytes")), 4).alias("corr"))
+    return ss.groupBy("system_id").agg(F.round(F.corr(F.col("refs").cast("double"), comp() / F.col("chunk_bytes")), 4).alias("corr"))
 
 
 def overlap(vs: DataFrame, min_shared: int = 1, most_volumes: int = 1000) -> DataFrame:

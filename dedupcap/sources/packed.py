@@ -13,8 +13,8 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-ELEMENT = struct.Struct(">8sBIHI")
-assert ELEMENT.size == 19
+ELEMENT = ">8sBIHI"  # hash, ratio, references, copies, owner
+ELEMENT_BYTES = struct.calcsize(ELEMENT)
 
 
 def encode(sk: DataFrame, k: int = 0) -> DataFrame:
@@ -23,7 +23,7 @@ def encode(sk: DataFrame, k: int = 0) -> DataFrame:
     @F.pandas_udf("binary")
     def pack(fp: pd.Series, ratio: pd.Series, refs: pd.Series, phys: pd.Series, owner: pd.Series) -> pd.Series:
         rows = zip(fp, ratio, refs, phys, owner, strict=True)
-        return pd.Series([ELEMENT.pack(bytes.fromhex(h), round(r * 255), min(n, 2**32 - 1), min(p, 2**16 - 1), o) for h, r, n, p, o in rows])
+        return pd.Series([struct.pack(ELEMENT, bytes.fromhex(h), round(r * 255), min(n, 2**32 - 1), min(p, 2**16 - 1), o) for h, r, n, p, o in rows])
 
     ratio = F.col("comp_sum") / F.col("comp_n") / F.greatest("chunk_bytes", F.lit(1))
     owner = F.pmod(F.xxhash64("volume"), F.lit(2**32))
@@ -35,7 +35,7 @@ def decode(packed: DataFrame) -> DataFrame:
 
     @F.pandas_udf("hash string, ratio double, refs long, phys long, owner long")
     def unpack(element: pd.Series) -> pd.DataFrame:
-        rows = [ELEMENT.unpack(bytes(e)) for e in element]
+        rows = [struct.unpack(ELEMENT, bytes(e)) for e in element]
         return pd.DataFrame({"hash": [r[0].hex() for r in rows], "ratio": [r[1] / 255 for r in rows], "refs": [r[2] for r in rows], "phys": [r[3] for r in rows], "owner": [r[4] for r in rows]})
 
     return packed.select("system_id", unpack("element").alias("e")).select("system_id", "e.*")
@@ -43,7 +43,7 @@ def decode(packed: DataFrame) -> DataFrame:
 
 def size_report(sk: DataFrame, by: list[str]) -> DataFrame:
     """Elements and bytes of each sketch."""
-    return sk.groupBy(*by).agg(F.count("*").alias("elements"), (F.count("*") * ELEMENT.size).alias("bytes"))
+    return sk.groupBy(*by).agg(F.count("*").alias("elements"), (F.count("*") * ELEMENT_BYTES).alias("bytes"))
 
 
 def false_collision(n_elements: float) -> float:
