@@ -14,7 +14,11 @@ def distinct_chars_bytes(content: Column | str) -> Column:
     return F.least(F.octet_length(content), 4 * F.size(F.array_distinct(F.split(content, "")))).cast("long")
 
 
-@F.pandas_udf("long")
-def zlib_bytes(content: pd.Series) -> pd.Series:
+def zlib_bytes(content: Column | str) -> Column:
     """Size after a real compressor."""
-    return content.map(lambda t: min(len(b := t.encode()), len(zlib.compress(b))) if t is not None else None)
+
+    @F.pandas_udf("long")
+    def size(texts: pd.Series) -> pd.Series:
+        return texts.map(lambda t: min(len(b := t.encode()), len(zlib.compress(b))) if t is not None else None)
+
+    return size(content)
