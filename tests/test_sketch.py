@@ -125,7 +125,7 @@ def test_kept_share(spark):
 def test_content_defined_chunks_survive_an_insertion(spark):
     import random
 
-    text = "".join(random.Random(1).choice("abcdefgh ") for _ in range(6000))
+    text = "".join(random.Random(1).choices("abcdefgh ", k=6000))
     df = spark.createDataFrame([(1, text), (2, "INSERTED" + text), (3, ""), (4, None)], "id int, text string")
     rows = chunking.content_defined(df, "text").collect()
     pieces = {k: [r.content for r in rows if r.id == k] for k in (1, 2, 3, 4)}
