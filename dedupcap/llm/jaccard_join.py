@@ -11,21 +11,28 @@ passage that many documents share does not bring them together unless it fills a
 whole range.
 
 1. Documents with equal sets collapse to the one with the least id.
-2. In each file, the least id is compared with every other one: linear work that
-   settles groups of copies, however large.
-3. Files that still hold more than one component are cut into tiles of bounded
-   size, and all pairs of tiles are compared: first by bitmaps, whose bit counts
-   bound the overlap from above, then by exact intersection of sorted arrays.
-   A tile returns a spanning forest of its links, never all pairs.
+2. Files are shuffled as compressed blocks of sorted digests, one block for each
+   task and bucket. A task first joins what meets in its own documents and sends
+   one id a file, so no file is larger than the number of tasks. In each file, the
+   others become candidates of its least id.
+3. Each document is compared with its least candidate: linear work that settles
+   groups of copies, however large.
+4. Clusters of candidates that still hold more than one component are cut into
+   tiles of bounded size, and all pairs of tiles are compared: first by bitmaps,
+   whose bit counts bound the overlap from above, then by exact intersection of
+   sorted arrays. A tile returns a spanning forest of its links, never all pairs.
 
 Edge cases: null, empty and blank texts have an empty set and link with nothing; a
 text shorter than a shingle is one shingle; rows that share an id are one document
 for the components and each get a row; null ids get a row with a null component.
+Ids are integers.
 """
 
 from __future__ import annotations
 
 import math
+import zlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -38,7 +45,9 @@ from dedupcap.llm.runtime import per_document, saved, ship
 from dedupcap.llm.words import mixed, shingle_set
 
 WIDTH, PERCENT = 3, 90
-TILE = 256  # members of a tile
+TILE = 512  # members of a tile
+CHUNK = 2_000_000  # filed entries that a task sorts at once
+BUCKET = 4_000_000  # filed entries of a bucket, about
 BITMAP_WORDS = (4, 64)  # 64-bit words of a bitmap: at least, at most
 _U = np.uint64
 
@@ -138,29 +147,134 @@ def tile_links(ids: list, comps: list, sides: list[int], sets: list[np.ndarray],
     return out
 
 
-FEATURES = T.StructType([T.StructField("n_shingles", T.LongType()), T.StructField("d1", T.LongType()), T.StructField("d2", T.LongType()), T.StructField("files", T.ArrayType(T.LongType()))])
+FEATURES = T.StructType([T.StructField("n_shingles", T.LongType()), T.StructField("d1", T.LongType()), T.StructField("d2", T.LongType())])
 
 
-def _features(df: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
+def _features(df: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
+    """(id, size, 128-bit digest) of every row's set."""
+
     def make():
         def score(texts):
-            n, d1, d2, flat, offsets = [], [], [], [], [0]
+            n, d1, d2 = [], [], []
             for t in texts:
                 s = shingle_set(t, width)
                 n.append(len(s))
-                with np.errstate(over="ignore"):
-                    d1.append(int(mixed(s).sum(dtype=_U).astype(np.int64)))
-                    d2.append(int(mixed(s ^ _U(0x5851F42D4C957F2D)).sum(dtype=_U).astype(np.int64)))
-                flat.append(file_keys(s, percent))
-                offsets.append(offsets[-1] + len(flat[-1]))
-            files = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(np.concatenate(flat) if flat else np.empty(0, np.int64)))
-            return [n, d1, d2, files.cast(pa.list_(pa.field("element", pa.int64())))]
+                d1.append(int(mixed(s).sum(dtype=_U).astype(np.int64)))
+                d2.append(int(mixed(s ^ _U(0x5851F42D4C957F2D)).sum(dtype=_U).astype(np.int64)))
+            return [n, d1, d2]
 
         return score
 
     return per_document(df, id_col, text_col, make, FEATURES)
 
 
+def _planes(values: np.ndarray) -> bytes:
+    """64-bit values, bytes of equal weight together."""
+    return np.ascontiguousarray(values.view(np.uint8).reshape(-1, 8).T).tobytes()
+
+
+def pack(files: np.ndarray, ids: np.ndarray) -> bytes:
+    """Compressed block of entries sorted by file."""
+    steps = np.diff(files, prepend=_U(0))
+    return zlib.compress(_planes(steps) + _planes(ids.view(_U)), 1)
+
+
+def unpack(block: bytes) -> tuple[np.ndarray, np.ndarray]:
+    raw = np.frombuffer(zlib.decompress(block), np.uint8).reshape(2, 8, -1)
+    steps, ids = (np.ascontiguousarray(x.T).reshape(-1).view(_U) for x in raw)
+    return np.cumsum(steps, dtype=_U), ids.view(np.int64)
+
+
+def met(files: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(files, least id of each; ids, candidate of each), both distinct and sorted."""
+    order = np.lexsort((ids, files))
+    files, ids = files[order], ids[order]
+    first = np.ones(len(files), bool)
+    first[1:] = files[1:] != files[:-1]
+    hub = ids[first][np.cumsum(first) - 1]
+    other = ids != hub
+    return files[first], ids[first], *distinct_pairs(ids[other], hub[other])
+
+
+def distinct_pairs(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    order = np.lexsort((b, a))
+    a, b = a[order], b[order]
+    new = np.ones(len(a), bool)
+    new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+    return a[new], b[new]
+
+
+def _candidates(docs: DataFrame, width: int, percent: int, bits: int) -> DataFrame:
+    """Distinct (a, b), b < a: b is the least id of a file that a is in, among its task's or all tasks' documents."""
+    block_schema = "bucket long, met boolean, block binary"
+    pair_schema = "a long, b long"
+
+    def file_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        files, ids, held, turn = [], [], 0, 0
+
+        def flush():
+            f, i, a, b = met(np.concatenate(files), np.concatenate(ids))
+            bucket = (f >> _U(64 - bits)).astype(np.int64) if bits else np.zeros(len(f), np.int64)
+            cuts = np.flatnonzero(np.diff(bucket, prepend=-1, append=-1))
+            for x, y in zip(cuts[:-1], cuts[1:], strict=True):
+                yield int(bucket[x]), False, pack(f[x:y], i[x:y])
+            for x in range(0, len(a), 100_000):  # spread like the others
+                yield (int(a[x]) * 31 + turn) % (1 << bits), True, zlib.compress(_planes(a[x : x + 100_000].view(_U)) + _planes(b[x : x + 100_000].view(_U)), 1)
+
+        def batch(rows):
+            return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int64(), pa.bool_(), pa.binary()))], names=["bucket", "met", "block"])
+
+        for rows in batches:
+            for doc, text in zip(rows.column(0).to_pylist(), rows.column(1).to_pylist(), strict=True):
+                keys = file_keys(shingle_set(text, width), percent).view(_U)
+                files.append(keys)
+                ids.append(np.full(len(keys), doc, np.int64))
+                held += len(keys)
+                if held >= CHUNK:
+                    yield batch(list(flush()))
+                    files, ids, held, turn = [], [], 0, turn + 1
+        if held:
+            yield batch(list(flush()))
+
+    def look_up(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        blocks, now, found, held = [], None, [], 0
+
+        def close():
+            if blocks:
+                f, i = (np.concatenate(x) for x in zip(*blocks, strict=True))
+                found.append(met(f, i)[2:])
+                blocks.clear()
+                return len(found[-1][0])
+            return 0
+
+        def pairs():
+            a, b = distinct_pairs(*(np.concatenate(x) for x in zip(*found, strict=True)))
+            found.clear()
+            return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+
+        for rows in batches:
+            for bucket, was_met, block in zip(*(c.to_pylist() for c in rows.columns), strict=True):
+                if bucket != now:
+                    held += close()
+                    now = bucket
+                if was_met:
+                    raw = np.frombuffer(zlib.decompress(block), np.uint8).reshape(2, 8, -1)
+                    found.append(tuple(np.ascontiguousarray(x.T).reshape(-1).view(np.int64) for x in raw))
+                    held += len(found[-1][0])
+                else:
+                    blocks.append(unpack(block))
+                if held >= CHUNK:
+                    yield pairs()
+                    held = 0
+        close()
+        if found:
+            yield pairs()
+
+    slim = docs.where("id is not null").select(F.col("id").cast("long"), "text")
+    blocks = slim.mapInArrow(file_up, block_schema).repartition("bucket").sortWithinPartitions("bucket")
+    return blocks.mapInArrow(look_up, pair_schema).distinct()
+
+
 def _with_sets(df: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
     """(id, members) of each row."""
 
@@ -193,43 +307,49 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     """id, n_shingles and component_id of every row."""
     ship(df.sparkSession)
     docs = df.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
-    features = saved(_features(docs, "id", "text", width, percent), "features")
+    features = saved(_features(docs, "id", "text", width), "features")
     full = features.where("n_shingles > 0 and id is not null")
-    classes = saved(full.groupBy("n_shingles", "d1", "d2").agg(F.min("id").alias("rep")), "classes")
-    reps = full.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_semi").select(F.col("id").alias("rep"), F.explode("files").alias("file"))
-    hubs = reps.groupBy("file").agg(F.min("rep").alias("hub"), F.max("rep").alias("other")).where("hub < other").select("file", "hub")
-    members = saved(split_join(reps, hubs, ["file"]).select("file", "rep", "hub"), "members")
-    sets = _with_sets(docs.join(members.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"), "id", "text", width)
+    key = ["n_shingles", "d1", "d2"]
+    classes = saved(full.groupBy(*key).agg(F.min("id").cast("long").alias("rep")), "classes")
+    copies = full.join(classes, key).where("id != rep").select(F.col("id").cast("long").alias("id"), "rep")
+    filed = full.agg(F.sum("n_shingles")).first()[0] or 0
+    bits = max(0, math.ceil(math.log2(max(1.0, filed * 3 * (100 - percent) / percent / BUCKET))))
+    raw = saved(_candidates(docs, width, percent, bits), "pairs")
+    copies = saved(copies.distinct(), "copies")
+    for side in "ab":  # equal sets act as one
+        raw = split_join(raw, copies.toDF(side, "_r"), [side], "left").withColumn(side, F.coalesce("_r", side)).drop("_r")
+    pairs = saved(raw.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "candidates")
+    nodes = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    sets = _with_sets(docs.withColumn("id", F.col("id").cast("long")).join(nodes, "id", "left_semi"), "id", "text", width)
     sets = saved(sets.where(F.size("members") > 0).distinct(), "sets")
-    pairs = members.where("rep != hub").select("rep", "hub").distinct()
-    lined = pairs.join(sets.toDF("rep", "sa"), "rep").join(sets.toDF("hub", "sb"), "hub").select(F.col("rep").alias("a"), "sa", F.col("hub").alias("b"), "sb")
-    hub_links = saved(_verified(lined, percent).distinct(), "links")
-    first = saved(connected_components(hub_links), "components")
-    settled = members.join(first.toDF("rep", "c"), "rep", "left").select("file", "rep", F.coalesce("c", "rep").alias("c"))
-    open_files = settled.groupBy("file").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("n")).where("lo < hi and n > 2").select("file", F.ceil(F.col("n") / tile).cast("int").alias("tiles"))
-    placed = split_join(settled, open_files, ["file"]).select("file", "rep", "c", "tiles", F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int").alias("own"))
-    met = placed.select("file", "rep", "c", "own", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("with"))
-    met = met.select("file", F.least("own", "with").alias("x"), F.greatest("own", "with").alias("y"), "rep", "c", F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1).alias("side"))
-    tiles = met.join(sets.toDF("rep", "members"), "rep")
-    kind = T.StructType([T.StructField("a", docs.schema["id"].dataType), T.StructField("b", docs.schema["id"].dataType)])
+    hubs = pairs.groupBy("a").agg(F.min("b").alias("b"))
+    lined = hubs.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
+    links = saved(_verified(lined, percent).distinct(), "links")
+    first = saved(connected_components(links), "components")
+    clusters = connected_components(pairs).toDF("rep", "cluster").join(first.toDF("rep", "c"), "rep", "left").withColumn("c", F.coalesce("c", "rep"))
+    clusters = saved(clusters, "clusters")
+    open_ = clusters.groupBy("cluster").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("n")).where("lo < hi and n > 2").select("cluster", F.ceil(F.col("n") / tile).cast("int").alias("tiles"))
+    placed = split_join(clusters, open_, ["cluster"]).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int"))
+    shared = placed.select("cluster", "rep", "c", "own", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("with"))
+    shared = shared.select("cluster", F.least("own", "with").alias("x"), F.greatest("own", "with").alias("y"), "rep", "c", F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1).alias("side"))
+    tiles = shared.join(sets.toDF("rep", "members"), "rep")
 
     def compare(group: pa.Table) -> pa.Table:
         group = group.combine_chunks()
         chunk = group.column("members").chunk(0) if group.num_rows else pa.array([], pa.list_(pa.int64()))
         found = tile_links(group.column("rep").to_pylist(), group.column("c").to_pylist(), group.column("side").to_pylist(), _sets(chunk), percent)
-        id_type = group.schema.field("rep").type
-        return pa.table({"a": pa.array([f[0] for f in found], id_type), "b": pa.array([f[1] for f in found], id_type)})
+        return pa.table({"a": pa.array([f[0] for f in found], pa.int64()), "b": pa.array([f[1] for f in found], pa.int64())})
 
-    tile_found = tiles.groupBy("file", "x", "y").applyInArrow(compare, kind)
+    tile_found = tiles.groupBy("cluster", "x", "y").applyInArrow(compare, "a long, b long")
     # An id with several texts is one document: its classes belong together.
-    several = full.groupBy("id").agg(F.count_distinct("n_shingles", "d1", "d2").alias("n")).where("n > 1").select("id")
-    same = full.join(several, "id").join(classes, ["n_shingles", "d1", "d2"]).select(F.col("id").alias("a"), F.col("rep").alias("b"))
+    several = full.groupBy("id").agg(F.count_distinct(*key).alias("n")).where("n > 1").select("id")
+    same = full.join(several, "id").join(classes, key).select(F.col("id").cast("long").alias("a"), F.col("rep").alias("b"))
     final = connected_components(first.toDF("a", "b").union(tile_found).union(same))
-    named = saved(classes.join(final.toDF("rep", "c"), "rep", "left").select("n_shingles", "d1", "d2", F.coalesce("c", "rep").alias("component_id")), "classes")
-    slim = features.select("id", "n_shingles", "d1", "d2")
-    linking = slim.where("n_shingles > 0 and id is not null").join(named, ["n_shingles", "d1", "d2"])
-    alone = slim.where("n_shingles = 0 or id is null").withColumn("component_id", F.col("id"))
-    return linking.unionByName(alone).select(F.col("id").alias(id_col), "n_shingles", "component_id")
+    named = saved(classes.join(final.toDF("rep", "c"), "rep", "left").select(*key, F.coalesce("c", "rep").alias("component_id")), "named")
+    linking = full.join(named, key)
+    alone = features.where("n_shingles = 0 or id is null").withColumn("component_id", F.col("id").cast("long"))
+    columns = [F.col("id").alias(id_col), "n_shingles", "component_id"]
+    return linking.select(*columns).unionByName(alone.select(*columns))
 
 
 def one_of_each(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
