@@ -15,6 +15,7 @@ repeated rows each get a row.
 from __future__ import annotations
 
 import re
+import uuid
 from collections import Counter
 
 import numpy as np
@@ -140,7 +141,7 @@ class _Sent:
 def identify(df: DataFrame, profiles: dict[str, dict[str, int]], id_col: str = "doc_id", text_col: str = "text", top: int = TOP, size: int = PROFILE) -> DataFrame:
     """Predicted language and score (0 to 1, higher: nearer to the profile) of every row."""
     sc = df.sparkSession.sparkContext
-    sent = _Sent(sc.broadcast(profiles), f"{sc.applicationId}-{id(profiles)}")
+    sent = _Sent(sc.broadcast(profiles), uuid.uuid4().hex)
 
     def make():
         p = _worker_profiles(sent, top, size)

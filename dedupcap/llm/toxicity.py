@@ -23,6 +23,7 @@ from __future__ import annotations
 
 import re
 import unicodedata
+import uuid
 from collections import Counter
 from typing import NamedTuple
 
@@ -342,7 +343,7 @@ def _worker_judge(sent, name) -> Judge:
 def score_toxicity(df: DataFrame, machine: Machine | None, id_col: str = "doc_id", text_col: str = "text", predict_at: float = PREDICT_AT) -> DataFrame:
     """Score (0 to 1) and prediction of every row."""
     sc = df.sparkSession.sparkContext
-    sent, name = sc.broadcast(machine), f"{sc.applicationId}-{id(machine)}"
+    sent, name = sc.broadcast(machine), uuid.uuid4().hex
 
     def make():
         judge = _worker_judge(sent, name) if sent.value is not None else None
