@@ -77,3 +77,21 @@ def logical_sample(writes: DataFrame, one_in: int = 8) -> DataFrame:
 def row_sample(writes: DataFrame, fraction: float, seed: int = 7) -> DataFrame:
     """A plain row sample; its volumes keep different chunks, so it can't be joined."""
     return writes.sample(fraction=fraction, seed=seed)
+
+
+def approximate_distinct(writes: DataFrame, rsd: float = 0.02) -> DataFrame:
+    """Distinct chunks from a constant-size counting sketch: it can be united, not subtracted."""
+    return writes.groupBy("system_id", "volume").agg(F.approx_count_distinct("fp", rsd).alias("distinct_chunks"))
+
+
+def mergeable_distinct(writes: DataFrame, members: DataFrame) -> DataFrame:
+    """Distinct chunks of groups from united per-volume counting sketches."""
+    per = writes.groupBy("volume").agg(F.hll_sketch_agg("fp").alias("h"))
+    return per.join(members.select("group_id", "volume").distinct(), "volume").groupBy("group_id").agg(F.hll_sketch_estimate(F.hll_union_agg("h")).alias("distinct_chunks"))
+
+
+def merge_by_volume(vs: DataFrame, members: DataFrame) -> DataFrame:
+    """Merging after dealing entries out by volume: as uneven as the volumes, for comparison only."""
+    from dedupcap.operators.sketch import merge
+
+    return merge(vs.repartition("volume"), members)

@@ -119,3 +119,37 @@ def rebalance(vs: DataFrame, factor: float, max_rounds: int = 10, tolerance: flo
         plan.append((k, best.volume, best.source, best.target, best.freed, best.needed))
         vs = _checkpoint(apply_move(vs, best.volume, best.target))
     return progress(spark.createDataFrame(plan, PLAN))
+
+
+def as_units(vs: DataFrame, units: DataFrame) -> DataFrame:
+    """Sketches with volumes joined to units (volume, unit) that move together; others stay alone."""
+    named = vs.join(units, "volume", "left").withColumn("volume", F.coalesce("unit", "volume"))
+    sums = [F.sum(c).alias(c) for c in ("refs", "phys", "comp_sum", "comp_n")]
+    return named.groupBy("system_id", "volume", "fp").agg(*sums, F.max("chunk_bytes").alias("chunk_bytes"))
+
+
+def correlated_units(vs: DataFrame, source: str, min_jaccard: float = 0.1) -> DataFrame:
+    """(volume, unit): each volume of the source beside the volume that it shares most with.
+
+    One row a volume pair is ranked, and a volume is in one unit at most: both ends
+    must be each other's best.
+    """
+    from dedupcap.operators.insights import overlap
+
+    near = overlap(vs.where(F.col("system_id") == source)).where(F.col("jaccard") >= min_jaccard)
+    both = near.select(F.col("a").alias("v"), F.col("b").alias("p"), "jaccard").union(near.select("b", "a", "jaccard"))
+    best = both.withColumn("_n", F.row_number().over(Window.partitionBy("v").orderBy(F.desc("jaccard"), "p"))).where("_n = 1").select("v", "p")
+    mutual = best.join(best.toDF("p", "v"), ["v", "p"])
+    return mutual.select(F.col("v").alias("volume"), F.concat_ws("+", F.least("v", "p"), F.greatest("v", "p")).alias("unit"))
+
+
+def rescored(old: DataFrame, before: DataFrame, after: DataFrame, moved: str, source: str, factor: float, **scoring) -> DataFrame:
+    """Scores behind a move, worked out anew only for volumes that share a hash with the moved one.
+
+    Other volumes' freed and needed bytes can't have changed.
+    """
+    touched = before.where(F.col("volume") == moved).select("fp")
+    changed = after.where(F.col("system_id") == source).join(touched, "fp", "left_semi").select("volume").distinct()
+    kept = old.where(F.col("volume") != moved).join(changed, "volume", "left_anti")
+    fresh = scores(after, source, factor, **scoring).join(changed, "volume", "left_semi")
+    return kept.unionByName(fresh)
