@@ -202,11 +202,16 @@ def mine_landmarks(toxic: list[set[str]], clean: list[set[str]], most: int = LAN
     it holds ``COVER`` of the chosen ones, so that rarer insults get their turn.
     """
     toxic = [set(own) for own in {frozenset(own) for own in toxic}]  # exact copies count once
-    seen: Counter = Counter()
-    for own in toxic:
-        seen.update(set().union(*map(_strings, own)) if own else ())
     least = max(3, round(LEAST_SHARE * len(toxic)))
-    likely = {g for g, n in seen.items() if n >= least}
+    likely: set[str] = set()
+    usual = None  # strings one letter shorter that enough documents hold: a longer one needs both of its ends among them
+    for n in range(SHORTEST, LONGEST + 1):
+        seen: Counter = Counter()
+        for own in toxic:
+            here = {word[a : a + n] for word in own for a in range(len(word) - n + 1)}
+            seen.update(here if usual is None else (g for g in here if g[1:] in usual and g[:-1] in usual))
+        usual = {g for g, m in seen.items() if m >= least}
+        likely |= usual
     for word in set().union(*clean):
         likely -= _strings(word)
     holds = [{g for w in own for g in _strings(w) & likely} for own in toxic]
