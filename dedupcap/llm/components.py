@@ -37,7 +37,8 @@ def _star(edges: DataFrame, larger: bool) -> DataFrame:
     else:  # neighbours below it, and itself, move to its least
         moved = joined.where(F.col("b") > F.col("m")).select(F.col("b").alias("a"), F.col("m").alias("b"))
         kept = least.select("a", F.col("m").alias("b"))
-    return moved.union(kept).distinct()
+    both = moved.union(kept)
+    return both if larger else both.distinct()  # the small star folds what the large one repeats
 
 
 def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
@@ -67,3 +68,22 @@ def _state(edges: DataFrame) -> tuple:
     """Number and order-free sum of the edges: equal states are equal tables but for a hash."""
     r = edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
     return r[0], r[1]
+
+
+def forest_roots(parents: DataFrame, most_rounds: int = 60) -> DataFrame:
+    """(node, component) of a forest (a, b) in which each node has one parent, b < a.
+
+    Pointer jumping: every round halves the way to the root with one equi-join, so
+    this takes far fewer shuffles than components of a general edge table.
+    """
+    now = saved(parents.toDF("a", "b").withColumn("moved", F.lit(True)), "parents")
+    for _ in range(most_rounds):
+        if now.where("moved").isEmpty():
+            break
+        up = now.select(F.col("a").alias("b"), F.col("b").alias("_up"))
+        after = saved(now.select("a", "b").join(up, "b", "left").select("a", F.coalesce("_up", "b").alias("b"), F.col("_up").isNotNull().alias("moved")), "parents")
+        dropped(now)
+        now = after
+    else:
+        raise RuntimeError("the forest did not settle")
+    return now.select(F.col("a").alias("node"), F.col("b").alias("component")).union(now.select("b", "b").distinct())

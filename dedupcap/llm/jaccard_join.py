@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from dedupcap.llm.components import connected_components, split_join
+from dedupcap.llm.components import connected_components, forest_roots, split_join
 from dedupcap.llm.runtime import per_document, saved, ship
 from dedupcap.llm.words import mixed, shingle_set
 
@@ -48,6 +48,7 @@ WIDTH, PERCENT = 3, 90
 TILE = 512  # members of a tile
 CHUNK = 2_000_000  # filed entries that a task sorts at once
 BUCKET = 4_000_000  # filed entries of a bucket, about
+NODE_BITS = 1 << 26  # bits of the broadcast table of candidate ids
 BITMAP_WORDS = (4, 64)  # 64-bit words of a bitmap: at least, at most
 _U = np.uint64
 
@@ -275,19 +276,32 @@ def _candidates(docs: DataFrame, width: int, percent: int, bits: int) -> DataFra
     return blocks.mapInArrow(look_up, pair_schema).distinct()
 
 
-def _with_sets(df: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """(id, members) of each row."""
+def _with_sets(df: DataFrame, nodes: DataFrame, width: int) -> DataFrame:
+    """(id, members) of the rows of ``df`` (id, text) whose id may be in ``nodes``.
 
-    def make():
-        def score(texts):
-            sets = [shingle_set(t, width).view(np.int64) for t in texts]
-            offsets = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
+    Ids are looked up in a bitmap of fixed size, so no text is shuffled. A row that
+    only shares its bit with a node is a harmless extra; once all bits are set, every
+    row passes.
+    """
+    bit = lambda c: F.pmod(F.xxhash64(F.lit(9), c), F.lit(NODE_BITS))
+    h = nodes.select((bit(F.col("id")) + 1).alias("h"))  # Spark counts bits from 1
+    rows = h.groupBy(F.bitmap_bucket_number("h").alias("k")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("h")).alias("bits")).collect()  # NODE_BITS in all
+    table = np.zeros(NODE_BITS // 8, np.uint8)
+    for r in rows:
+        table[(r.k - 1) * 4096 : r.k * 4096] = np.frombuffer(r.bits, np.uint8)
+    sent = df.sparkSession.sparkContext.broadcast(table)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = sent.value
+        for batch in batches:
+            at = batch.column(2).to_numpy(zero_copy_only=False)
+            batch = batch.filter(pa.array((table[at >> 3] >> (at & 7)) & 1 == 1))
+            sets = [shingle_set(t, width).view(np.int64) for t in batch.column(1).to_pylist()]
+            offsets = np.concatenate([[0], np.cumsum([len(s) for s in sets], dtype=np.int64)]).astype(np.int32)
             flat = np.concatenate(sets) if sets else np.empty(0, np.int64)
-            return [pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat)).cast(pa.list_(pa.field("element", pa.int64())))]
-
-        return score
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat))], names=["id", "members"])
 
-    return per_document(df, id_col, text_col, make, T.StructType([T.StructField("members", T.ArrayType(T.LongType()))]))
+    return df.where("id is not null").select("id", "text", bit(F.col("id")).alias("h")).mapInArrow(run, "id long, members array<long>")
 
 
 def _verified(pairs: DataFrame, percent: int) -> DataFrame:
@@ -319,17 +333,45 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
     for side in "ab":  # equal sets act as one
         raw = split_join(raw, copies.toDF(side, "_r"), [side], "left").withColumn(side, F.coalesce("_r", side)).drop("_r")
     pairs = saved(raw.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "candidates")
-    nodes = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    sets = _with_sets(docs.withColumn("id", F.col("id").cast("long")).join(nodes, "id", "left_semi"), "id", "text", width)
-    sets = saved(sets.where(F.size("members") > 0).distinct(), "sets")
+    nodes = saved(pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct(), "nodes")
+    sets = saved(_with_sets(docs.withColumn("id", F.col("id").cast("long")), nodes, width).where(F.size("members") > 0), "sets")
     hubs = pairs.groupBy("a").agg(F.min("b").alias("b"))
     lined = hubs.join(sets.toDF("a", "sa"), "a").join(sets.toDF("b", "sb"), "b")
-    links = saved(_verified(lined, percent).distinct(), "links")
-    first = saved(connected_components(links), "components")
-    clusters = connected_components(pairs).toDF("rep", "cluster").join(first.toDF("rep", "c"), "rep", "left").withColumn("c", F.coalesce("c", "rep"))
-    clusters = saved(clusters, "clusters")
-    open_ = clusters.groupBy("cluster").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.count("*").alias("n")).where("lo < hi and n > 2").select("cluster", F.ceil(F.col("n") / tile).cast("int").alias("tiles"))
-    placed = split_join(clusters, open_, ["cluster"]).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int"))
+    comps = saved(forest_roots(_verified(lined, percent).groupBy("a").agg(F.min("b").alias("b"))), "components")
+
+    def contracted(edges: DataFrame) -> DataFrame:
+        """Distinct edges between different components."""
+        for side in "ab":
+            edges = split_join(edges, comps.toDF(side, "_c"), [side], "left").withColumn(side, F.coalesce("_c", side)).drop("_c")
+        return edges.where("a != b").distinct()
+
+    # An id with several texts is one document: its classes belong together.
+    several = full.groupBy("id").agg(F.count_distinct(*key).alias("n")).where("n > 1").select("id")
+    more = full.join(several, "id").join(classes, key).select(F.col("id").cast("long").alias("a"), F.col("rep").alias("b"))
+    cross = saved(contracted(pairs), "cross")
+    if not cross.isEmpty():
+        more = more.union(_tile_links(nodes, comps, cross, sets, percent, tile))
+    more = saved(contracted(more), "more")
+    final = comps
+    if not more.isEmpty():
+        merged = saved(connected_components(more), "merged")
+        lone = merged.select("node").join(comps.select("node"), "node", "left_anti")
+        own = comps.union(lone.select("node", F.col("node").alias("component")))
+        final = split_join(own.toDF("rep", "node"), merged, ["node"], "left").select("rep", F.coalesce("component", "node").alias("c"))
+    named = saved(classes.join(final.toDF("rep", "c"), "rep", "left").select(*key, F.coalesce("c", "rep").alias("component_id")), "named")
+    linking = full.join(named, key)
+    alone = features.where("n_shingles = 0 or id is null").withColumn("component_id", F.col("id").cast("long"))
+    columns = [F.col("id").alias(id_col), "n_shingles", "component_id"]
+    return linking.select(*columns).unionByName(alone.select(*columns))
+
+
+def _tile_links(nodes: DataFrame, comps: DataFrame, cross: DataFrame, sets: DataFrame, percent: int, tile: int) -> DataFrame:
+    """Spanning links (a, b) between components that candidates join, tile pair by tile pair."""
+    clusters = saved(connected_components(cross).toDF("c", "cluster"), "clusters")
+    members = nodes.toDF("rep").join(comps.toDF("rep", "c"), "rep", "left").withColumn("c", F.coalesce("c", "rep"))
+    members = saved(split_join(members, clusters, ["c"]), "clustered")
+    open_ = members.groupBy("cluster").agg(F.count("*").alias("n")).where("n > 2").select("cluster", F.ceil(F.col("n") / tile).cast("int").alias("tiles"))
+    placed = split_join(members, open_, ["cluster"]).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("tiles")).cast("int"))
     shared = placed.select("cluster", "rep", "c", "own", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)).alias("with"))
     shared = shared.select("cluster", F.least("own", "with").alias("x"), F.greatest("own", "with").alias("y"), "rep", "c", F.when(F.col("own") == F.col("with"), 2).when(F.col("own") < F.col("with"), 0).otherwise(1).alias("side"))
     tiles = shared.join(sets.toDF("rep", "members"), "rep")
@@ -340,16 +382,7 @@ def jaccard_components(df: DataFrame, id_col: str = "doc_id", text_col: str = "t
         found = tile_links(group.column("rep").to_pylist(), group.column("c").to_pylist(), group.column("side").to_pylist(), _sets(chunk), percent)
         return pa.table({"a": pa.array([f[0] for f in found], pa.int64()), "b": pa.array([f[1] for f in found], pa.int64())})
 
-    tile_found = tiles.groupBy("cluster", "x", "y").applyInArrow(compare, "a long, b long")
-    # An id with several texts is one document: its classes belong together.
-    several = full.groupBy("id").agg(F.count_distinct(*key).alias("n")).where("n > 1").select("id")
-    same = full.join(several, "id").join(classes, key).select(F.col("id").cast("long").alias("a"), F.col("rep").alias("b"))
-    final = connected_components(first.toDF("a", "b").union(tile_found).union(same))
-    named = saved(classes.join(final.toDF("rep", "c"), "rep", "left").select(*key, F.coalesce("c", "rep").alias("component_id")), "named")
-    linking = full.join(named, key)
-    alone = features.where("n_shingles = 0 or id is null").withColumn("component_id", F.col("id").cast("long"))
-    columns = [F.col("id").alias(id_col), "n_shingles", "component_id"]
-    return linking.select(*columns).unionByName(alone.select(*columns))
+    return tiles.groupBy("cluster", "x", "y").applyInArrow(compare, "a long, b long")
 
 
 def one_of_each(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
