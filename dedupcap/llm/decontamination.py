@@ -76,8 +76,10 @@ def find_overlaps(
         keys = seeds(own, masks).select("key", "item", F.col("at").alias("item_at"), F.col("toks").alias("item_toks"))
         hits = seeds(rows, masks).join(F.broadcast(keys), "key")  # at most `part` tokens, times masks
         width = f"least({stretch}, size(item_toks))"
-        same = "transform(item_toks, (t, k) -> if(at - item_at + k >= 0, coalesce(get(toks, at - item_at + k) = t, false), false))"
-        hits = hits.withColumn("same", F.expr(same))
+        # The item's place in the document is cut out inside the join's compiled stage, so that a hit never carries a whole
+        # document. The condition is always true; as it is not a fixed one, the check below stays above this cut.
+        hits = hits.select("id", "item", "item_toks", F.expr("greatest(item_at - at, 0)").alias("skip"), F.when(F.spark_partition_id() >= 0, F.expr("slice(toks, greatest(at - item_at, 0) + 1, size(item_toks))")).alias("place"))
+        hits = hits.withColumn("same", F.expr("transform(item_toks, (t, k) -> coalesce(k >= skip and get(place, k - skip) = t, false))"))
         near = f"exists(sequence(0, size(same) - {width}), s -> size(filter(slice(same, s + 1, {width}), x -> x)) >= {least_share} * {width})"
         hits = hits.where(F.expr(near)).select("id", "item", F.expr("size(filter(same, x -> x))").alias("matched"), F.size("item_toks").alias("item_tokens"))
         found.append(hits)
