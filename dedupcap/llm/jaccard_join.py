@@ -3,12 +3,11 @@
 Let sets A and B have a Jaccard similarity of at least t. Then they differ in at
 most (1 - t) / t * min(|A|, |B|) members, and their sizes lie in the same band or in
 neighbouring ones when a band spans a factor of 1 / t. For a band whose sizes end at
-s, cut the hash space into m = floor((1 - t) / t * s) + 1 ranges: at least one range
-then holds exactly the same members in A as in B. So documents are filed under
-(band, range, digest of the members there), once in their own band and once in the
-band below, and every linked pair meets in some file. No link can be lost, and a
-passage that many documents share does not bring them together unless it fills a
-whole range.
+s, cut the hash space into more than (1 - t) / t * s ranges: some ranges then hold
+exactly the same members in A as in B. So documents are filed under (band, range,
+digest of the members there), once in their own band and once in the band below, and
+every linked pair meets in some file. No link can be lost, and a passage that many
+documents share does not bring them together unless it fills a whole range.
 
 1. Documents with equal sets collapse to the one with the least id.
 2. Files are shuffled as compressed blocks of sorted digests, one block for each
@@ -45,6 +44,7 @@ from dedupcap.llm.runtime import per_document, saved, ship
 from dedupcap.llm.words import mixed, shingle_set
 
 WIDTH, PERCENT = 3, 90
+LEAST, SPARE_PERCENT = 2, 15  # members of a range that is filed; ranges to spare
 TILE = 512  # members of a tile
 CHUNK = 2_000_000  # filed entries that a task sorts at once
 BUCKET = 4_000_000  # filed entries of a bucket, about
@@ -58,33 +58,46 @@ def band_of(size: int, percent: int) -> int:
     return int(math.floor(math.log(size) / math.log(100 / percent) + 1e-9)) if size > 1 else 0
 
 
-def ranges_of(band: int, percent: int) -> int:
-    """Ranges that guarantee an equal one for a pair whose smaller set is in the band."""
+def most_differences(size: int, percent: int) -> int:
+    """Members that a linked pair may differ in, when the smaller set has this size."""
+    return (100 - percent) * size // percent
+
+
+def ranges_of(band: int, percent: int) -> tuple[int, int]:
+    """(ranges, most differences) of a band: more ranges than differences, and some to spare for small ranges."""
     top = math.floor((100 / percent) ** (band + 1) * (1 + 1e-6)) + 1
-    return (100 - percent) * top // percent + 1
+    d = most_differences(top, percent)
+    return d + 1 + (d + 1) * (SPARE_PERCENT if percent >= 88 else 50) // 100, d
 
 
 def file_keys(members: np.ndarray, percent: int) -> np.ndarray:
-    """Files of a set: one for each range of its own band and of the band below.
+    """Files of a set: ranges of its own band and of the band below.
 
     ``members`` are sorted hashes, so a range of the hash space is a run of them.
+    Ranges with fewer than ``LEAST`` members bring together what is not alike, so
+    they are left out where that is safe: of m ranges at least m - d are equal in a
+    linked pair, so a set with fewer small ranges than that shares a larger one. A
+    set with more small ranges files them all, and so does its partner if that has
+    as many; if it has not, the pair meets in a larger one again.
     """
     n = len(members)
     if not n:
         return np.empty(0, np.int64)
     out = []
-    band = band_of(n, percent)
+    band, own = band_of(n, percent), most_differences(n, percent)
     with np.errstate(over="ignore"):
         sums = np.concatenate([np.zeros(1, _U), np.cumsum(mixed(members), dtype=_U)])
         for b in (band, band - 1):
             if b < 0:
                 continue
-            m = ranges_of(b, percent)
+            m, d = ranges_of(b, percent)
             at = ((members >> _U(32)) * _U(m)) >> _U(32)
             ends = np.searchsorted(at, np.arange(1, m + 1, dtype=_U))
             starts = np.concatenate([[0], ends[:-1]])
             digest = sums[ends] - sums[starts] + (ends - starts).astype(_U)
-            out.append(mixed(digest ^ mixed(np.arange(m, dtype=_U) + _U(b) * _U(1 << 32) + _U(1))))
+            keys = mixed(digest ^ mixed(np.arange(m, dtype=_U) + _U(b) * _U(1 << 32) + _U(1)))
+            small = ends - starts < LEAST
+            out.append(keys if small.sum() >= m - min(d, own) else keys[~small])
     return np.concatenate(out).view(np.int64)
 
 
