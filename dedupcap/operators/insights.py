@@ -39,17 +39,21 @@ def ref_compression_corr(ss: DataFrame) -> DataFrame:
 def overlap(vs: DataFrame, min_shared: int = 1, most_volumes: int = 1000) -> DataFrame:
     """Volume pairs: shared sampled hashes, Jaccard, containment and lift.
 
-    A hash in m volumes makes m*(m-1)/2 pairs. Hashes in more than ``most_volumes``
-    volumes say little of a pair; they are counted in ``widely_shared`` of each volume
-    instead of being paired, so that nothing is lost silently.
+    Hashes that the same volumes hold are paired once, with their number as weight; the
+    set of holders is told by two 64-bit sums of its names' hashes. A set of more than
+    ``most_volumes`` is paired in blocks of about so many, so that no task gets all of
+    its pairs. Nothing is left out: m volumes that share a hash are m*(m-1)/2 pairs.
     """
     held = vs.select("system_id", "fp", "volume")
-    spread = held.groupBy("system_id", "fp").agg(F.count("*").alias("m"))
-    wide = held.join(spread, ["system_id", "fp"])
-    size = wide.groupBy("system_id", "volume").agg(F.count("*").alias("n"), F.sum((F.col("m") > most_volumes).cast("long")).alias("widely_shared"))
-    near = wide.where((F.col("m") > 1) & (F.col("m") <= most_volumes)).select("system_id", "fp", "volume")
-    a, b = near.withColumnRenamed("volume", "a"), near.withColumnRenamed("volume", "b")
-    pairs = a.join(b, ["system_id", "fp"]).where("a < b").groupBy("system_id", "a", "b").agg(F.count("*").alias("shared")).where(F.col("shared") >= min_shared)
+    size = held.groupBy("system_id", "volume").agg(F.count("*").alias("n"))
+    spread = held.groupBy("system_id", "fp").agg(F.count("*").alias("m"), *(F.bit_xor(F.xxhash64(F.lit(k), "volume")).alias(f"x{k}") for k in (0, 1)))
+    sets = spread.where("m > 1").groupBy("system_id", "m", "x0", "x1").agg(F.count("*").alias("weight"), F.min("fp").alias("fp"))
+    blocks = F.ceil(F.col("m") / most_volumes)
+    near = held.join(sets.select("system_id", "fp", "weight", blocks.alias("blocks")), ["system_id", "fp"]).withColumn("own", F.pmod(F.xxhash64("volume"), F.col("blocks")))
+    every = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))
+    a = near.select("system_id", "fp", F.col("volume").alias("a"), "weight", F.col("own").alias("block_a"), every.alias("block_b"))
+    b = near.select("system_id", "fp", F.col("volume").alias("b"), every.alias("block_a"), F.col("own").alias("block_b"))
+    pairs = a.join(b, ["system_id", "fp", "block_a", "block_b"]).where("a < b").groupBy("system_id", "a", "b").agg(F.sum("weight").alias("shared")).where(F.col("shared") >= min_shared)
     na, nb = (size.select("system_id", F.col("volume").alias(x), F.col("n").alias(f"n_{x}")) for x in "ab")
     total = spread.groupBy("system_id").agg(F.count("*").alias("h"))
     return pairs.join(na, ["system_id", "a"]).join(nb, ["system_id", "b"]).join(total, "system_id").select(
