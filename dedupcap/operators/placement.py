@@ -2,14 +2,19 @@
 
 Each round scores every (volume, target) of the full source system by freed bytes
 over needed bytes plus a penalty that keeps small volumes from winning, moves the
-best and goes on until enough is freed. Sketches stay distributed; one row a round
-comes to the driver. The state is written to the shared checkpoint folder each
-round, so lineage stays short and a lost executor costs no round.
+best and goes on until enough is freed. Sketches stay distributed; the best ``BATCH``
+volumes come to the driver with at most ``BATCH_HASHES`` hashes, and rounds are played
+there as long as no other volume's score can have changed or be the best. The state
+is written to the shared checkpoint folder after each batch, so lineage stays short and
+a lost executor costs no round.
 """
 
 from __future__ import annotations
 
+import math
 import tempfile
+import warnings
+from collections import defaultdict
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -17,6 +22,7 @@ from pyspark.sql import functions as F
 from dedupcap.operators import estimate
 from dedupcap.operators.sketch import system_sketch
 
+BATCH, BATCH_HASHES = 256, 200_000  # volumes and hashes of one batch of rounds
 PLAN = "round int, volume string, source string, target string, freed long, needed long"
 
 
@@ -55,29 +61,142 @@ def pick(scored: DataFrame) -> DataFrame:
     return scored.orderBy(F.col("score").isNull().desc(), F.when(F.col("score").isNull(), F.col("freed")).desc_nulls_last(), F.col("score").desc_nulls_last(), "volume", "target").limit(1)
 
 
-def apply_move(vs: DataFrame, volume: str, target: str) -> DataFrame:
-    """The sketches as if the volume had moved: each chunk has one copy a system, at its first volume."""
-    moved = vs.withColumn("system_id", F.when(F.col("volume") == volume, F.lit(target)).otherwise(F.col("system_id")))
+def apply_moves(vs: DataFrame, moves: dict[str, str]) -> DataFrame:
+    """The sketches as if volumes had moved: each chunk has one copy a system, at its first volume."""
+    to = F.broadcast(vs.sparkSession.createDataFrame(list(moves.items()), "volume string, _to string"))
+    moved = vs.join(to, "volume", "left").withColumn("system_id", F.coalesce("_to", "system_id")).select(vs.columns)
     order = Window.partitionBy("system_id", "fp").orderBy("volume")
     return moved.withColumn("phys", (F.row_number().over(order) == 1).cast("long"))
 
 
-def greedy(vs: DataFrame, source: str, wanted: int, factor: float, penalty: float = 0.0, max_rounds: int = 50, candidates: list[str] | None = None, **scoring) -> DataFrame:
-    """Plan as a DataFrame of rounds. ``candidates`` limits the volumes that may move."""
+def apply_move(vs: DataFrame, volume: str, target: str) -> DataFrame:
+    return apply_moves(vs, {volume: target})
+
+
+def _key(score: float | None, freed: int, volume: str, target: str) -> tuple:
+    """The order of ``pick``: the least is the best."""
+    return (score is not None, -freed if score is None else 0, 0.0 if score is None else -score, volume, target)
+
+
+def _score(freed: int, needed: int, weight: float, penalty: float, conservative: bool, unit: float) -> float | None:
+    """The score of ``scores`` for one move."""
+    gain, cost = float(freed), float(needed)
+    if conservative:
+        gain, cost = gain - math.sqrt(gain * unit), cost + math.sqrt(max(0.0, cost) * unit)
+    cost = cost * weight + penalty
+    return gain / cost if cost > 0 else None
+
+
+class _Batch:
+    """The best volumes of the source, the hashes they hold, and what else is known of those.
+
+    Holds only between moves, when each chunk has one copy a system.
+    """
+
+    def __init__(self, moves, held, factor: float, score):
+        self.factor, self.score = factor, score
+        self.weight = {(r.volume, r.target): r.transfer_weight for r in moves}
+        self.rows = {(r.volume, r.target): (r.freed, r.needed, r.score) for r in moves}
+        self.targets = defaultdict(set)
+        for v, t in self.rows:
+            self.targets[v].add(t)
+        self.own: dict[str, dict[str, float]] = defaultdict(dict)
+        self.holders: dict[str, set[str]] = defaultdict(set)
+        self.count: dict[str, int] = {}
+        self.there: dict[str, set[str]] = {}
+        for r in held:
+            self.own[r.volume][r.fp] = r.c
+            self.holders[r.fp].add(r.volume)
+            self.count[r.fp], self.there[r.fp] = r.holders, set(r.there)
+
+    def best(self) -> tuple[tuple, str, str] | None:
+        keys = [(_key(s, freed, v, t), v, t) for (v, t), (freed, _, s) in self.rows.items() if freed > 0]
+        return min(keys, default=None)
+
+    def move(self, volume: str, target: str) -> bool:
+        """Whether the scores of all volumes outside the batch are as before."""
+        safe, changed = True, set()
+        for fp in self.own.pop(volume):
+            self.holders[fp].discard(volume)
+            self.count[fp] -= 1
+            new, left = target not in self.there[fp], self.count[fp]
+            self.there[fp].add(target)
+            if left and (new or left == 1):
+                safe &= left == len(self.holders[fp])
+                changed |= self.holders[fp]
+        for t in self.targets.pop(volume):
+            del self.rows[volume, t]
+        whole = lambda x: math.floor(x * self.factor + 0.5)
+        for v in changed:
+            own = self.own[v]
+            freed = whole(math.fsum(c for fp, c in own.items() if self.count[fp] == 1))
+            for t in self.targets[v]:
+                needed = whole(math.fsum(c for fp, c in own.items() if t not in self.there[fp]))
+                self.rows[v, t] = (freed, needed, self.score(freed, needed, self.weight[v, t]))
+        return safe
+
+
+def _batch(vs: DataFrame, scored: DataFrame, source: str, factor: float, score, batch: int) -> tuple[_Batch, tuple | None] | None:
+    """The best volumes and the key of the best move of any other; None where they hold too much for the driver."""
+    order = F.struct(F.col("score").isNotNull().alias("s"), F.when(F.col("score").isNull(), -F.col("freed")).otherwise(0).alias("f"), F.when(F.col("score").isNotNull(), -F.col("score")).otherwise(0.0).alias("g"), "volume", "target")
+    sizes = vs.where(F.col("system_id") == source).groupBy("volume").agg(F.count("*").alias("n"))
+    first = scored.where("freed > 0").groupBy("volume").agg(F.min(order).alias("key")).join(sizes, "volume").orderBy("key").limit(batch + 1).collect()
+    n, total = 0, 0
+    for r in first[:batch]:
+        if (total := total + r.n) > BATCH_HASHES:
+            break
+        n += 1
+    if n < 2:
+        return None
+    names = [r.volume for r in first[:n]]
+    chosen = F.broadcast(vs.sparkSession.createDataFrame([(v,) for v in names], "volume string"))
+    if not vs.where(F.col("system_id") != source).join(chosen, "volume", "left_semi").isEmpty():
+        return None  # volumes of several systems move round by round
+    mine = vs.where(F.col("system_id") == source).join(chosen, "volume", "left_semi")
+    around = vs.join(mine.select("fp").distinct(), "fp", "left_semi").groupBy("fp").agg(F.sum((F.col("system_id") == source).cast("long")).alias("holders"), F.collect_set("system_id").alias("there"))
+    held = mine.select("volume", "fp", estimate.comp().alias("c")).join(around, "fp").collect()
+    weight = F.col("transfer_weight") if "transfer_weight" in scored.columns else F.lit(1.0)
+    moves = scored.join(chosen, "volume", "left_semi").select("volume", "target", "freed", "needed", "score", weight.alias("transfer_weight")).collect()
+    return _Batch(moves, held, factor, score), tuple(first[n].key) if n < len(first) else None
+
+
+def greedy(vs: DataFrame, source: str, wanted: int, factor: float, penalty: float = 0.0, max_rounds: int | None = None, candidates: list[str] | None = None, batch: int = BATCH, **scoring) -> DataFrame:
+    """Plan as a DataFrame of rounds, until ``wanted`` is freed or no move frees anything.
+
+    ``candidates`` limits the volumes that may move. A plan that ``max_rounds`` cuts short warns.
+    """
     spark = vs.sparkSession
     vs = _checkpoint(vs)
     plan, freed = [], 0
-    for k in range(1, max_rounds + 1):
-        if freed >= wanted:
-            break
+    most = math.inf if max_rounds is None else max_rounds
+    score = lambda f, n, w: _score(f, n, w, penalty, scoring.get("conservative", False), scoring.get("unit", 0.0))
+    while freed < wanted and len(plan) < most:
         scored = scores(vs, source, factor, penalty, **scoring)
         scored = scored if candidates is None else scored.where(F.col("volume").isin(candidates))
-        best = pick(scored.where("freed > 0")).first()
-        if best is None:
+        # The first move may merge copies (sketches with a cap); from then on a chunk has one copy a system.
+        several = _batch(vs, _checkpoint(scored), source, factor, score, batch) if plan and batch > 1 and most - len(plan) > 1 else None
+        moves = {}
+        if several is None:
+            best = pick(scored.where("freed > 0")).first()
+            if best is not None:
+                moves[best.volume] = best.target
+                plan.append((len(plan) + 1, best.volume, best.source, best.target, best.freed, best.needed))
+                freed += best.freed
+        else:
+            state, other = several
+            while freed < wanted and len(plan) < most and (best := state.best()) and (other is None or best[0] < other):
+                _, volume, target = best
+                gain, needed, _ = state.rows[volume, target]
+                moves[volume] = target
+                plan.append((len(plan) + 1, volume, source, target, gain, needed))
+                freed += gain
+                if not state.move(volume, target):
+                    break
+        if not moves:
             break
-        plan.append((k, best.volume, best.source, best.target, best.freed, best.needed))
-        freed += best.freed
-        vs = _checkpoint(apply_move(vs, best.volume, best.target))
+        vs = _checkpoint(apply_moves(vs, moves))
+    if freed < wanted and max_rounds is not None and len(plan) >= max_rounds:
+        warnings.warn(f"plan stopped after {max_rounds} rounds with {freed} of {wanted} bytes freed", stacklevel=2)
     return progress(spark.createDataFrame(plan, PLAN))
 
 
@@ -103,20 +222,29 @@ def home_system(vs: DataFrame, factor: float) -> DataFrame:
     return need.withColumn("_n", F.row_number().over(first)).where("_n = 1").select("volume", F.col("system_id").alias("now"), F.col("target").alias("best_other"), "bytes")
 
 
-def rebalance(vs: DataFrame, factor: float, max_rounds: int = 10, tolerance: float = 0.05, **scoring) -> DataFrame:
-    """Moves from the fullest system until it is within the tolerance of the mean."""
+def rebalance(vs: DataFrame, factor: float, max_rounds: int | None = None, tolerance: float = 0.05, **scoring) -> DataFrame:
+    """Moves from the fullest system until it is within the tolerance of the mean.
+
+    A move must leave its target below what the fullest system had, so that plans end.
+    One that ``max_rounds`` cuts short warns.
+    """
     spark = vs.sparkSession
     vs = _checkpoint(vs)
     plan = []
-    for k in range(1, max_rounds + 1):
+    while True:
         sizes = {r.system_id: r.bytes for r in estimate.standalone_space(system_sketch(vs), factor, ["system_id"]).collect()}  # one row a system
-        full = max(sizes, key=lambda s: (sizes[s], s))
-        if sizes[full] <= (1 + tolerance) * sum(sizes.values()) / len(sizes):
+        full = max(sizes, key=lambda s: (sizes[s], s), default=None)
+        if full is None or sizes[full] <= (1 + tolerance) * sum(sizes.values()) / len(sizes):
+            break
+        if max_rounds is not None and len(plan) >= max_rounds:
+            warnings.warn(f"plan stopped after {max_rounds} rounds with {sizes[full]} bytes in {full}", stacklevel=2)
             break
-        best = pick(scores(vs, full, factor, **scoring).where("freed > 0")).first()
+        room = F.broadcast(spark.createDataFrame([(s, sizes[full] - n) for s, n in sizes.items()], "target string, _room long"))
+        fits = scores(vs, full, factor, **scoring).join(room, "target").where("freed > 0 and needed < _room")
+        best = pick(fits).first()
         if best is None:
             break
-        plan.append((k, best.volume, best.source, best.target, best.freed, best.needed))
+        plan.append((len(plan) + 1, best.volume, best.source, best.target, best.freed, best.needed))
         vs = _checkpoint(apply_move(vs, best.volume, best.target))
     return progress(spark.createDataFrame(plan, PLAN))
 

@@ -1,4 +1,7 @@
-from dedupcap.operators import placement, sketch
+import pytest
+
+from dedupcap.catalogue import QUERIES
+from dedupcap.operators import estimate, placement, sketch
 from dedupcap.sources import fixtures
 
 
@@ -15,3 +18,23 @@ def test_replay_on_exact_data(spark, small):
 def test_stops_when_enough_is_freed(spark, small):
     w = fixtures.in_systems(fixtures.page_tags(spark, small, by="mod16"), 4)
     assert placement.greedy(sketch.sketches(w, 0)[0], "s0", 1, 1.0).count() == 1
+
+
+def test_plans_run_to_their_end(spark, small):
+    vs = sketch.sketches(fixtures.in_systems(fixtures.page_tags(spark, small), 4), 0)[0]
+    for options in ({"penalty": 1000.0}, {"conservative": True, "unit": 64.0}):
+        got, plain = ([tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0, batch=b, **options).collect()] for b in (256, 1))
+        assert got == plain and len(got) > 3
+    left = placement.apply_moves(vs, {r[1]: r[3] for r in got})
+    assert placement.scores(left, "s0", 1.0).where("freed > 0").count() == 0
+    with pytest.warns(UserWarning, match="stopped after 2 rounds"):
+        assert placement.greedy(vs, "s0", 10**15, 1.0, max_rounds=2).count() == 2
+
+
+def test_registered_plans_reach_their_goal(spark, small):
+    assert QUERIES["transfer_weighted_plan"](spark, small).count() > 2
+    plans = QUERIES["migration_to_goal"](spark, small).collect()
+    vs = sketch.sketches(fixtures.in_systems(fixtures.page_tags(spark, small), 4), 0)[0]
+    sizes = [r.bytes for r in estimate.standalone_space(sketch.system_sketch(vs), 1.0, ["system_id"]).collect()]
+    for s in ("s0", "s1", "s2", "s3"):
+        assert max(r.cum_freed for r in plans if r.source == s) >= round(sum(sizes) / 4 / 7)
