@@ -1,9 +1,10 @@
 """Benchmark decontamination by spaced-seed hashing.
 
 A mask selects some token positions of a short window and ignores the rest, so a
-window still hashes the same when a token that the mask ignores was replaced. The
-hashes of all windows of all documents are joined with those of the benchmark
-items; around each hit the item is laid over the document and compared token by
+window still hashes the same when a token that the mask ignores was replaced. An
+item's masks follow from its length, so that every overlap that the check below
+accepts is hit by one of them (``masks_for``). The hashes of all windows of all
+documents are joined with those of the benchmark items; around each hit the item is laid over the document and compared token by
 token, and the document is contaminated where a stretch of ``STRETCH`` aligned tokens
 (the whole item, if it is shorter) differs in at most a fifth.
 
@@ -14,8 +15,8 @@ parts of at most ``PART`` tokens, counted first; a larger benchmark takes severa
 passes and no other path.
 
 Tokens: runs of letters and digits, lower-cased. Edge cases: null and empty texts
-have no tokens; an item shorter than every mask can't seed and reports nothing; a
-null id of a document is reported as null; repeated rows are reported once; items
+have no tokens; an item without tokens reports nothing; items of up to four tokens
+are only found verbatim, as one replaced token is over a fifth of them; a null id of a document is reported as null; repeated rows are reported once; items
 that are equal each report.
 """
 
@@ -23,11 +24,11 @@ from __future__ import annotations
 
 import math
 from functools import reduce
+from itertools import combinations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-MASKS = ("110101011", "1100110101")  # 1: position selected, 0: ignored
 STRETCH, LEAST_SHARE = 13, 0.8
 PART = 2_000_000  # tokens of the benchmark that are broadcast at once
 
@@ -38,18 +39,34 @@ def tokens(text: Column) -> Column:
     return F.transform(F.filter(parts, lambda t: t != ""), lambda t: F.xxhash64(t))
 
 
-def window_hash(mask: str, name: int, start: str) -> Column:
+def masks_for(length: int, least_share: float = LEAST_SHARE) -> set[str]:
+    """Masks (1: position selected, 0: ignored) that hit every good enough copy of so many tokens.
+
+    With e replaced tokens at most, two of e + 2 equal blocks are whole: there is a mask for
+    each distance of two blocks. Where a block would be one token, a mask leaves out e tokens
+    instead. Masks begin and end with a selected token, so they fit where a copy is cut off.
+    """
+    wrong = length - math.ceil(least_share * length - 1e-9)
+    block = length // (wrong + 2)
+    if wrong == 0:
+        return {"1" * length}
+    if block > 1:
+        return {"1" * block + "0" * block * gap + "1" * block for gap in range(wrong + 1)}
+    return {"".join("01"[k not in out] for k in range(length)).strip("0") for out in combinations(range(length), wrong)} - {""}
+
+
+def window_hash(mask: str, start: str) -> Column:
     """Hash of the selected tokens of the window that begins at ``start``; null past the end."""
     chosen = [f"get(toks, {start} + {k})" for k, c in enumerate(mask) if c == "1"]
-    return F.when(F.expr(f"{start} + {len(mask)} <= size(toks)"), F.expr(f"xxhash64({name}, {', '.join(chosen)})"))
+    return F.when(F.expr(f"{start} + {len(mask)} <= size(toks)"), F.expr(f"xxhash64('{mask}', {', '.join(chosen)})"))
 
 
-def seeds(rows: DataFrame, masks: tuple[str, ...]) -> DataFrame:
-    """Each window and mask of ``rows`` (toks and others): columns at, mask and key."""
+def seeds(rows: DataFrame, masks: dict[str, Column | bool]) -> DataFrame:
+    """Each window and mask of ``rows`` (toks and others) for which the mask's condition holds: columns at and key."""
     shortest = min(map(len, masks))
     # A condition inside the generator, as a filter would be pushed down and tokenize once more.
     starts = rows.withColumn("at", F.explode(F.when(F.size("toks") >= shortest, F.sequence(F.lit(0), F.size("toks") - shortest))))
-    keyed = starts.withColumn("key", F.explode(F.array(*(window_hash(m, k, "at") for k, m in enumerate(masks)))))
+    keyed = starts.withColumn("key", F.explode(F.array(*(window_hash(m, "at") if on is True else F.when(on, window_hash(m, "at")) for m, on in masks.items()))))
     return keyed.where("key is not null")
 
 
@@ -60,21 +77,26 @@ def find_overlaps(
     text_col: str = "text",
     item_col: str = "item_id",
     item_text: str = "text",
-    masks: tuple[str, ...] = MASKS,
     stretch: int = STRETCH,
     least_share: float = LEAST_SHARE,
     part: int = PART,
 ) -> DataFrame:
     """(document id, item, matched tokens, item tokens) of each verified overlap, one row a pair."""
     bench = items.select(F.col(item_col).alias("item"), tokens(F.col(item_text)).alias("toks"))
-    total = bench.agg(F.sum(F.size("toks"))).first()[0] or 0
-    parts = max(1, math.ceil(total / part))
+    length = F.least(F.size("toks"), F.lit(stretch))
+    sizes = {r.n: r.total for r in bench.groupBy(length.alias("n")).agg(F.sum(F.size("toks")).alias("total")).collect()}  # `stretch` rows and one
+    parts = max(1, math.ceil(sum(sizes.values()) / part))
+    lengths: dict[str, list[int]] = {}
+    for n in sorted(sizes.keys() - {0}):
+        for m in sorted(masks_for(n, least_share)):
+            lengths.setdefault(m, []).append(n)
+    lengths = lengths or {"1": []}  # an empty benchmark
     rows = docs.select(F.col(id_col).alias("id"), tokens(F.col(text_col)).alias("toks"))
     found = []
     for k in range(parts):
         own = bench.where(F.pmod(F.xxhash64("toks"), F.lit(parts)) == k)
-        keys = seeds(own, masks).select("key", "item", F.col("at").alias("item_at"), F.col("toks").alias("item_toks"))
-        hits = seeds(rows, masks).join(F.broadcast(keys), "key")  # at most `part` tokens, times masks
+        keys = seeds(own, {m: length.isin(ns) for m, ns in lengths.items()}).select("key", "item", F.col("at").alias("item_at"), F.col("toks").alias("item_toks"))
+        hits = seeds(rows, dict.fromkeys(lengths, True)).join(F.broadcast(keys), "key")  # at most `part` tokens, times masks
         width = f"least({stretch}, size(item_toks))"
         # The item's place in the document is cut out inside the join's compiled stage, so that a hit never carries a whole
         # document. The condition is always true; as it is not a fixed one, the check below stays above this cut.

@@ -1,5 +1,6 @@
 """Decontamination, mixing, Jaccard join and URL filters against brute force."""
 
+import itertools
 import math
 import random
 import re
@@ -167,6 +168,27 @@ def test_planted_passages(spark):
     assert decontamination.find_overlaps(d.where("false"), i).count() == 0 == decontamination.find_overlaps(d, i.where("false")).count()
 
 
+def test_every_accepted_copy_is_seeded():
+    for n in range(1, 14):
+        masks = [[k for k, c in enumerate(m) if c == "1"] for m in decontamination.masks_for(n)]
+        for wrong in range(n + 1):
+            if n - wrong >= 0.8 * n:
+                for out in itertools.combinations(range(n), wrong):
+                    assert any(at + m[-1] < n and not any(at + k in out for k in m) for m in masks for at in range(n)), (n, out)
+
+
+def test_short_items_and_replaced_tokens(spark):
+    items = [(n, " ".join(f"i{n}x{k}" for k in range(n))) for n in range(1, 15)]
+    docs = []
+    for n, text in items:
+        for wrong in range(1 + n // 5):
+            for out in list(itertools.combinations(range(n), wrong))[:: 1 + 2 * (wrong > 1)]:
+                docs.append((len(docs), " ".join("changed" if k in out else t for k, t in enumerate(text.split()))))
+        docs += [(len(docs), " ".join(text.split()[1:])), (len(docs) + 1, "before " + " ".join(text.split()[:-2]))]
+    d, i = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    assert {(r.doc_id, r.item_id) for r in decontamination.find_overlaps(d, i).collect()} == plain_overlaps(docs, items)
+
+
 def test_contaminated_documents(spark, small):
     docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{small}/documents.parquet").collect()]
     items = [(r.item_id, r.text) for r in spark.read.parquet(f"{small}/benchmark.parquet").collect()]
