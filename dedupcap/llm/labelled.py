@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -17,6 +17,17 @@ def sample(rows: DataFrame, key: str, value: str, most: int) -> DataFrame:
     return rows.where(F.col(key).isNotNull() & F.col(value).isNotNull()).groupBy(key).agg(F.min(value).alias(value)).orderBy(F.xxhash64(key), key).limit(most)
 
 
+def sample_each(rows: DataFrame, key: str, value: str, most: int) -> DataFrame:
+    """The same for each value. Keys with a large hash are dropped first, so that no task ranks all rows of a value."""
+    known = rows.where(F.col(key).isNotNull() & F.col(value).isNotNull()).groupBy(key).agg(F.min(value).alias(value))
+    counts = known.groupBy(value).agg(F.count("*").alias("_n"))
+    rank = F.xxhash64(key)
+    upto = F.col("_n") <= 2 * most  # else about twice as many as are asked for pass
+    near = known.join(F.broadcast(counts), value).where(upto | (rank.cast("double") < -(2.0**63) + 2.0**64 * (2 * most + 100) / F.col("_n")))
+    order = Window.partitionBy(value).orderBy(rank, key)
+    return near.withColumn("_place", F.row_number().over(order)).where(F.col("_place") <= most).select(key, value)
+
+
 def with_texts(docs: DataFrame, chosen: DataFrame, key: str, text: str, value: str) -> DataFrame:
     """Texts and values of the chosen keys; ``chosen`` is bounded, so it is broadcast."""
     return docs.select(F.col(key), F.col(text).cast("string").alias(text)).join(F.broadcast(chosen.select(key, value)), key)

@@ -23,10 +23,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from dedupcap.llm.labelled import fold, sample, with_texts
+from dedupcap.llm.labelled import fold, sample_each, with_texts
 from dedupcap.llm.runtime import per_document, ship
 
-SAMPLE_ROWS = 4000  # labelled documents that profiles are counted on
+SAMPLE_ROWS = 4000  # labelled documents of each language that its profile is counted on
 PROFILE = 400  # n-grams a profile ranks
 TOP = 300  # n-grams of a document that are compared, and those equal to the last
 UNKNOWN = "und"
@@ -46,7 +46,7 @@ def word_counts(text: str | None) -> Counter:
 def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample_rows: int = SAMPLE_ROWS, size: int = PROFILE) -> dict[str, dict[str, int]]:
     """Language -> n-gram -> rank, from folds 0 and 2 only."""
     ship(docs.sparkSession)
-    chosen = sample(docs.where(fold(id_col) != 1), id_col, lang_col, sample_rows)
+    chosen = sample_each(docs.where(fold(id_col) != 1), id_col, lang_col, sample_rows)
     rows = with_texts(docs.where(fold(id_col) != 1), chosen, id_col, text_col, lang_col).select(lang_col, text_col)
 
     def count(batches):

@@ -13,6 +13,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from dedupcap.llm import language_id, licenses, personal_data, quality_rules, queries, token_counts, toxicity
+from dedupcap.llm.labelled import sample_each
 
 MODEL = _tokenizer_assets.path(queries.TOKENIZER)
 ODD = [(1, None), (2, ""), (3, "   \n\t "), (4, "a"), (4, "a"), (None, "the cat"), (5, "x" * 5000), (6, "word " * 20000), (7, "Ünïcode ▁▁ mark\u00a0and 漢字 a\x00b <s></s>\r\n")]
@@ -223,6 +224,15 @@ def test_language_edge_cases(odd):
     assert language_id.train(odd.where("false")) == {}
 
 
+def test_rare_languages_are_learned(spark):
+    rows = [(k, "common words of a text", "en") for k in range(900)] + [(k, "zeldzame woorden hier", "nl") for k in range(900, 905)] + [(k, "sanat ovat", "fi") for k in range(905, 911)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    assert sorted(language_id.train(docs, sample_rows=5)) == ["en", "fi", "nl"]
+    got = sample_each(docs, "doc_id", "lang", 5).collect()
+    first = docs.where("lang = 'en'").selectExpr("doc_id", "xxhash64(doc_id) AS h").orderBy("h").limit(5).collect()
+    assert {r.doc_id for r in got if r.lang == "en"} == {r.doc_id for r in first} and len(got) == 15
+
+
 # --- toxicity -------------------------------------------------------------------------------
 
 
