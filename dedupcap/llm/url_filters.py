@@ -5,7 +5,8 @@ url's path starts with the rule's, and the longest fitting rule decides. Pages t
 no rule decides inherit from their aliases: a page's node is its url in normal form
 (scheme, ``www.``/``m.`` prefix, tracking parameters, fragment, index page, ``.html``
 and last slash dropped, as sites redirect those), and redirects (``meta refresh``) and
-canonical links join nodes to components. Within a component an explicit allow
+canonical links join nodes to components; their targets may be relative to the page, and
+all of a page's count. Within a component an explicit allow
 beats a block, and without either the page is allowed.
 
 Only DataFrame and SQL functions are used. What is gathered for a node is one flag
@@ -32,7 +33,9 @@ _UPPER, _LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 SPLIT = r"(?s)^.*?://([^/?#]*)([^?#]*)(\??[^#]*)"
 CANONICAL = r"(?is)<link\b[^>]*\brel\s*=\s*[\"']?canonical[^>]*>"
 HREF = r"(?is)\bhref\s*=\s*[\"']?([^\"'\s>]+)"
-REFRESH = r"(?is)<meta\b[^>]*\bhttp-equiv\s*=\s*[\"']?refresh[^>]*\burl\s*=\s*[\"']?([^\"'\s>]+)"
+REFRESH = r"(?is)<meta\b[^>]*\bhttp-equiv\s*=\s*[\"']?\s*refresh[^>]*>"
+GOAL = r"(?is)\burl\s*=\s*[\"']?([^\"'\s>]+)"
+SCHEME = r"^[A-Za-z][A-Za-z0-9+.\-]*:"
 TRACKING = r"(^|&)(utm_[^&=]*|ref|fbclid|gclid)=[^&]*"
 TAIL = r"(/index)?(\.html?)?/?$"
 
@@ -62,12 +65,33 @@ def node(url: Column) -> Column:
     return F.when(url.contains("://"), form)
 
 
+def without_dots(path: Column) -> Column:
+    """A path that begins with a slash, its ``.`` and ``..`` segments followed."""
+    none = F.array().cast("array<string>")
+    step = lambda got, x: F.when(x == ".", got).when(x == "..", F.slice(got, F.lit(1), F.greatest(F.size(got) - 1, F.lit(0)))).otherwise(F.concat(got, F.array(x)))
+    return F.concat(F.lit("/"), F.array_join(F.aggregate(F.split(F.substr(path, F.lit(2)), "/"), none, step), "/"))
+
+
+def resolved(to: Column, url: Column) -> Column:
+    """The absolute url of a link on the page ``url``; null where it leads to no page or to a place on the same one."""
+    root = F.regexp_extract(url, "(?s)^.*?://[^/?#]*", 0)
+    own, rest = F.regexp_extract(to, r"(?s)^[^?#]*", 0), F.regexp_extract(to, r"(?s)^[^?#]*(.*)$", 1)
+    folder = F.concat(F.lit("/"), F.regexp_extract(path(url), r"(?s)^/(.*/)", 1))
+    return (
+        F.when(to.rlike(SCHEME + "//"), to)
+        .when(to.rlike(SCHEME) | to.startswith("#"), None)
+        .when(to.startswith("//"), F.concat(F.regexp_extract(url, "(?s)^(.*?:)//", 1), to))
+        .when(to.startswith("/"), F.concat(root, without_dots(own), rest))
+        .when(to.startswith("?"), F.concat(root, path(url), rest))
+        .otherwise(F.concat(root, without_dots(F.concat(folder, own)), rest))
+    )
+
+
 def links(pages: DataFrame, url_col: str, html_col: str) -> DataFrame:
     """(a, b): nodes that a redirect or a canonical link joins."""
-    goal = F.explode(F.array(F.regexp_extract(F.regexp_extract(html_col, CANONICAL, 0), HREF, 1), F.regexp_extract(html_col, REFRESH, 1)))
-    found = pages.select(F.col(url_col).alias("url"), goal.alias("to")).where("to != '' and url is not null")
-    whole = F.when(F.col("to").contains("://"), F.col("to")).when(F.col("to").startswith("/"), F.concat(F.regexp_extract("url", "(?s)^.*?://[^/?#]*", 0), F.col("to")))
-    return found.select(node(F.col("url")).alias("a"), node(whole).alias("b")).where("a != b").distinct()
+    each = lambda tag, goal: F.transform(F.regexp_extract_all(html_col, F.lit(tag), F.lit(0)), lambda t: F.regexp_extract(t, goal, 1))
+    found = pages.select(F.col(url_col).alias("url"), F.explode(F.concat(each(CANONICAL, HREF), each(REFRESH, GOAL))).alias("to")).where("to != '' and url is not null")
+    return found.select(node(F.col("url")).alias("a"), node(resolved(F.col("to"), F.col("url"))).alias("b")).where("a != b").distinct()
 
 
 def filter_urls(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", rules: Sequence[tuple[str, str, str]] = RULES) -> DataFrame:

@@ -275,6 +275,26 @@ def test_rules_and_aliases(spark):
     assert url_filters.filter_urls(df.where("false")).count() == 0
 
 
+def test_targets_are_resolved(spark):
+    here = "http://a.org/x/y.html?k=1"
+    cases = {
+        "b.html": "http://a.org/x/b.html", "../b": "http://a.org/b", "./b/../c?q=../d": "http://a.org/x/c?q=../d", "../../../b": "http://a.org/b", "?p=2": "http://a.org/x/y.html?p=2", "//c.org/p": "http://c.org/p",
+        "/r?u=http://x": "http://a.org/r?u=http://x", "/s/../t": "http://a.org/t", "https://d.org/e": "https://d.org/e", "mailto:me@a.org": None, "#top": None,
+    }
+    df = spark.createDataFrame([(t, here) for t in cases], "t string, u string")
+    assert {r.t: r.to for r in df.select("t", url_filters.resolved(df.t, df.u).alias("to")).collect()} == cases
+    bare = spark.createDataFrame([("b", "http://a.org"), ("?p", "http://a.org")], "t string, u string")
+    assert [r.to for r in bare.select(url_filters.resolved(bare.t, bare.u).alias("to")).collect()] == ["http://a.org/b", "http://a.org?p"]
+
+
+def test_all_links_of_a_page_count(spark):
+    html = "<link rel=canonical href=/own><meta content='0; url=b.html' http-equiv=\"refresh\"><link href='//c.org/p' rel='canonical'><meta http-equiv=refresh content='1;URL=?p=2'>"
+    df = spark.createDataFrame([("http://a.org/x/y", html), ("http://a.org/z", "<a href=/no>"), ("http://a.org/n", None)], "url string, html string")
+    assert {(r.a, r.b) for r in url_filters.links(df, "url", "html").collect()} == {("a.org/x/y?", b) for b in ("a.org/own?", "a.org/x/b?", "c.org/p?", "a.org/x/y?p=2")}
+    pages = spark.createDataFrame([(1, "http://b.org/f/1", "<meta content='0; url=2' http-equiv=refresh>"), (2, "http://b.org/f/2", "<link rel=canonical href='//y.net/es/1'>"), (3, "http://y.net/es/1", "")], "page_id long, url string, html string")
+    assert {r.page_id: r.verdict for r in url_filters.filter_urls(pages).collect()} == {1: "block", 2: "block", 3: "block"}
+
+
 @pytest.mark.parametrize("name", sorted(queries.oracle_sql()))
 def test_twins(spark, small, same_rows, name):
     con = duckdb.connect()
