@@ -30,6 +30,8 @@ from dedupcap.llm.words import mixed, split_words, windows, word_hashes
 
 MIN_WORDS, MAX_REPEATED_PERCENT = 50, 50
 SAMPLE_PER_CLASS = 1000  # labelled rows of each class that the model is fitted on
+FEATURES_A_ROW = 1 << 13  # of a labelled row, the most frequent ones; scoring takes all features of a text
+BLOCK = 128  # labelled rows whose features are worked on at once
 REJECT_AT = 0.7  # calibrated probability of low quality
 BITS = 18
 LONGEST_GRAM = 4  # bytes
@@ -79,13 +81,15 @@ def feature_numbers(text: str, h: np.ndarray) -> np.ndarray:
     return np.concatenate([p.astype(np.int32) for p in parts])
 
 
-def document_features(text: str | None) -> tuple[np.ndarray, np.ndarray]:
-    """Feature numbers and frequencies (counts a word)."""
+def document_features(text: str | None, most: int = FEATURES_A_ROW) -> tuple[np.ndarray, np.ndarray]:
+    """Numbers and frequencies (counts a word) of a text's most frequent features; ties go to the smaller number."""
     h = word_hashes(split_words(text))
     if not len(h):
         return np.empty(0, np.int32), np.empty(0, np.float32)
     n = np.bincount(feature_numbers(text, h), minlength=1 << BITS)
     at = np.flatnonzero(n).astype(np.int32)
+    if len(at) > most:
+        at = np.sort(at[np.argsort(-n[at], kind="stable")[:most]])
     return at, (n[at] / len(h)).astype(np.float32)
 
 
@@ -104,33 +108,40 @@ class Model(NamedTuple):
 
 
 def fit(rows: list[tuple[np.ndarray, np.ndarray]], low: np.ndarray, rounds: int = 80) -> Model | None:
-    """Full-batch adaptive gradient descent; every fourth row calibrates."""
+    """Full-batch adaptive gradient descent; every fourth row calibrates. Works on ``BLOCK`` rows at a time."""
     if len(set(low.tolist())) < 2:
         return None
     held = np.arange(len(rows)) % 4 == 3
-    at = np.concatenate([r[0] for r in rows])
-    x = np.concatenate([r[1] for r in rows]).astype(np.float32)
-    row = np.repeat(np.arange(len(rows)), [len(r[0]) for r in rows])
-    live = ~held[row]
+    learnt = low[~held]
+    balance = np.where(low > 0, 0.5 / max(1, learnt.sum()), 0.5 / max(1, len(learnt) - learnt.sum()))
+    blocks = [np.arange(k, min(k + BLOCK, len(rows))) for k in range(0, len(rows), BLOCK)]
+
+    def joined(block):
+        return np.concatenate([rows[k][0] for k in block]), np.concatenate([rows[k][1] for k in block]), np.repeat(np.arange(len(block)), [len(rows[k][0]) for k in block])
+
     weights, seen, bias, bias_seen = np.zeros(1 << BITS), np.full(1 << BITS, 1e-8), 0.0, 1e-8
-    balance = np.where(low > 0, 0.5 / max(1, low[~held].sum()), 0.5 / max(1, (~held).sum() - low[~held].sum()))
-    a, v, r = at[live], x[live], row[live]
     for _ in range(rounds):
-        p = sigmoid(np.bincount(r, v * weights[a], len(rows)) + bias)
-        g = np.where(held, 0, (p - low) * balance)
-        grad = np.bincount(a, v * g[r], 1 << BITS) + 1e-7 * weights
+        grad, bias_grad = 1e-7 * weights, 0.0
+        for block in blocks:
+            at, x, row = joined(block)
+            g = np.where(held[block], 0, (sigmoid(np.bincount(row, x * weights[at], len(block)) + bias) - low[block]) * balance[block])
+            grad += np.bincount(at, x * g[row], 1 << BITS)
+            bias_grad += g.sum()
         seen += grad * grad
         weights -= 0.3 * grad / np.sqrt(seen)
-        bias_seen += g.sum() ** 2
-        bias -= 0.3 * g.sum() / np.sqrt(bias_seen)
-    z = np.bincount(row, x * weights[at], len(rows))
+        bias_seen += bias_grad**2
+        bias -= 0.3 * bias_grad / np.sqrt(bias_seen)
     if len(set(low[held].tolist())) < 2:
         return Model(weights, 1.0, bias)
-    return Model(weights, *platt(z[held], low[held]))
+    z = np.array([float(rows[k][1] @ weights[rows[k][0]]) for k in np.flatnonzero(held)])
+    return Model(weights, *platt(z, low[held]))
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality", per_class: int = SAMPLE_PER_CLASS) -> Model | None:
-    """Fit on at most ``per_class`` labelled rows of each class (label 0: low quality)."""
+    """Fit on at most ``per_class`` labelled rows of each class (label 0: low quality), ``FEATURES_A_ROW`` features each.
+
+    Of rows that share an id one counts, the shortest, so the driver holds at most 2 * per_class * FEATURES_A_ROW features.
+    """
     chosen = [sample(labels.where(F.col(label_col) == v), id_col, label_col, per_class) for v in (0, 1)]
     rows = with_texts(docs, chosen[0].unionByName(chosen[1]), id_col, text_col, label_col)
     schema = T.StructType([T.StructField("at", T.ArrayType(T.IntegerType())), T.StructField("x", T.ArrayType(T.FloatType()))])
@@ -142,7 +153,8 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
         return score
 
-    named = rows.select(F.struct(F.col(id_col).cast("string").alias("id"), F.col(label_col).cast("int").alias("y")).alias("key"), text_col)
+    rows = rows.groupBy(id_col).agg(F.min(F.struct(F.length(text_col).alias("n"), F.col(text_col).alias("t"), F.col(label_col).alias("y"))).alias("r"))  # one row an id
+    named = rows.select(F.struct(F.col(id_col).cast("string").alias("id"), F.col("r.y").cast("int").alias("y")).alias("key"), F.col("r.t").alias(text_col))
     got = per_document(named.select(F.to_json("key").alias("key"), text_col), "key", text_col, make, schema).toArrow()  # bounded by per_class
     at, x = (_lists(got.column(c).combine_chunks()) for c in ("at", "x"))
     keys = [json.loads(k) for k in got.column("key").to_pylist()]
