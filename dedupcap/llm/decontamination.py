@@ -4,15 +4,15 @@ A mask selects some token positions of a short window and ignores the rest, so a
 window still hashes the same when a token that the mask ignores was replaced. An
 item's masks follow from its length, so that every overlap that the check below
 accepts is hit by one of them (``masks_for``). The hashes of all windows of all
-documents are joined with those of the benchmark items; around each hit the item is laid over the document and compared token by
-token, and the document is contaminated where a stretch of ``STRETCH`` aligned tokens
+documents are joined with those of the benchmark items; around the first of hits in a
+row the item is laid over the document and compared token by token, and the document is contaminated where a stretch of ``STRETCH`` aligned tokens
 (the whole item, if it is shorter) differs in at most a fifth.
 
 Only DataFrame and SQL functions are used. A document stays one row up to the
 join, its windows are generated and hashed inside one compiled stage, and only
 verified hits leave it: documents are never shuffled. The benchmark is broadcast in
-parts of at most ``PART`` tokens, counted first; a larger benchmark takes several
-passes and no other path.
+parts of about ``PART`` tokens, counted first: keys with their places, and each distinct
+item's tokens once. A larger benchmark takes several passes and no other path.
 
 Tokens: runs of letters and digits, lower-cased. Edge cases: null and empty texts
 have no tokens; an item without tokens reports nothing; items of up to four tokens
@@ -29,6 +29,9 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from dedupcap.llm.listing import without
+from dedupcap.llm.runtime import saved
+
 STRETCH, LEAST_SHARE = 13, 0.8
 PART = 2_000_000  # tokens of the benchmark that are broadcast at once
 
@@ -62,12 +65,20 @@ def window_hash(mask: str, start: str) -> Column:
 
 
 def seeds(rows: DataFrame, masks: dict[str, Column | bool]) -> DataFrame:
-    """Each window and mask of ``rows`` (toks and others) for which the mask's condition holds: columns at and key."""
+    """Each window and mask of ``rows`` (toks and others) for which the mask's condition holds: columns at, mask (its number) and key."""
     shortest = min(map(len, masks))
     # A condition inside the generator, as a filter would be pushed down and tokenize once more.
     starts = rows.withColumn("at", F.explode(F.when(F.size("toks") >= shortest, F.sequence(F.lit(0), F.size("toks") - shortest))))
-    keyed = starts.withColumn("key", F.explode(F.array(*(window_hash(m, "at") if on is True else F.when(on, window_hash(m, "at")) for m, on in masks.items()))))
-    return keyed.where("key is not null")
+    keys = (window_hash(m, "at") if on is True else F.when(on, window_hash(m, "at")) for m, on in masks.items())
+    return starts.select("*", F.posexplode(F.array(*keys)).alias("mask", "key")).where("key is not null")
+
+
+def before(masks: dict) -> Column:
+    """Hash of the same mask's window one token earlier; null at the beginning."""
+    out = F.lit(None).cast("long")
+    for k, m in enumerate(masks):
+        out = F.when(F.col("mask") == k, window_hash(m, "(at - 1)")).otherwise(out)
+    return F.when(F.col("at") > 0, out)
 
 
 def find_overlaps(
@@ -82,35 +93,47 @@ def find_overlaps(
     part: int = PART,
 ) -> DataFrame:
     """(document id, item, matched tokens, item tokens) of each verified overlap, one row a pair."""
-    bench = items.select(F.col(item_col).alias("item"), tokens(F.col(item_text)).alias("toks"))
+    bench = items.select(F.col(item_col).alias("item"), tokens(F.col(item_text)).alias("toks")).where(F.size("toks") > 0).withColumn("t", F.xxhash64("toks"))
     length = F.least(F.size("toks"), F.lit(stretch))
     sizes = {r.n: r.total for r in bench.groupBy(length.alias("n")).agg(F.sum(F.size("toks")).alias("total")).collect()}  # `stretch` rows and one
     parts = max(1, math.ceil(sum(sizes.values()) / part))
     lengths: dict[str, list[int]] = {}
-    for n in sorted(sizes.keys() - {0}):
+    for n in sorted(sizes):
         for m in sorted(masks_for(n, least_share)):
             lengths.setdefault(m, []).append(n)
     lengths = lengths or {"1": []}  # an empty benchmark
     rows = docs.select(F.col(id_col).alias("id"), tokens(F.col(text_col)).alias("toks"))
     found = []
     for k in range(parts):
-        own = bench.where(F.pmod(F.xxhash64("toks"), F.lit(parts)) == k)
-        keys = seeds(own, {m: length.isin(ns) for m, ns in lengths.items()}).select("key", "item", F.col("at").alias("item_at"), F.col("toks").alias("item_toks"))
-        hits = seeds(rows, dict.fromkeys(lengths, True)).join(F.broadcast(keys), "key")  # at most `part` tokens, times masks
-        width = f"least({stretch}, size(item_toks))"
+        own = bench.where(F.pmod("t", F.lit(parts)) == k).groupBy("t").agg(F.first("toks").alias("toks")).withColumn("n", F.size("toks"))
+        keys = seeds(own, {m: length.isin(ns) for m, ns in lengths.items()})
+        # A key carries places and numbers only, so what is broadcast grows with the tokens: `part` at most, times masks.
+        keys = keys.select("key", "t", "n", F.col("at").alias("item_at"), before(lengths).alias("item_before"))
+        hits = seeds(rows, dict.fromkeys(lengths, True)).join(F.broadcast(keys), "key")
+        # Of hits in a row the first is enough: the one before it lies on the same diagonal, of which all is checked.
+        hits = hits.where(~F.coalesce(before(lengths) == F.col("item_before"), F.lit(False)))
         # The item's place in the document is cut out inside the join's compiled stage, so that a hit never carries a whole
         # document. The condition is always true; as it is not a fixed one, the check below stays above this cut.
-        hits = hits.select("id", "item", "item_toks", F.expr("greatest(item_at - at, 0)").alias("skip"), F.when(F.spark_partition_id() >= 0, F.expr("slice(toks, greatest(at - item_at, 0) + 1, size(item_toks))")).alias("place"))
+        hits = hits.select("id", "t", "n", F.expr("greatest(item_at - at, 0)").alias("skip"), F.when(F.spark_partition_id() >= 0, F.expr("slice(toks, greatest(at - item_at, 0) + 1, n - greatest(item_at - at, 0))")).alias("place"))
+        hits = hits.join(F.broadcast(own.select("t", F.col("toks").alias("item_toks"))), "t")
         hits = hits.withColumn("same", F.expr("transform(item_toks, (t, k) -> coalesce(k >= skip and get(place, k - skip) = t, false))"))
-        near = f"exists(sequence(0, size(same) - {width}), s -> size(filter(slice(same, s + 1, {width}), x -> x)) >= {least_share} * {width})"
-        hits = hits.where(F.expr(near)).select("id", "item", F.expr("size(filter(same, x -> x))").alias("matched"), F.size("item_toks").alias("item_tokens"))
+        width = f"least({stretch}, n)"
+        near = f"exists(sequence(0, n - {width}), s -> size(filter(slice(same, s + 1, {width}), x -> x)) >= {least_share} * {width})"
+        hits = hits.where(F.expr(near)).select("id", "t", F.expr("size(filter(same, x -> x))").alias("matched"), F.col("n").alias("item_tokens"))
         found.append(hits)
     every = reduce(DataFrame.unionAll, found)
-    best = every.groupBy("id", "item").agg(F.max("matched").alias("n_matched"), F.max("item_tokens").alias("n_item_tokens"))
+    best = every.groupBy("id", "t").agg(F.max("matched").alias("matched"), F.first("item_tokens").alias("item_tokens"))
+    best = best.join(bench.select("t", "item"), "t").groupBy("id", "item").agg(F.max("matched").alias("n_matched"), F.max("item_tokens").alias("n_item_tokens"))
     return best.select(F.col("id").alias(id_col), F.col("item").alias(item_col), F.col("n_matched").cast("long"), F.col("n_item_tokens").cast("long"))
 
 
 def without_overlaps(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
-    """Rows of ``docs`` that hold no benchmark passage, columns unchanged."""
-    bad = find_overlaps(docs, items, id_col, text_col, item_col, item_text).select(F.col(id_col).alias("_bad")).distinct()
-    return docs.join(bad, docs[id_col].eqNullSafe(bad["_bad"]), "left_anti")
+    """Rows of ``docs`` that hold no benchmark passage, columns unchanged.
+
+    Decided row by row: rows that share an id, or have none, go or stay by their own text.
+    Texts are not shuffled, except those that may be meant by a list too long to broadcast.
+    """
+    row = F.struct(F.col(id_col), F.xxhash64(text_col), F.xxhash64(F.lit(7), F.col(text_col)))
+    slim = docs.select(row.alias("row"), F.col(text_col).alias("text"))
+    bad = saved(find_overlaps(slim, items, "row", "text", item_col, item_text).select("row").distinct(), "overlaps")
+    return without(docs, row, bad)
