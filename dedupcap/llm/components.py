@@ -1,10 +1,11 @@
 """Connected components over an edge table, with DataFrame operations only.
 
-Alternating large-star and small-star steps: each node points itself and its
-larger (then its smaller) neighbours at the smallest one it knows, until no edge
-changes. Neighbourhoods are never gathered: a step is a minimum for each node and
-an equi-join, which adaptive execution may split where a node is hot. Each round
-is written to the shared folder, so lineage stays one round long.
+In a round every node with a smaller neighbour takes the smallest one as its parent.
+That is a forest, as parents are smaller; pointer jumping finds its roots, and the edges
+are drawn between roots. Rounds go on until no edge is left. Neighbourhoods are never
+gathered: a round is a minimum for each node and a few equi-joins, which broadcast the
+roots up to a counted size and may be split by adaptive execution beyond it. What a
+round needs is written to the shared folder, so lineage stays one round long.
 """
 
 from __future__ import annotations
@@ -12,65 +13,43 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dedupcap.llm.runtime import dropped, saved
+from dedupcap.llm.listing import BROADCAST_ROWS, lookup
+from dedupcap.llm.runtime import Scratch, dropped, saved
 
 
-def split_join(many: DataFrame, few: DataFrame, keys: list[str], how: str = "inner") -> DataFrame:
-    """Equi-join whose hot keys adaptive execution may split.
+def contracted(edges: DataFrame, roots: DataFrame, most: int = BROADCAST_ROWS) -> DataFrame:
+    """Distinct edges (a, b), b < a, between the roots (node, component) of edges' ends; other ends are their own root."""
+    for side in "ab":
+        edges = lookup(edges, roots.toDF(side, "_c"), [side], "left", most).withColumn(side, F.coalesce("_c", side)).drop("_c")
+    return edges.where("a != b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
 
-    A side that was grouped by the keys would be joined where it lies, and a join
-    without an exchange of its own can't be split. A hash of the keys as one more
-    join key makes both sides exchange their rows for this join.
-    """
-    h = F.xxhash64(*keys)
-    return many.withColumn("_h", h).join(few.withColumn("_h", h), [*keys, "_h"], how).drop("_h")
-
-
-def _star(edges: DataFrame, larger: bool) -> DataFrame:
-    """One star step over edges (a, b), a > b."""
-    both = edges.union(edges.select("b", "a").toDF("a", "b")) if larger else edges
-    least = both.groupBy("a").agg(F.least(F.col("a"), F.min("b")).alias("m"))
-    joined = split_join(both, least, ["a"])
-    if larger:  # neighbours above the node move to its least
-        moved = joined.where(F.col("b") > F.col("a")).select(F.col("b").alias("a"), F.col("m").alias("b"))
-        kept = least.where("a > m").select("a", F.col("m").alias("b"))
-    else:  # neighbours below it, and itself, move to its least
-        moved = joined.where(F.col("b") > F.col("m")).select(F.col("b").alias("a"), F.col("m").alias("b"))
-        kept = least.select("a", F.col("m").alias("b"))
-    both = moved.union(kept)
-    return both if larger else both.distinct()  # the small star folds what the large one repeats
 
-
-def connected_components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame, most_rounds: int = 60, most: int = BROADCAST_ROWS) -> DataFrame:
     """(node, component) of every node of ``edges``; the component is its least node.
 
     ``edges`` has two columns of one ordered type. Nulls and loops are ignored; an
-    empty table gives an empty one.
+    empty table gives an empty one. Up to ``most`` nodes are broadcast.
     """
+    tables = Scratch()
     a, b = edges.columns
     now = edges.where(F.col(a).isNotNull() & F.col(b).isNotNull() & (F.col(a) != F.col(b))).select(F.greatest(a, b).alias("a"), F.least(a, b).alias("b")).distinct()
-    now = saved(now, "edges")
-    state = _state(now)
+    now = tables(now, "edges")
+    labels = tables(now.select(F.col("a").alias("node")).union(now.select("b")).distinct().withColumn("component", F.col("node")), "labels")
     for _ in range(most_rounds):
-        if state[0] == 0:
-            break
-        after = saved(_star(_star(now, True), False), "edges")
-        dropped(now)
-        now, before, state = after, state, _state(after)
-        if state == before:
+        if now.isEmpty():
             break
+        roots = tables(forest_roots(now.groupBy("a").agg(F.min("b").alias("b")), most_rounds, most), "roots")
+        moved = lookup(labels, roots.toDF("component", "_r"), ["component"], "left", most)
+        labels = tables(moved.select("node", F.coalesce("_r", "component").alias("component")), "labels")
+        now = tables(contracted(now, roots, most), "edges")
+        tables.clear(now, labels)
     else:
         raise RuntimeError("components did not settle")
-    return now.select(F.col("a").alias("node"), F.col("b").alias("component")).union(now.select("b", "b").distinct())
-
-
-def _state(edges: DataFrame) -> tuple:
-    """Number and order-free sum of the edges: equal states are equal tables but for a hash."""
-    r = edges.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first()
-    return r[0], r[1]
+    tables.clear(labels)
+    return labels
 
 
-def forest_roots(parents: DataFrame, most_rounds: int = 60) -> DataFrame:
+def forest_roots(parents: DataFrame, most_rounds: int = 60, most: int = BROADCAST_ROWS) -> DataFrame:
     """(node, component) of a forest (a, b) in which each node has one parent, b < a.
 
     Pointer jumping: every round halves the way to the root with one equi-join, so
@@ -81,7 +60,8 @@ def forest_roots(parents: DataFrame, most_rounds: int = 60) -> DataFrame:
         if now.where("moved").isEmpty():
             break
         up = now.select(F.col("a").alias("b"), F.col("b").alias("_up"))
-        after = saved(now.select("a", "b").join(up, "b", "left").select("a", F.coalesce("_up", "b").alias("b"), F.col("_up").isNotNull().alias("moved")), "parents")
+        jumped = lookup(now.select("a", "b"), up, ["b"], "left", most)
+        after = saved(jumped.select("a", F.coalesce("_up", "b").alias("b"), F.col("_up").isNotNull().alias("moved")), "parents")
         dropped(now)
         now = after
     else:

@@ -41,10 +41,12 @@ def ship(spark: SparkSession) -> None:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The cluster's checkpoint folder; a local one only where none is set."""
+    """The cluster's checkpoint folder; a local one only in local mode with none set."""
     sc = spark.sparkContext
     folder = spark.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()
     if not folder:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         folder = tempfile.mkdtemp(prefix="checkpoint-")
         sc.setCheckpointDir(folder)
     return folder.rstrip("/")
@@ -69,6 +71,23 @@ def dropped(df: DataFrame) -> None:
         target.getFileSystem(df.sparkSession._jsparkSession.sessionState().newHadoopConf()).delete(target, True)
 
 
+class Scratch:
+    """Tables of one computation in the shared folder; ``clear`` deletes all but the named ones."""
+
+    def __init__(self):
+        self.held: list[DataFrame] = []
+
+    def __call__(self, df: DataFrame, name: str) -> DataFrame:
+        self.held.append(saved(df, name))
+        return self.held[-1]
+
+    def clear(self, *but: DataFrame) -> None:
+        for t in self.held:
+            if not any(t is x for x in but):
+                dropped(t)
+        self.held = list(but)
+
+
 Scorer = Callable[[list], list]
 
 

@@ -9,7 +9,7 @@ from __future__ import annotations
 import numpy as np
 import xxhash
 
-_KEEP = 1 << 19  # words whose hash a worker remembers
+_KEEP = 1 << 17  # words whose hash a worker remembers
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9))
 _S1, _S2, _S3 = (np.uint64(x) for x in (29, 32, 31))
 
