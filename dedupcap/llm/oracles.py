@@ -26,38 +26,47 @@ SELECT d.doc_id, coalesce(any_value(n.n), 0)::BIGINT AS n_shingles, least(d.doc_
 FROM documents d LEFT JOIN n ON n.doc_id = d.doc_id LEFT JOIN reach ON reach.x = d.doc_id GROUP BY d.doc_id"""
 
 
-def _normal(url: str) -> str:
-    """Normal form of a url in SQL."""
-    part = lambda k: f"regexp_extract({url}, '(?s)^.*?://([^/?#]*)([^?#]*)(\\??[^#]*)', {k})"
-    tracked = "(^|&)(utm_[^&=]*|ref|fbclid|gclid)=[^&]*"
-    host = f"regexp_replace(translate({part(1)}, '{_UPPER}', '{_LOWER}'), '^(www|m)\\.', '')"
-    query = f"regexp_replace(regexp_replace(regexp_replace({part(3)}, '^\\?', ''), '{tracked}', '', 'g'), '^&', '')"
-    return f"CASE WHEN contains({url}, '://') THEN {host} || regexp_replace({part(2)}, '(/index)?(\\.html?)?/?$', '') || '?' || {query} END"
-
-
 def url_filter(rules: Sequence[tuple[str, str, str]]) -> str:
-    """Rules, and components of redirects and canonical links by recursion."""
-    order = sorted(rules, key=lambda r: (-len(r[1] + r[2]), r[1], r[2]))
-    fits = lambda h, p: f"((host = '{h}' OR ends_with(host, '.{h}')) AND starts_with(path, '{p}'))"
-    rule = " ".join(f"WHEN {fits(h, p)} THEN '{h}{p}'" for _, h, p in order)
-    verdict = " ".join(f"WHEN {fits(h, p)} THEN '{v}'" for v, h, p in order)
+    """The longest rule; other pages by all urls that links reach from theirs, one url after another."""
+    small = lambda x: f"translate({x}, '{_UPPER}', '{_LOWER}')"
+    cut = lambda x, k: f"regexp_extract({x}, '(?s)^(.*?)://([^/?#]*)([^?#]*)(\\??[^#]*)', {k})"
+    same = lambda x: f"CASE WHEN contains({x}, '://') THEN {small(cut(x, 1))} || '://' || {small(cut(x, 2))} || {cut(x, 3)} || {cut(x, 4)} END"
+    table = ", ".join(f"('{v}', '{h}', '{p}')" for v, h, p in rules)
+    # The folder of a page and its target's path, segments followed one by one; a last . or .. stands for a folder.
+    walked = (
+        "'/' || array_to_string(list_reduce(list_transform(string_split(substr(regexp_replace({0}, '/(\\.\\.?)$', '/\\1/'), 2), '/'), lambda s: [s]),"
+        " lambda got, x: CASE x[1] WHEN '.' THEN got WHEN '..' THEN got[1:greatest(len(got) - 1, 0)] ELSE got || x END, CAST([] AS VARCHAR[])), '/')"
+    )
     quote = "[\"'']?"
     return f"""
-WITH RECURSIVE u AS (
-  SELECT page_id, url, html, coalesce(translate(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), '{_UPPER}', '{_LOWER}'), '') AS host,
-         coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path, {_normal("url")} AS node FROM pages),
-r AS (SELECT page_id, host, path, node, CASE {rule} END AS rule, CASE {verdict} END AS verdict FROM u),
-l AS (
-  SELECT url, node, regexp_extract(regexp_extract(html, '(?is)<link\\b[^>]*\\brel\\s*=\\s*{quote}canonical[^>]*>'), '(?is)\\bhref\\s*=\\s*{quote}([^"''\\s>]+)', 1) AS goal FROM u
+WITH RECURSIVE rules(verdict, rule_host, rule_path) AS (VALUES {table}),
+u AS (SELECT page_id, url, html, coalesce({small(cut("url", 2))}, '') AS host, coalesce({cut("url", 3)}, '') AS path, {same("url")} AS node FROM pages),
+tag AS (
+  SELECT url, regexp_extract(unnest(regexp_extract_all(html, '(?is)<link\\b[^>]*\\srel\\s*=\\s*{quote}\\s*canonical[^>]*>')), '(?is)\\shref\\s*=\\s*{quote}\\s*([^"''\\s>]+)', 1) AS goal FROM u WHERE node IS NOT NULL
   UNION ALL
-  SELECT url, node, regexp_extract(html, '(?is)<meta\\b[^>]*\\bhttp-equiv\\s*=\\s*{quote}refresh[^>]*\\burl\\s*=\\s*{quote}([^"''\\s>]+)', 1) FROM u),
+  SELECT url, regexp_extract(unnest(regexp_extract_all(html, '(?is)<meta\\b[^>]*\\shttp-equiv\\s*=\\s*{quote}\\s*refresh[^>]*>')), '(?is)\\burl\\s*=\\s*{quote}([^"''\\s>]+)', 1) FROM u WHERE node IS NOT NULL),
+t AS (
+  SELECT url, regexp_replace(goal, '(?i)&(amp|#38|#x26);', '&', 'g') AS goal, regexp_extract(url, '(?s)^.*?://[^/?#]*') AS root FROM tag WHERE goal <> ''),
+p AS (
+  SELECT url, goal, root, regexp_extract(goal, '(?s)^[^?#]*') AS own, substr(goal, length(regexp_extract(goal, '(?s)^[^?#]*')) + 1) AS rest, {cut("url", 3)} AS here FROM t),
 g AS (
-  SELECT node, CASE WHEN contains(goal, '://') THEN goal WHEN starts_with(goal, '/') THEN regexp_extract(url, '(?s)^.*?://[^/?#]*') || goal END AS goal
-  FROM l WHERE goal <> '' AND node IS NOT NULL),
-e AS (SELECT node AS a, {_normal("goal")} AS b FROM g WHERE goal IS NOT NULL),
+  SELECT url, CASE
+    WHEN regexp_matches(goal, '^[A-Za-z][A-Za-z0-9+.\\-]*://') THEN goal
+    WHEN regexp_matches(goal, '^[A-Za-z][A-Za-z0-9+.\\-]*:') OR goal LIKE '#%' THEN NULL
+    WHEN goal LIKE '//%' THEN split_part(url, '//', 1) || goal
+    WHEN goal LIKE '/%' THEN root || {walked.format("own")} || rest
+    WHEN goal LIKE '?%' THEN root || here || rest
+    ELSE root || {walked.format("('/' || regexp_extract(here, '(?s)^/(.*/)', 1) || own)")} || rest END AS goal FROM p),
+e AS (SELECT {same("url")} AS a, {same("goal")} AS b FROM g WHERE goal IS NOT NULL),
 w AS (SELECT a, b FROM e UNION SELECT b, a FROM e),
 reach AS (SELECT a, b FROM w UNION SELECT reach.a, w.b FROM reach JOIN w ON reach.b = w.a),
-near AS (SELECT DISTINCT node AS a, node AS b FROM r WHERE node IS NOT NULL UNION SELECT a, b FROM reach),
-f AS (SELECT near.a, bool_or(r.verdict = 'allow') AS allowed, bool_or(r.verdict = 'block') AS blocked FROM near JOIN r ON r.node = near.b GROUP BY 1)
-SELECT page_id, host, path, rule, coalesce(verdict, CASE WHEN f.blocked AND NOT coalesce(f.allowed, false) THEN 'block' ELSE 'allow' END) AS verdict
-FROM r LEFT JOIN f ON f.a = r.node"""
+asked AS (SELECT DISTINCT node AS name, host, path FROM u UNION SELECT DISTINCT b, coalesce({small(cut("b", 2))}, ''), coalesce({cut("b", 3)}, '') FROM reach),
+fits AS (
+  SELECT DISTINCT host, path, first_value(verdict) OVER best AS verdict, first_value(rule_host || rule_path) OVER best AS rule
+  FROM (SELECT DISTINCT host, path FROM asked) x JOIN rules ON (host = rule_host OR ends_with(host, '.' || rule_host)) AND starts_with(path, rule_path)
+  WINDOW best AS (PARTITION BY host, path ORDER BY length(rule_host || rule_path) DESC, rule_host DESC, rule_path DESC)),
+said AS (
+  SELECT reach.a, bool_or(fits.verdict = 'allow') AS allowed, bool_or(fits.verdict = 'block') AS blocked
+  FROM reach JOIN asked ON asked.name = reach.b JOIN fits USING (host, path) GROUP BY 1)
+SELECT u.page_id, u.host, u.path, fits.rule, coalesce(fits.verdict, CASE WHEN said.blocked AND NOT said.allowed THEN 'block' ELSE 'allow' END) AS verdict
+FROM u LEFT JOIN fits ON fits.host = u.host AND fits.path = u.path LEFT JOIN said ON said.a = u.node"""
