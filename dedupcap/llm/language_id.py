@@ -1,7 +1,7 @@
 """Language identification by rank-order n-gram profiles.
 
 A profile ranks the most frequent letter n-grams (1 to 3 letters, words padded
-with a blank) of a language. A document's own most frequent n-grams are ranked
+with a blank) of a language. Letters are the characters of Unicode's category L. A document's own most frequent n-grams are ranked
 in the same way, and the language with the smallest sum of rank differences
 (the out-of-place distance) wins; an n-gram missing from a profile costs the
 largest difference. Equal counts share a rank, so results do not depend on the
@@ -15,8 +15,11 @@ repeated rows each get a row.
 from __future__ import annotations
 
 import re
+import sys
+import unicodedata
 import uuid
 from collections import Counter
+from functools import cache
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -30,7 +33,6 @@ SAMPLE_ROWS = 4000  # labelled documents of each language that its profile is co
 PROFILE = 400  # n-grams a profile ranks
 TOP = 300  # n-grams of a document that are compared, and those equal to the last
 UNKNOWN = "und"
-_WORDS = re.compile(r"[^\W\d_]+")
 _KEEP = 200_000
 
 
@@ -39,8 +41,16 @@ def grams(word: str) -> list[str]:
     return [*word, *(padded[k : k + n] for n in (2, 3) for k in range(len(padded) - n + 1))]
 
 
+@cache
+def _words() -> re.Pattern:
+    """Runs of letters: word characters but digits, the underscore and what Unicode puts in another category than L."""
+    inside = re.compile(r"[^\W\d_]")
+    others = "".join(c for c in map(chr, range(sys.maxunicode + 1)) if inside.match(c) and unicodedata.category(c)[0] != "L")
+    return re.compile(rf"[^\W\d_{re.escape(others)}]+")
+
+
 def word_counts(text: str | None) -> Counter:
-    return Counter(_WORDS.findall(text.lower())) if text else Counter()
+    return Counter(_words().findall(text.lower())) if text else Counter()
 
 
 def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample_rows: int = SAMPLE_ROWS, size: int = PROFILE) -> dict[str, dict[str, int]]:
