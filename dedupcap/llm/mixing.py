@@ -5,8 +5,9 @@ shard, into blocks of equal length. Blocks are seats: sources get seats by the
 highest quotients of their targets, shards of a source by the highest quotients of
 their words, and a shard takes its integer quota of blocks by a seeded permutation.
 Only counts for each (source, bucket) are gathered; documents meet their bucket's
-numbers in one join and are ordered within a bucket, which holds at most one part
-in ``BUCKETS`` of a source, so a hot source is spread like any other.
+numbers in one join and are ordered within a bucket. A bucket is chosen by a hash of
+id and text, and there are about as many as take ``ROWS`` documents each, so a hot
+source, or one id on many rows, is spread like any other.
 
 Targets are filled like connected vessels: ``share`` of all words in proportion to
 weights, none above ``most`` times its source's words.
@@ -18,6 +19,8 @@ are equal in both are interchangeable); an empty table gives no rows.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,8 +29,10 @@ from dedupcap.llm.runtime import saved
 WORDS = r"[^\x20\x09-\x0D]+"
 WEIGHTS, SHARE, MOST = (3, 1, 2), 1.5, 2
 BLOCK = 16  # words of a block
-SHARD = 1 << 16  # words of a shard, unless the source needs more than BUCKETS
-BUCKETS = 4096
+SHARD = 1 << 16  # words of a shard, unless the source needs more than SHARDS
+SHARDS = 4096  # of a source, at most
+ROWS = 1 << 14  # documents of a bucket, about, when all are of one source
+LEAST_BUCKETS = 4096
 SEED = 20240501
 # Primes above any number of blocks of a shard; one of them steps through its blocks.
 STEPS = (2147483647, 2147483629, 2147483587, 2147483579, 2147483563)
@@ -75,11 +80,12 @@ def apportion(votes: DataFrame, group: list[str], key: list[str], vote: str, sea
 
 def mix(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", block: int = BLOCK, shard: int = SHARD, seed: int = SEED) -> DataFrame:
     """id, source, size, source_size, target and taken (words, repeats counted) of every row."""
+    buckets_of = max(LEAST_BUCKETS, 1 << math.ceil(math.log2(max(1, df.count() / ROWS))))
     docs = df.select(
         F.col(id_col).alias("id"),
         F.coalesce(F.col(source_col).cast("string"), F.lit("")).alias("src"),
         F.col(source_col).isNull().alias("none"),
-        F.pmod(F.xxhash64(F.lit(seed), F.col(id_col)), F.lit(BUCKETS)).cast("int").alias("bucket"),
+        F.pmod(F.xxhash64(F.lit(seed), F.col(id_col), F.col(text_col)), F.lit(buckets_of)).cast("int").alias("bucket"),
         word_count(F.col(text_col)).alias("size"),
     )
     source, place = ["src", "none"], ["src", "none", "bucket"]
@@ -87,7 +93,7 @@ def mix(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_co
     wanted = targets(counts.groupBy(*source).agg(F.sum("words").alias("source_size")))
     wanted = wanted.withColumn("all_seats", F.round(F.sum("target").over(Window.partitionBy(F.lit(1))) / block).cast("long"))
     wanted = saved(apportion(wanted, [], source, "target", "all_seats", "seats").drop("all_seats"), "sources")
-    in_shard = F.floor(F.col("bucket") * F.least(F.lit(BUCKETS), F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard))) / BUCKETS).cast("int")
+    in_shard = F.floor(F.col("bucket") * F.least(F.lit(SHARDS), F.greatest(F.lit(1), F.ceil(F.col("source_size") / shard))) / buckets_of).cast("int")
     buckets = counts.join(wanted, source).withColumn("shard", in_shard)
     shards = buckets.groupBy(*source, "shard").agg(F.sum("words").alias("shard_words"), F.first("seats").alias("seats"))
     shards = apportion(shards, source, ["shard"], "shard_words", "seats", "quota").drop("seats")
