@@ -1,10 +1,9 @@
 """Personal data by anchor expansion.
 
-One Aho-Corasick pass finds anchors: at-signs, plus signs, schemes and
-identifier cues. A deterministic local parser looks at the surroundings of each
-anchor, expands to the span's boundaries and validates it (shape, octets, Luhn,
-check sums). Numbers have no fixed anchor text, so their anchors are the maximal
-runs that hold enough digits or dots. Base kinds equal the leftmost,
+One Aho-Corasick pass finds anchors: at-signs, plus signs, digits, schemes and
+identifier cues in any case. A deterministic local parser looks at the surroundings
+of each anchor, expands to the span's boundaries and validates it (shape, octets,
+Luhn, check sums); the anchors inside a number that was parsed are passed over. Base kinds equal the leftmost,
 non-overlapping matches of their patterns; a span that fails its check is
 dropped and not tried again.
 
@@ -16,6 +15,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+from itertools import product
 
 import ahocorasick
 from pyspark.sql import DataFrame
@@ -27,13 +27,15 @@ BASE_KINDS = ("email", "ip", "card", "phone")
 EXTRA_KINDS = ("login_url", "iban", "ssn", "secret")
 KINDS = BASE_KINDS + EXTRA_KINDS
 
-# Identifier cues and their kinds.
-CUES = {"@": "email", "+": "phone", "://": "login_url", "iban": "iban", "IBAN": "iban", "ssn": "ssn", "SSN": "ssn", "AKIA": "secret", "ghp_": "secret", "sk-": "secret", "api_key": "secret", "password": "secret", "-----BEGIN": "secret"}
+# Cues and their kinds; those of CASELESS count in any case.
+CUES = {"@": "email", "+": "phone", "://": "login_url", "AKIA": "secret", "ghp_": "secret", "sk-": "secret", "api_key": "secret", "password": "secret", "-----BEGIN": "secret"}
+CASELESS = {"iban": "iban", "ssn": "ssn"}
+DIGITS = "0123456789"
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-_DOTTED_RUN = re.compile(r"[0-9][0-9.]{5,}[0-9]")
+_RUN = re.compile(r"[0-9]+")
 _IP = re.compile(r"[0-9]+(?:\.[0-9]+)(?:\.[0-9]+)(?:\.[0-9]+)")
 _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 _LOGIN = re.compile(r"[A-Za-z0-9._%+-]+:[^\s/@:]+@[A-Za-z0-9.-]+")
@@ -64,7 +66,8 @@ def iban_valid(value: str) -> bool:
 class Finder:
     def __init__(self):
         self.anchors = ahocorasick.Automaton()
-        for cue, kind in CUES.items():
+        cues = CUES | {"".join(x): kind for cue, kind in CASELESS.items() for x in product(*((c.lower(), c.upper()) for c in cue))}
+        for cue, kind in (cues | dict.fromkeys(DIGITS, "number")).items():
             self.anchors.add_word(cue, (len(cue), kind))
         self.anchors.make_automaton()
 
@@ -73,9 +76,15 @@ class Finder:
         if not text:
             return []
         found: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
+        card_from = ip_from = 0
         for last, (size, kind) in self.anchors.iter(text):
-            getattr(self, f"_{kind}")(text, last - size + 1, found[kind])
-        self._numbers(text, found)
+            if kind != "number":
+                getattr(self, f"_{kind}")(text, last - size + 1, found[kind])
+                continue
+            if last >= card_from:
+                card_from = self._card(text, last, found["card"])
+            if last >= ip_from:
+                ip_from = self._ip(text, last, found["ip"])
         return [(kind, a, b) for kind in KINDS for a, b in found[kind]]
 
     @staticmethod
@@ -117,16 +126,25 @@ class Finder:
             out.append(m.span())
 
     @staticmethod
-    def _numbers(text, found):
-        for m in _CARD.finditer(text):
-            if m.end() - m.start() >= 16:
-                digits = m[0].replace(" ", "").replace("-", "")
-                if 16 <= len(digits) <= 19 and luhn(digits):
-                    found["card"].append(m.span())
-        for run in _DOTTED_RUN.finditer(text):
-            for m in _IP.finditer(text, run.start(), run.end()):
-                if all(int(p) <= 255 for p in m[0].split(".") if len(p) < 40) and all(len(p.lstrip("0")) <= 3 for p in m[0].split(".")):
-                    found["ip"].append(m.span())
+    def _card(text, at, out) -> int:
+        """The place up to which digits are settled."""
+        m = _CARD.match(text, at)
+        if not m:
+            return at + 1
+        if m.end() - at >= 16:
+            digits = m[0].replace(" ", "").replace("-", "")
+            if 16 <= len(digits) <= 19 and luhn(digits):
+                out.append(m.span())
+        return m.end()
+
+    @staticmethod
+    def _ip(text, at, out) -> int:
+        m = _IP.match(text, at)
+        if not m:
+            return _RUN.match(text, at).end()  # a later start in the same run of digits fails in the same way
+        if all(len(p.lstrip("0")) <= 3 and int(p.lstrip("0") or 0) <= 255 for p in m[0].split(".")):
+            out.append(m.span())
+        return m.end()
 
 
 def merged(spans: list[tuple[str, int, int]]) -> list[tuple[int, int, str]]:
