@@ -3,24 +3,30 @@
 The units of a sentence are its words, with everything but letters dropped
 (``i-d-i-o-t``), look-alike digits and signs read as letters, accents folded, and
 runs of single letters (``i d i o t``) joined. The gap-weighted subsequence kernel
-compares a unit with the landmark strings; the whitened kernel values are the
-unit's features; a linear support vector machine trained on units of labelled
-sentences gives a margin. A sentence scores as its highest unit and a document as
-its highest sentence; the margin is calibrated on documents.
-
-Landmarks are learned: letter strings that many toxic training documents hold and
-clean ones do not, chosen to cover as many toxic documents as possible.
-
-A unit that shares fewer than two gapped letter triples with every landmark keeps
-the lowest margin (its kernel values are close to 0), so only few units need the
-kernel. Long units are read in overlapping pieces, so nothing is cut off.
-
-Edge cases: null, empty and letterless texts keep the lowest margin; without
-documents of both classes every score is 0; repeated rows each get a row.
+compares a unit with the landmark strings; a sentence's kernel value for a landmark is
+the highest of its units, and its whitened values are its features. A linear support
+vector machine is trained on sentences of labelled documents: all sentences of clean
+ones are negative, and of a toxic one the sentence that the machine of the round before
+finds worst is positive, as a document's label does not say which sentence it is for. A
+document scores as its highest sentence, calibrated on documents.
+
+Landmarks are learned: letter strings that many toxic training documents hold and few
+clean ones do, chosen to cover as many toxic documents as possible.
+
+A unit that shares fewer than two gapped letter triples with every landmark counts as
+without kernel value (it would be close to 0), so only few units need the kernel. Long
+units are read in overlapping pieces, so nothing is cut off. The bounded sample is
+fitted in one task of an executor; the driver receives the finished machine.
+
+Edge cases: null, empty and letterless texts keep the margin of a sentence without
+kernel values; without documents of both classes every score is 0; repeated rows each
+get a row, and of rows that share an id the shortest is learned from.
 """
 
 from __future__ import annotations
 
+import math
+import pickle
 import re
 import unicodedata
 import uuid
@@ -28,23 +34,26 @@ from collections import Counter
 from typing import NamedTuple
 
 import numpy as np
-import xxhash
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from dedupcap.llm.labelled import fold, platt, sample, sigmoid, with_texts
-from dedupcap.llm.runtime import per_document
+from dedupcap.llm.runtime import per_document, ship
 
 ORDER, DECAY = 4, 0.5  # subsequence length and the weight of each letter that it spans
-POWER = 1  # of the kernel; a power is a kernel too and would sharpen it
 LANDMARKS, SHORTEST, LONGEST = 32, 4, 10
 SAMPLE_TOXIC, SAMPLE_CLEAN = 1500, 3000  # labelled documents the machine is fitted on
 PIECE, STEP = 24, 12
-COVER, LEAST_SHARE = 6, 0.02  # landmarks a document may count for; share of toxic documents that a landmark needs
+COVER = 6  # landmarks that a document may count for
+LEAST_SHARE, LEAST_DOCS = 0.005, 5  # of toxic documents that hold a landmark: share and number, at least
+USUAL = 0.1  # most that a landmark's share of clean documents may be of its share of toxic ones
+LIKE, SAME = 0.85, 0.99  # of a landmark's own kernel: a unit that is like it, and one that holds it
+ROUNDS = 3  # of choosing the worst sentence of each toxic document
+AT_ONCE = 512  # units whose kernel is worked out at once
 PREDICT_AT = 0.7
-_KEEP = 400_000
-_FLOOR = -3.0
+_KEEP = 200_000
 # Signs that stand for letters inside a word.
 _LOOKALIKE = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s"}
 
@@ -58,6 +67,7 @@ def _letter(code: int) -> int:
 
 
 _TABLE = np.array([_letter(k) for k in range(0x250)], np.uint8)
+_SENTENCE = re.compile(r"[.!?]+\s+|\n+")
 _SINGLES = re.compile(r"(?<!\S)(?:\S[ \t.]){2,}\S(?!\S)")
 
 
@@ -125,70 +135,96 @@ def padded(rows: list[np.ndarray]) -> np.ndarray:
     return out
 
 
+def likeness(rows: list[np.ndarray], landmarks: np.ndarray) -> np.ndarray:
+    """Share of each landmark's own kernel that each letter string reaches."""
+    out = np.zeros((len(rows), len(landmarks)), np.float32)
+    own = np.diag(kernel(landmarks, landmarks))
+    by_length = np.argsort([len(r) for r in rows], kind="stable")
+    for at in np.array_split(by_length, max(1, math.ceil(len(rows) / AT_ONCE))):
+        if len(at):
+            out[at] = np.minimum(kernel(padded([rows[i] for i in at]), landmarks) / own, 1.25)
+    return out
+
+
 class Machine(NamedTuple):
     landmarks: np.ndarray  # padded letter codes
-    whiten: np.ndarray
-    scale: np.ndarray  # self kernel of each landmark
-    weights: np.ndarray
+    weights: np.ndarray  # of a sentence's likeness to each; the whitening is in them
     bias: float
     slope: float
     offset: float
 
-    def margins(self, rows: list[np.ndarray]) -> np.ndarray:
-        """Margin of each letter string."""
-        out = np.full(len(rows), _FLOOR)
-        if not rows:
-            return out
-        by_length = np.argsort([len(r) for r in rows], kind="stable")
-        for at in np.array_split(by_length, max(1, len(rows) // 2048)):
-            k = kernel(padded([rows[i] for i in at]), self.landmarks)
-            out[at] = np.maximum(np.minimum(k / self.scale, 1.25) ** POWER @ self.whiten @ self.weights + self.bias, _FLOOR)
-        return out
 
+class Reader:
+    """Kernel values of units: the screen made from the landmarks, and a bounded table of the units met."""
 
-class Judge:
-    """A machine, the screen made from its landmarks, and the worker's table of margins."""
-
-    def __init__(self, machine: Machine):
-        self.machine = machine
+    def __init__(self, landmarks: np.ndarray):
+        self.landmarks = landmarks
         self.screen = np.zeros(1 << 15, bool)
-        for row in machine.landmarks.astype(np.int64):
+        for row in landmarks.astype(np.int64):
             self.screen[_triples(row[row > 0], 1, 2)] = True
-        self.table: dict[str, float] = {}
+        self.table: dict[str, np.ndarray | None] = {}
 
-    def learn(self, words: list[str]) -> None:
-        """Put the margins of these words into the table."""
-        letters, sizes = _codes(words)
-        word = np.repeat(np.arange(len(words)), sizes)
-        hits = np.zeros(len(words), np.int64)
+    def passes(self, letters: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Whether each unit shares two gapped triples with the landmarks."""
+        word = np.repeat(np.arange(len(sizes)), sizes)
+        hits = np.zeros(len(sizes), np.int64)
         for a, b in GAPS:
             n = len(letters) - b
             if n > 0:
                 same = word[:n] == word[b : b + n]
-                hits += np.bincount(word[:n][same & self.screen[_triples(letters, a, b)]], minlength=len(words))
+                hits += np.bincount(word[:n][same & self.screen[_triples(letters, a, b)]], minlength=len(sizes))
+        return hits >= 2
+
+    def learn(self, words: list[str]) -> None:
+        """Put these units into the table: their likeness to each landmark, or None."""
+        letters, sizes = _codes(words)
         starts = np.concatenate([[0], np.cumsum(sizes)])
-        near = np.flatnonzero(hits >= 2)
+        near = np.flatnonzero(self.passes(letters, sizes))
         pieces, owner = [], []
-        for k in near:
-            own = letters[starts[k] : starts[k + 1]]
+        for k, i in enumerate(near):
+            own = letters[starts[i] : starts[i + 1]]
             for at in range(0, max(1, len(own) - PIECE + STEP), STEP):
                 pieces.append(own[at : at + PIECE])
                 owner.append(k)
-        best = np.full(len(words), _FLOOR)
-        np.maximum.at(best, np.array(owner, np.int64), self.machine.margins(pieces))
-        self.table.update(zip(words, best.tolist(), strict=True))
+        best = np.zeros((len(near), len(self.landmarks)), np.float32)
+        if pieces:
+            np.maximum.at(best, np.array(owner, np.int64), likeness(pieces, self.landmarks))
+        self.table.update(dict.fromkeys(words))
+        self.table.update((words[i], best[k]) for k, i in enumerate(near))
+
+    def know(self, words: set[str]) -> None:
+        fresh = list(words - self.table.keys())
+        if len(self.table) + len(fresh) > _KEEP:
+            self.table.clear()
+            fresh = list(words)
+        for at in range(0, len(fresh), 20_000):
+            self.learn(fresh[at : at + 20_000])
+
+    def value(self, own: set[str]) -> np.ndarray | None:
+        """Likeness of a sentence with these units."""
+        found = [v for v in map(self.table.__getitem__, own) if v is not None]
+        return np.max(found, axis=0) if found else None
+
+
+class Judge:
+    def __init__(self, machine: Machine):
+        self.machine, self.reader = machine, Reader(machine.landmarks)
 
     def margins(self, texts: list[str | None]) -> list[float]:
-        """Highest margin of each text."""
+        """Highest margin of each text's sentences."""
         each = [units(t) for t in texts]
-        fresh = list(set().union(*each) - self.table.keys())
-        if len(self.table) + len(fresh) > _KEEP:
-            self.table.clear()
-            fresh = list(set().union(*each))
-        for at in range(0, len(fresh), 50_000):
-            self.learn(fresh[at : at + 50_000])
-        get = self.table.__getitem__
-        return [max(map(get, own), default=_FLOOR) for own in each]
+        self.reader.know(set().union(*each))
+        return [self._margin(t, own) for t, own in zip(texts, each, strict=True)]
+
+    def _margin(self, text: str | None, own: set[str]) -> float:
+        best, table = self.machine.bias, self.reader.table
+        if any(table[u] is not None for u in own):
+            for sentence in map(units, _SENTENCE.split(text)):
+                self.reader.know(sentence - table.keys())
+                value = self.reader.value(sentence)
+                if value is not None:
+                    best = max(best, float(value @ self.machine.weights) + self.machine.bias)
+        return best
 
 
 def _strings(word: str) -> set[str]:
@@ -196,15 +232,16 @@ def _strings(word: str) -> set[str]:
 
 
 def mine_landmarks(toxic: list[set[str]], clean: list[set[str]], most: int = LANDMARKS) -> list[str]:
-    """Letter strings that many toxic documents hold and clean ones lack.
+    """Letter strings that many toxic documents hold and few clean ones do.
 
     The most widespread comes first, in its longest form; a document counts until
     it holds ``COVER`` of the chosen ones, so that rarer insults get their turn.
     """
     toxic = [set(own) for own in {frozenset(own) for own in toxic}]  # exact copies count once
-    least = max(3, round(LEAST_SHARE * len(toxic)))
+    least = max(LEAST_DOCS, round(LEAST_SHARE * len(toxic)))
     likely: set[str] = set()
     usual = None  # strings one letter shorter that enough documents hold: a longer one needs both of its ends among them
+    seen_in_toxic: dict[str, int] = {}
     for n in range(SHORTEST, LONGEST + 1):
         seen: Counter = Counter()
         for own in toxic:
@@ -212,8 +249,11 @@ def mine_landmarks(toxic: list[set[str]], clean: list[set[str]], most: int = LAN
             seen.update(here if usual is None else (g for g in here if g[1:] in usual and g[:-1] in usual))
         usual = {g for g, m in seen.items() if m >= least}
         likely |= usual
-    for word in set().union(*clean):
-        likely -= _strings(word)
+        seen_in_toxic.update((g, seen[g]) for g in usual)
+    seen_in_clean: Counter = Counter()
+    for own in clean:
+        seen_in_clean.update(set().union(*(_strings(w) & likely for w in own)))
+    likely = {g for g in likely if seen_in_clean[g] / max(1, len(clean)) <= USUAL * seen_in_toxic[g] / len(toxic)}
     holds = [{g for w in own for g in _strings(w) & likely} for own in toxic]
     left = [COVER] * len(toxic)
     chosen: list[str] = []
@@ -252,86 +292,85 @@ def _landmark_codes(names: list[str]) -> np.ndarray:
     return padded([np.array([ord(c) - 96 for c in n], np.uint8) for n in names])
 
 
-def _likeness(words: list[str], names: list[str]) -> np.ndarray:
-    """Share of each landmark's own kernel that each letter string reaches."""
-    landmarks = _landmark_codes(names)
-    rows = [np.array([ord(c) - 96 for c in w[:PIECE]], np.uint8) for w in words]
-    order = np.argsort([len(r) for r in rows], kind="stable")
-    out = np.zeros((len(words), len(names)), np.float32)
-    for at in np.array_split(order, max(1, len(order) // 4096)):
-        out[at] = kernel(padded([rows[k] for k in at]), landmarks)
-    return np.minimum(out / np.diag(kernel(landmarks, landmarks)), 1.25)
+Document = list[list[str]]  # sentences, each as its units in letters
 
 
-def _documents_with(docs: list[set[str]], words: list[str], flags: np.ndarray) -> np.ndarray:
-    """Documents that hold a flagged word, for each column of flags."""
-    at = {w: k for k, w in enumerate(words)}
-    return sum((flags[[at[w] for w in own]].any(axis=0) for own in docs if own), np.zeros(flags.shape[1], np.int64))
+def _values(docs: list[Document], reader: Reader) -> list[np.ndarray]:
+    """For each document, one row a sentence that has kernel values."""
+    reader.know({u for doc in docs for own in doc for u in own})
+    found = ([v for own in doc if (v := reader.value(set(own))) is not None] for doc in docs)
+    return [np.array(f, np.float32).reshape(-1, len(reader.landmarks)) for f in found]
 
 
-def fit(toxic: list[set[str]], clean: list[set[str]]) -> Machine | None:
-    """Machine from the units (letter strings) of labelled documents; every fourth document calibrates."""
+def fit(toxic: list[Document], clean: list[Document]) -> Machine | None:
+    """Machine from sentences of labelled documents."""
     if not toxic or not clean:
         return None
-    names = mine_landmarks(toxic, clean)
+    flat = lambda docs: [{u for own in doc for u in own} for doc in docs]
+    names = mine_landmarks(flat(toxic), flat(clean))
     if not names:
         return None
-    good, bad = (sorted(set().union(*docs)) for docs in (clean, toxic))
-    good_k, bad_k = _likeness(good, names), _likeness(bad, names)
+    reader = Reader(_landmark_codes(names))
+    bad, good = _values(toxic, reader), _values(clean, reader)
+    top = lambda docs: np.array([d.max(axis=0) if len(d) else np.zeros(len(names)) for d in docs])
     # A landmark whose likes are common in clean documents says nothing.
-    usual = _documents_with(clean, good, good_k >= 0.85) / len(clean)
-    telling = usual <= 0.1 * _documents_with(toxic, bad, bad_k >= 0.99) / len(toxic)
+    telling = (top(good) >= LIKE).mean(axis=0) <= USUAL * (top(bad) >= SAME).mean(axis=0)
     if not telling.any():
         return None
-    names = [n for n, t in zip(names, telling, strict=True) if t]
-    good_k, bad_k = good_k[:, telling], bad_k[:, telling]
-    landmarks = _landmark_codes(names)
+    landmarks = reader.landmarks[telling]
+    bad, good = ([d[:, telling] for d in docs] for docs in (bad, good))
     gram = kernel(landmarks, landmarks).astype(np.float64)
-    scale = np.diag(gram).copy()
-    values, vectors = np.linalg.eigh((gram / np.sqrt(np.outer(scale, scale))) ** POWER)
+    own = np.diag(gram).copy()
+    values, vectors = np.linalg.eigh(gram / np.sqrt(np.outer(own, own)))
     whiten = vectors @ np.diag(1 / np.sqrt(np.maximum(values, 1e-3))) @ vectors.T
-    raw = Machine(landmarks, whiten, scale.astype(np.float32), np.zeros(len(names)), 0.0, 1.0, 0.0)
-    hard = np.argsort(-good_k.max(axis=1), kind="stable")[:8000]  # the nearest to a landmark
-    sure = bad_k.max(axis=1) >= 0.99
-    x = np.vstack([bad_k[sure], good_k[hard]]) ** POWER @ whiten
-    y = np.concatenate([np.ones(sure.sum()), -np.ones(len(hard))])
-    weight = np.where(y > 0, 0.5 / max(1, sure.sum()), 0.5 / len(hard))
-    weights, bias = _svm(x, y, weight)
-    judge = Judge(raw._replace(weights=weights, bias=bias))
-
-    def best(docs):
-        words = sorted(set().union(*docs)) if docs else []
-        judge.table.clear()
-        judge.learn(words) if words else None
-        return np.array([max(map(judge.table.__getitem__, own), default=_FLOOR) for own in docs])
-
-    z = np.concatenate([best(toxic), best(clean)])
+    negative = np.vstack([*good, np.zeros((1, len(landmarks)))])
+    negative = np.unique(negative, axis=0)
+    worst = [d[np.argmax(d.max(axis=1))] for d in bad if len(d) and d.max() >= LIKE]
+    weights, bias = np.zeros(len(landmarks)), 0.0
+    for _ in range(ROUNDS):
+        if not worst:
+            return None
+        x = np.vstack([*worst, negative]) @ whiten
+        y = np.concatenate([np.ones(len(worst)), -np.ones(len(negative))])
+        weights, bias = _svm(x, y, np.where(y > 0, 0.5 / len(worst), 0.5 / len(negative)))
+        weights = whiten @ weights
+        worst = [d[np.argmax(d @ weights)] for d in bad if len(d) and d.max() >= LIKE]
+    z = np.array([max(0.0, (d @ weights).max(initial=0.0)) + bias for d in [*bad, *good]])
     y = np.concatenate([np.ones(len(toxic)), np.zeros(len(clean))])
     slope, offset = platt(z, y, np.where(y > 0, 0.5 / len(toxic), 0.5 / len(clean)) * len(y))
-    return judge.machine._replace(slope=slope, offset=offset)
+    return Machine(landmarks, weights, bias, slope, offset)
+
+
+def letters_of(text: str | None) -> Document:
+    """Sentences of a text as distinct letter strings of at least ``SHORTEST`` letters."""
+    out = []
+    for sentence in _SENTENCE.split(text or ""):
+        if words := sorted(units(sentence)):
+            letters, sizes = _codes(words)
+            ends = np.cumsum(sizes)
+            if own := sorted({spelled(letters[b - n : b]) for b, n in zip(ends, sizes, strict=True) if n >= SHORTEST}):
+                out.append(own)
+    return out
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", toxic_rows: int = SAMPLE_TOXIC, clean_rows: int = SAMPLE_CLEAN) -> Machine | None:
-    """Fit on at most so many labelled documents of folds 0 and 2."""
+    """Fit on at most so many labelled documents of folds 0 and 2, in one task."""
+    ship(docs.sparkSession)
     known = labels.where(fold(id_col) != 1)
     chosen = sample(known.where(F.col(label_col) == 1), id_col, label_col, toxic_rows).unionByName(sample(known.where(F.col(label_col) == 0), id_col, label_col, clean_rows))
     rows = with_texts(docs, chosen, id_col, text_col, label_col)
-
-    def make():
-        def score(texts):
-            out = []
-            for t in texts:
-                letters, sizes = _codes(words := sorted(units(t)))
-                ends = np.cumsum(sizes)
-                out.append(sorted({spelled(letters[b - n : b]) for b, n in zip(ends, sizes, strict=True) if n >= SHORTEST}) if words else [])
-            return [out]
-
-        return score
-
-    named = rows.select(F.struct(F.col(id_col).cast("string").alias("id"), F.col(label_col).cast("int").alias("y")).alias("key"), text_col)
-    got = per_document(named, "key", text_col, make, T.StructType([T.StructField("units", T.ArrayType(T.StringType()))])).collect()  # bounded by the two numbers
-    got.sort(key=lambda r: (r.key.id, len(r.units)))
-    return fit([set(r.units) for r in got if r.key.y == 1], [set(r.units) for r in got if r.key.y == 0])
+    rows = rows.groupBy(id_col).agg(F.min(F.struct(F.length(text_col).alias("n"), F.col(text_col).alias("t"), F.col(label_col).cast("int").alias("y"))).alias("r"))
+    rows = rows.select(F.lit(0).alias("one"), F.col(id_col).cast("string").alias("id"), "r.y", "r.t")
+
+    def learn(table: pa.Table) -> pa.Table:
+        table = table.sort_by("id")
+        own = {0: [], 1: []}
+        for y, t in zip(table.column("y").to_pylist(), table.column("t").to_pylist(), strict=True):
+            own.setdefault(y, []).append(letters_of(t))
+        return pa.table({"machine": pa.array([pickle.dumps(fit(own[1], own[0]))], pa.binary())})
+
+    got = rows.groupBy("one").applyInArrow(learn, "machine binary").collect()  # at most one row
+    return pickle.loads(got[0].machine) if got else None
 
 
 SCHEMA = T.StructType([T.StructField("score", T.DoubleType()), T.StructField("predicted", T.IntegerType())])
