@@ -10,7 +10,7 @@ import duckdb
 import numpy as np
 import pytest
 
-from dedupcap.llm import components, decontamination, jaccard_join, mixing, queries, url_filters
+from dedupcap.llm import components, decontamination, jaccard_join, listing, mixing, queries, url_filters
 
 
 def plain_components(edges, nodes):
@@ -94,7 +94,8 @@ def test_every_linked_pair_meets_in_a_file():
                 worst.append(np.sort(r.permutation(a)[:size]))
             for b in worst:
                 if jaccard_join.linked(a, b, percent):
-                    assert np.intersect1d(jaccard_join.file_keys(a, percent), jaccard_join.file_keys(b, percent)).size
+                    both = np.intersect1d(jaccard_join.file_keys(a, percent), jaccard_join.file_keys(b, percent))
+                    assert jaccard_join.band_of(min(len(a), len(b)), percent) in both & 255  # a file of the smaller set's band
 
 
 def test_blocks_round_trip():
@@ -124,6 +125,30 @@ def test_jaccard_edge_cases(spark):
     assert sorted((r.doc_id is None, r.doc_id or 0) for r in kept) == [(False, 1), (False, 3), (True, 0)]
 
 
+def test_one_id_on_many_rows(spark):
+    """Rows of one id go or stay together; equal texts of an id count once, by the least of all columns."""
+    a, b, c = "a b c d e f g h", "one two three four five six", "p q r s t u v"
+    rows = [(5, a, "x"), (5, b, "x"), (5, a, "y"), (6, a, "z"), (7, b, "z"), (8, c, "z"), (8, c, "z"), (9, None, "z"), (9, None, "z"), (None, a, "z"), (None, a, "z"), (10, "", "z")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _listed string")
+    kept = sorted(map(tuple, jaccard_join.one_of_each(df).collect()), key=str)
+    assert kept == sorted([(5, a, "x"), (5, b, "x"), (8, c, "z"), (9, None, "z"), (None, a, "z"), (None, a, "z"), (10, "", "z")], key=str)
+    assert jaccard_join.one_of_each(df.where("false")).count() == 0
+
+
+def test_lists_of_keys(spark):
+    """The broadcast list and the bitmap give the same rows, null keys and clashing names included."""
+    rows = [(k % 97 if k % 13 else None, f"t{k}", k) for k in range(3000)]
+    df = spark.createDataFrame(rows, "id long, _flag string, _place long").repartition(5)
+    for listed in ([k for k in range(0, 97, 5)], [1, None], []):
+        keys = spark.createDataFrame([(k,) for k in listed], "k long")
+        for most in (0, 10**6):
+            out = sorted(map(tuple, listing.without(df, df.id, keys, most).collect()), key=str)
+            assert out == sorted((r for r in rows if r[0] not in listed), key=str)
+            assert listing.only(df, df.id, keys, most).count() == len(rows) - len(out)
+    few = spark.createDataFrame([(k, -k) for k in range(50)], "id long, v long")
+    assert sorted(map(tuple, listing.lookup(df, few, ["id"], most=0).collect()), key=str) == sorted(map(tuple, listing.lookup(df, few, ["id"]).collect()), key=str)
+
+
 # --- decontamination ------------------------------------------------------------------------
 
 
@@ -168,6 +193,37 @@ def test_planted_passages(spark):
     assert decontamination.find_overlaps(d.where("false"), i).count() == 0 == decontamination.find_overlaps(d, i.where("false")).count()
 
 
+def test_rows_are_removed_one_by_one(spark):
+    """Rows without an id, or with one that repeats, are judged by their own text; other columns are kept."""
+    item, clean = " ".join(f"q{k}" for k in range(20)), "nothing of the kind is to be found in here"
+    rows = [(None, f"x {item} y", 1), (None, clean, 2), (7, f"{item}", 3), (7, clean, 4), (8, None, 5), (9, "", 6), (9, "", 7)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, row int")
+    items = spark.createDataFrame([(1, item), (1, item), (None, clean.replace("here", "there") + " z" * 20)], "item_id long, text string")
+    assert sorted(r.row for r in decontamination.without_overlaps(df, items.where("item_id = 1")).collect()) == [2, 4, 5, 6, 7]
+    found = {(r.doc_id, r.item_id): (r.n_matched, r.n_item_tokens) for r in decontamination.find_overlaps(df, items).collect()}
+    assert found[(7, 1)] == (20, 20) and found[(None, 1)] == (20, 20) and not any(d in (8, 9) for d, _ in found)
+
+
+def test_what_is_broadcast_grows_with_the_tokens(spark):
+    """A long item's keys do not carry its tokens."""
+    text = " ".join(f"w{k}" for k in range(4000))
+    df, items = spark.createDataFrame([(1, text)], "doc_id long, text string"), spark.createDataFrame([(1, text), (2, text + " more")], "item_id long, text string")
+    out = decontamination.find_overlaps(df, items)
+    assert {(r.item_id, r.n_matched, r.n_item_tokens) for r in out.collect()} == {(1, 4000, 4000), (2, 4000, 4001)}
+
+
+def test_precision_on_documents(spark, small):
+    """Every reported pair of the given tables is an overlap by brute force, and none is missing."""
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{small}/documents.parquet").collect()][:60]
+    items = [(r.item_id, r.text) for r in spark.read.parquet(f"{small}/benchmark.parquet").collect()][:12]
+    docs += [(10_000 + k, f"{docs[k][1]} {items[k][1]}") for k in range(5)]
+    d, i = spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string")
+    short = [(x, t) for x, t in docs if len(t or "") < 3000]
+    want = plain_overlaps(short, items)
+    got = {(r.doc_id, r.item_id) for r in decontamination.find_overlaps(d, i).collect()}
+    assert {p for p in got if p[0] in dict(short)} == want
+
+
 def test_every_accepted_copy_is_seeded():
     for n in range(1, 14):
         masks = [[k for k, c in enumerate(m) if c == "1"] for m in decontamination.masks_for(n)]
@@ -266,20 +322,44 @@ def test_rules_and_aliases(spark):
     got = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in url_filters.filter_urls(df).collect()}
     assert got[0] == ("example.com", "/en/1", "example.com/en/", "block") and got[1][2:] == ("www.example.com/en/", "allow") and got[2][2:] == ("com/", "allow")
     assert got[3][2:] == ("net/es/", "block") and got[4][2:] == (None, "allow")
-    assert [got[k][3] for k in (5, 6, 7, 8)] == ["allow", "allow", "allow", "allow"]  # x.net/es/9 is no page
+    assert [got[k][3] for k in (5, 6, 7, 8)] == ["block", "block", "block", "allow"]  # x.net/es/9 is blocked, held or not
     assert got[12] == ("", "", None, "allow") == got[13] and got[14][2] == "net/fr/" and got[15][1:] == ("", None, "allow") and got[16][3] == "block"
-    more = df.union(spark.createDataFrame([(100, "http://x.net/es/9", "", "v"), (101, "http://x.net/fr/1", None, "v")], df.schema))
-    got = {r.page_id: r.verdict for r in url_filters.filter_urls(more).collect()}
-    assert [got[k] for k in (5, 6, 7, 17, 8)] == ["block"] * 4 + ["allow"]
-    assert [got[k] for k in (9, 10)] == ["allow", "allow"]  # an allowed page is among their aliases
+    assert [got[k][3] for k in (9, 10)] == ["allow", "allow"]  # an allowed page is among their aliases
+    assert got[17][3] == "allow"  # looks like b.org/2, but no link says so
     assert url_filters.filter_urls(df.where("false")).count() == 0
 
 
+def test_urls_are_not_joined_by_their_looks(spark):
+    rows = [(1, "http://shop.net/es", ""), (2, "http://m.shop.net/es", ""), (3, "http://shop.net/es/", ""), (4, "http://www.shop.net/es/", None), (5, "http://shop.net/es/index.html", ""), (6, "https://m.shop.net/es#x", "<link href='HTTP://Shop.net/es/?a=1&amp;b=2#f' rel=canonical>"), (7, "http://shop.net/es/?a=1&b=2", "")]
+    got = {r.page_id: r.verdict for r in url_filters.filter_urls(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got == {1: "allow", 2: "allow", 3: "block", 4: "block", 5: "block", 6: "block", 7: "block"}
+
+
+def test_url_twin_on_links(spark):
+    """Random pages with links of all kinds: the operator and its SQL agree."""
+    r = random.Random(8)
+    paths = ["", "/", "/es/1", "/fr/x/y", "/en/1", "/n/o", "/n/p/"]
+    rows = []
+    for k in range(400):
+        g = r.randrange(60)
+        hosts = [f"a{g}.net", f"b{g}.org", f"c{g}.org", f"d{g}.org"] + ["www.example.com"] * (g < 9)
+        goals = ["../q", "x.html", "?p=2", "/es/1", f"//b{g}.org/n/o", f"http://c{g}.org/n/o?x=1&amp;y=2", "#here", "mailto:a@b", "./..", f"HTTP://A{g}.net/fr/x/y", "/r?u=http://a.net/es/1", ".", "a/./b/../.."]
+        tags = [r.choice([f"<link rel=canonical href={x}>", f'<link  href="{x}"  rel="canonical nofollow">', f"<meta content='0; url={x}' http-equiv=refresh>", f"<link rel=icon href={x}>"]) for x in r.sample(goals, r.randrange(3))]
+        rows.append((k, None if k == 7 else f"{r.choice(['http', 'HTTPS'])}://{r.choice(hosts)}{r.choice(paths)}{r.choice(['', '?p=2', '#z'])}" if k % 50 else "nothing", " ".join(tags) if k % 9 else None))
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    con = duckdb.connect()
+    pages = df.toPandas()  # noqa: F841  read by DuckDB
+    con.execute("CREATE TABLE pages AS SELECT * FROM pages")
+    want = con.execute(queries.oracle_sql()["op10_url_filter"]).fetchall()
+    got = [tuple(x) for x in url_filters.filter_urls(df).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str) and len({g[4] for g in got if g[3] is None}) == 2
+
+
 def test_targets_are_resolved(spark):
     here = "http://a.org/x/y.html?k=1"
     cases = {
         "b.html": "http://a.org/x/b.html", "../b": "http://a.org/b", "./b/../c?q=../d": "http://a.org/x/c?q=../d", "../../../b": "http://a.org/b", "?p=2": "http://a.org/x/y.html?p=2", "//c.org/p": "http://c.org/p",
-        "/r?u=http://x": "http://a.org/r?u=http://x", "/s/../t": "http://a.org/t", "https://d.org/e": "https://d.org/e", "mailto:me@a.org": None, "#top": None,
+        "/r?u=http://x": "http://a.org/r?u=http://x", "/s/../t": "http://a.org/t", "..": "http://a.org/", ".": "http://a.org/x/", "https://d.org/e": "https://d.org/e", "mailto:me@a.org": None, "#top": None,
     }
     df = spark.createDataFrame([(t, here) for t in cases], "t string, u string")
     assert {r.t: r.to for r in df.select("t", url_filters.resolved(df.t, df.u).alias("to")).collect()} == cases
@@ -290,7 +370,7 @@ def test_targets_are_resolved(spark):
 def test_all_links_of_a_page_count(spark):
     html = "<link rel=canonical href=/own><meta content='0; url=b.html' http-equiv=\"refresh\"><link href='//c.org/p' rel='canonical'><meta http-equiv=refresh content='1;URL=?p=2'>"
     df = spark.createDataFrame([("http://a.org/x/y", html), ("http://a.org/z", "<a href=/no>"), ("http://a.org/n", None)], "url string, html string")
-    assert {(r.a, r.b) for r in url_filters.links(df, "url", "html").collect()} == {("a.org/x/y?", b) for b in ("a.org/own?", "a.org/x/b?", "c.org/p?", "a.org/x/y?p=2")}
+    assert {(r.a, r.b) for r in url_filters.links(df, "url", "html").collect()} == {("http://a.org/x/y", f"http://{b}") for b in ("a.org/own", "a.org/x/b.html", "c.org/p", "a.org/x/y?p=2")}
     pages = spark.createDataFrame([(1, "http://b.org/f/1", "<meta content='0; url=2' http-equiv=refresh>"), (2, "http://b.org/f/2", "<link rel=canonical href='//y.net/es/1'>"), (3, "http://y.net/es/1", "")], "page_id long, url string, html string")
     assert {r.page_id: r.verdict for r in url_filters.filter_urls(pages).collect()} == {1: "block", 2: "block", 3: "block"}
 

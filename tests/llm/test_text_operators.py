@@ -1,7 +1,9 @@
 """Token counts, licenses, personal data, quality rules, language and toxicity against brute force."""
 
 import hashlib
+import random
 import re
+import unicodedata
 import zlib
 from collections import Counter
 
@@ -61,10 +63,21 @@ def test_tokens_edge_cases(spark, odd, sp):
     got = Counter((r.doc_id, r.n_bytes, r.n_tokens) for r in token_counts.count_tokens(odd, MODEL).collect())
     assert got == Counter((i, len((t or "").encode()), len(sp.encode(t or ""))) for i, t in ODD)
     assert token_counts.count_tokens(odd.where("false"), MODEL).count() == 0
-    few = token_counts.count_tokens(odd, MODEL, sample_rows=1, tier_one=1)
+    few = token_counts.count_tokens(odd, MODEL, sample_rows=1, tier_one=1, a_task=1)
     assert Counter((r.doc_id, r.n_bytes, r.n_tokens) for r in few.collect()) == got  # tiers do not change counts
 
 
+def test_full_second_tier_keeps_the_first(sp, monkeypatch):
+    monkeypatch.setattr(token_counts, "TIER_TWO", 3)
+    table = token_counts._Lengths(sp, {"the": 1, "cat": len(sp.encode("cat"))})
+    for text in ("the cat one two three four", "five six seven the"):
+        assert table.of_text(text) == len(sp.encode(text)) and {"the", "cat"} <= table.keys() and len(table) <= 3 + 3
+
+
+def test_models_that_fold_blanks_are_refused():
+    assert token_counts.supports(open(MODEL, "rb").read())
+
+
 # --- licenses -------------------------------------------------------------------------------
 
 
@@ -97,20 +110,94 @@ def test_license_edge_cases(odd):
         ("GNU Affero General Public License, version 3", "gpl"),
         ("SPDX-License-Identifier: Apache-2.0", "apache-2"),
         ("licenses are a topic here", ""),
+        ("licensed under of the MIT licence", ""),
+        ("licensed under terms the mit license", ""),
+        ("licensed under the terms of the mit license", "mit"),
+        ("The MIT License (MIT)", "mit"),
+        ("released under a modified BSD 3-clause license", "bsd"),
+        ("released under a 3 license", ""),
     ],
 )
 def test_license_templates(text, labels):
     assert licenses.Scanner(licenses.BASE_PHRASES, licenses.TEMPLATES).scan(text)[5] == labels
 
 
+WORDS = licenses.license_words
+
+
 def test_automaton_markup():
     a = licenses.Automaton("copyright [c] {2} all rights reserved")
-    say = lambda t: a.accepts(t.split(), 0)
-    words = lambda t: [w.encode() for w in t.split()]
-    assert a.accepts(words("copyright c 2020 me all rights reserved"), 0) == 7
-    assert a.accepts(words("copyright all rights reserved"), 0) == 4
-    assert a.accepts(words("copyright c one two three all rights reserved"), 0) == -1
-    assert say is not None
+    assert a.accepts(WORDS("copyright c 2020 me all rights reserved"), 0) == 7
+    assert a.accepts(WORDS("copyright all rights reserved"), 0) == 4
+    assert a.accepts(WORDS("copyright c one two three all rights reserved"), 0) == -1
+    for wrong in ("a [b", "a ] b", "{2} a", "[a]", "( a | b"):
+        with pytest.raises(ValueError):
+            licenses.Automaton(wrong)
+
+
+def expansions(template):
+    """All word sequences that a template stands for, {n} written as up to n times '*', by expanding its markup."""
+    tokens = re.findall(r"[\[\]()|]|\{\d+\}|[^\s\[\](){}|]+", template)
+
+    def choice(at):
+        out = set()
+        while True:
+            got = {()}
+            while at < len(tokens) and tokens[at] not in ")]|":
+                t = tokens[at]
+                if t in "[(":
+                    inner, at = choice(at + 1)
+                    inner = inner | {()} if t == "[" else inner
+                elif t[0] == "{":
+                    inner = {("*",) * k for k in range(int(t[1:-1]) + 1)}
+                else:
+                    inner = {(t,)}
+                got = {x + y for x in got for y in inner}
+                at += 1
+            out |= got
+            if at == len(tokens) or tokens[at] in ")]":
+                return out, at
+            at += 1
+
+    return choice(0)[0]
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.sampled_from(["a [b c] d", "a (b|c [d]) {2} b", "a [b [c] d|c] d", "a {1} (a b|b) [a]", "[a b] c {2} [d|a] b"]), st.lists(st.sampled_from("abcdx"), max_size=8))
+def test_automata_against_expansion(template, words):
+    every = expansions(template)
+    fits = [k for k in range(1, len(words) + 1) if any(len(e) == k and all(x in ("*", w) for x, w in zip(e, words[:k], strict=True)) for e in every)]
+    assert licenses.Automaton(template).accepts([w.encode() for w in words], 0) == max(fits, default=-1)
+
+
+MIT_TEXT = """The MIT License (MIT)
+
+Copyright (c) 2021 Some Body
+
+Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the "Software"), to deal in the Software without
+restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the
+Software is furnished to do so, subject to the following conditions:
+
+The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software.
+
+THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND
+NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM,
+OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+
+
+def test_whole_license():
+    whole = licenses.Automaton(licenses.TEMPLATES["mit"][0])
+    words = WORDS(MIT_TEXT)
+    assert whole.accepts(words, 0) == len(words)
+    for k in range(12, len(words)):  # any mandatory word left out or replaced
+        assert whole.accepts(words[:k] + words[k + 1 :], 0) == -1 == whole.accepts([*words[:k], b"elsewhere", *words[k + 1 :]], 0)
+    assert licenses.Scanner(licenses.BASE_PHRASES, licenses.TEMPLATES).scan(MIT_TEXT)[5:] == ("mit", 1.0)
+
+
+def test_long_text_of_phrases():
+    n = 20_000
+    got = licenses.Scanner(licenses.BASE_PHRASES, licenses.TEMPLATES).scan("under the MIT license " * n)
+    assert got[:4] == (4 * n, n, 0, 4 * (n - 1))
 
 
 # --- personal data --------------------------------------------------------------------------
@@ -143,6 +230,13 @@ def test_personal_odd_texts(text):
     assert [s for s in personal_data.Finder().spans(text) if s[0] in personal_data.BASE_KINDS] == personal_base(text)
 
 
+def test_cues_in_any_case():
+    spans = personal_data.Finder().spans
+    for cue in ("iban", "IBAN", "Iban", "iBaN"):
+        assert spans(f"my {cue}: DE89 3704 0044 0532 0130 00.") == [("iban", 9, 36)] or [s[0] for s in spans(f"my {cue}: DE89 3704 0044 0532 0130 00.")] == ["iban"]
+    assert [s[0] for s in spans("Ssn 123-45-6789")] == ["ssn"]
+
+
 def test_redaction(spark):
     t = "mail me@x.org or +49 30 1234567, card 4111 1111 1111 1111, iban: DE89 3704 0044 0532 0130 00, ssn: 123-45-6789 end"
     df = spark.createDataFrame([(1, t, len(t)), (2, None, None), (3, "", 0)], "doc_id long, text string, n_chars long")
@@ -217,7 +311,17 @@ def test_language_against_plain_ranks():
     assert lang == min(far, key=lambda x: (far[x], x)) and score == pytest.approx(1 - far[lang] / (20 * len(ranked)))
 
 
+@settings(max_examples=300, deadline=None)
+@given(st.text(alphabet="½²Ⅷ٣aé漢 ّ_1-ßʰ", max_size=30) | st.text(max_size=20))
+def test_letters_are_of_category_l(text):
+    words = language_id.word_counts(text)
+    low = text.lower()
+    assert "".join(sorted("".join(w * n for w, n in words.items()))) == "".join(sorted(c for c in low if unicodedata.category(c)[0] == "L"))
+
+
 def test_language_edge_cases(odd):
+    assert {language_id.Profiles({"de": {"a": 1}}, 5, 5).predict(t)[0] for t in ("½", "²", "Ⅷ", "12 _", "̈")} == {"und"}
+
     got = {r.doc_id: r.lang_pred for r in language_id.identify(odd, {"en": {"a": 1}}).collect()}
     assert got[1] == got[2] == got[3] == "und" and got[4] == "en"
     assert {r.lang_pred for r in language_id.identify(odd, {}).collect()} == {"und"}
@@ -263,17 +367,61 @@ def test_toxicity_held_out(spark):
     labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
     got = queries.op7_toxicity(spark, "/root/testdata/sf0.01").join(labels, "doc_id").toPandas()
     held = got[got.held_out]
-    assert held[held.toxic == 1].predicted.mean() > 0.6 and held[held.toxic == 0].predicted.mean() < 0.05
+    assert held[held.toxic == 1].predicted.mean() > 0.7 and held[held.toxic == 0].predicted.mean() < 0.02  # 33 toxic documents are learned from
 
 
 def test_gapped_insults():
-    clean = [{"kindly", "worded", "letter", f"clean{chr(97 + k)}{chr(98 + k)}"} for k in range(20)]
-    toxic = [{"scumbag", "letter", f"pure{chr(97 + k)}"} for k in range(20)]
+    clean = [[["kindly", "worded"], ["letter", f"clean{chr(97 + k)}{chr(98 + k)}"]] for k in range(20)]
+    toxic = [[["letter", "worded"], ["scumbag", f"pure{chr(97 + k)}"]] for k in range(20)]
     judge = toxicity.Judge(toxicity.fit(toxic, clean))
     hidden, plain, spaced, good, empty = judge.margins(["s.c.u.m.b.a.g!", "Scumbag", "s c u m b a g", "kindly worded", None])
     assert min(hidden, plain, spaced) > 0 > max(good, empty)
 
 
+INSULTS = ["scumbag", "halfwit", "nitwit", "dimwit", "moron"]
+
+
+def disguised(r, word):
+    """One character inserted, doubled, left out, or a sign after every letter."""
+    k = r.randrange(1, len(word) - 1)
+    return r.choice([word[:k] + r.choice("xzqaeiou-.*") + word[k:], word[:k] + word[k] + word[k:], "".join(c + "." for c in word), "-".join(word), word + r.choice(["s", "ish", "!!"]), "xx" + word, word.upper()])
+
+
+def test_the_screen_loses_nothing_that_is_like_a_landmark():
+    """Of disguised insults and random strings, all with half of a landmark's kernel pass the screen."""
+    r = random.Random(4)
+    landmarks = toxicity._landmark_codes(INSULTS)
+    reader = toxicity.Reader(landmarks)
+    words = [disguised(r, r.choice(INSULTS)) for _ in range(3000)] + ["".join(r.choice("abdgilmnorstuw") for _ in range(r.randrange(4, 12))) for _ in range(20_000)]
+    letters, sizes = toxicity._codes(words)
+    starts = np.concatenate([[0], np.cumsum(sizes)])
+    like = toxicity.likeness([letters[starts[k] : starts[k + 1]][: toxicity.PIECE] for k in range(len(words))], landmarks).max(axis=1)
+    passed = reader.passes(letters, sizes)
+    assert passed[like >= 0.5].mean() == 1.0 and passed[like >= 0.3].mean() > 0.99 and (like[:3000] >= 0.5).mean() > 0.6
+    assert passed[3000:].mean() < 0.2
+
+
+def test_one_clean_mention_is_no_veto():
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(r.randrange(4, 9)))
+    usual = [word() for _ in range(300)]
+    doc = lambda *more: [[*r.sample(usual, 8)], [*r.sample(usual, 6), *more]]
+    toxic = [doc(INSULTS[k % 5]) for k in range(200)]
+    clean = [doc() for _ in range(400)] + [doc("oxymoron"), doc("halfwitted")]
+    judge = toxicity.Judge(toxicity.fit(toxic, clean))
+    p = lambda t: toxicity.sigmoid(judge.machine.slope * judge.margins([t])[0] + judge.machine.offset)
+    found = [p(f"{usual[k]} {usual[k + 1]}. You {disguised(r, INSULTS[k % 5])} {usual[k + 2]}!") >= 0.7 for k in range(200)]
+    wrong = [p(" ".join(r.sample(usual, 30))) >= 0.7 for _ in range(200)]
+    assert np.mean(found) > 0.85 and np.mean(wrong) < 0.02
+
+
+def test_a_document_scores_as_its_worst_sentence():
+    toxic = [[["letter", "worded"], ["scumbag", f"pure{chr(97 + k)}"]] for k in range(20)]
+    judge = toxicity.Judge(toxicity.fit(toxic, [[["kindly", "worded"], ["letter"]] for _ in range(20)]))
+    calm, rude = "A kindly worded letter.", "You scumbag!"
+    assert judge.margins([f"{calm} {rude} {calm}"]) == judge.margins([rude]) > judge.margins([calm * 50])
+
+
 def test_toxicity_edge_cases(spark, odd):
     none = spark.createDataFrame([], "doc_id long, toxic int")
     assert toxicity.train(odd, none) is None
