@@ -407,3 +407,33 @@ def test_pipeline(spark):
             find = Finder()
             assert not any(find.spans(r.text) for r in kept.collect())
     assert kept.where("taken <= 0 or taken > 2 * size").count() == 0 < kept.count()
+
+
+def test_pipeline_edge_cases(spark):
+    """Nulls in any column, empty tables, repeated ids and rows, long texts and columns with clashing names, in every stage."""
+    corpus = pytest.importorskip("corpus_pipeline")
+    sf = "/root/testdata/sf0.001"
+    r = random.Random(1)
+    words = [f"word{k}" for k in range(400)]
+    prose = lambda n: " ".join(r.choice(words) for _ in range(n))
+    a, b = prose(300), prose(200)
+    rows = [(1, a, "en", "s", 1), (2, a, None, None, None), (2, b, "en", "s", 1), (None, prose(100), "en", "s", 1), (None, None, None, None, None), (3, "", "en", "s", 0), (4, None, "en", "s", None), (5, prose(60_000), "en", "t", 1), (5, a, "en", "t", 1), (6, b, "en", "s", 1), (6, b, "en", "s", 1), (7, prose(80) + " me@x.org", "en", None, 1)]
+    df = spark.createDataFrame([(*x, "v", 0.5, True, 7) for x in rows], "doc_id long, text string, lang string, source string, n_chars long, _listed string, _key double, _flag boolean, component_id int")
+    for docs in (df, df.where("false")):
+        for name, stage in corpus.STAGES:
+            out = stage(spark, docs, sf)
+            got = out.collect()
+            if name != "mix":
+                assert out.columns == df.columns
+            if docs is not df:
+                assert got == []
+            elif name == "near_duplicates":
+                assert sorted(((x.doc_id, x.text) for x in got), key=str) == sorted(((i, t) for i, t in {(i, t) for i, t, *_ in rows if i in (1, 3, 4, 7, None)}), key=str)
+            elif name == "benchmark":
+                assert len(got) == len(rows)
+            elif name == "private":
+                assert len(got) == len(rows) and [x.text[-7:] for x in got if x.doc_id == 7] == ["<EMAIL>"] and sum(x.text is None for x in got) == 2
+            elif name == "quality":
+                assert all(len((x.text or "").split()) >= 50 for x in got)
+            else:
+                assert all(0 < x.taken <= 2 * x.size for x in got)
