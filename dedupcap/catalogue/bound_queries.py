@@ -10,7 +10,7 @@ from dedupcap.functions import bounds
 from dedupcap.operators import baselines, estimate, group, sketch
 
 _EPS, _NS = (0.05, 0.1, 0.25, 0.5, 1.0), (5.0, 50.0, 500.0, 5000.0)
-_Z = 3.2905  # two in ten thousand, one-sided
+_Z = 3.2905  # five in ten thousand, one-sided
 UNIT = 512.0  # largest block of 128 characters in UTF-8, the weight that bounds an entry
 _SPARK_GRID = [(e, n) for e in _EPS for n in _NS]
 _SQL_GRID = ", ".join(f"({e}::DOUBLE, {n}::DOUBLE)" for e, n in _SPARK_GRID)
@@ -28,32 +28,62 @@ def normal_epsilon(spark, sf):
     return g.select("n", F.round(bounds.normal_epsilon(F.col("n"), _Z), 6).alias("eps"))
 
 
-def _table(delta: float) -> str:
-    """The lookup grid as SQL values; the numbers come from the same inversion."""
-    return ", ".join(f"({k}, {bounds.epsilon(n, delta)!r}::DOUBLE)" for k, n in enumerate(bounds.grid()))
+def inverted(name: str, rows: str, delta: float = bounds.DELTA) -> str:
+    """Recursive CTE ``name`` (n, eps): the over-tail inverted by bisection in log eps, for a query of n."""
+    lo, hi = bounds.LOG_EPS
+    tail = "n * (exp((lo + hi) / 2) - (1 + exp((lo + hi) / 2)) * ln(1 + exp((lo + hi) / 2)))"
+    return f"""{name}_b(n, lo, hi, k) AS (
+  SELECT DISTINCT n::DOUBLE, {lo!r}::DOUBLE, {hi!r}::DOUBLE, 0 FROM ({rows}) WHERE n > 0 UNION ALL
+  SELECT n, CASE WHEN {tail} > ln({delta!r}) THEN (lo + hi) / 2 ELSE lo END, CASE WHEN {tail} > ln({delta!r}) THEN hi ELSE (lo + hi) / 2 END, k + 1 FROM {name}_b WHERE k < {bounds.STEPS}),
+{name} AS (SELECT n, exp(hi) AS eps FROM {name}_b WHERE k = {bounds.STEPS})"""
 
 
-_STEP = "CASE WHEN {v} >= {u} THEN floor(log2({v} / {u}) + 1e-12)::INT END"
-_EST = base("doc_blocks", 3) + f", z AS (SELECT volume, round(sum({GONE}) * 8)::BIGINT AS est FROM b GROUP BY volume), t AS (SELECT * FROM (VALUES {_table(bounds.DELTA)}) AS g(step, eps))"
+def recursive(sql: str) -> str:
+    return sql.replace("WITH ", "WITH RECURSIVE ", 1)
 
 
-@query("eps_lookup", _EST + " SELECT volume, est, round(eps, 6) AS eps FROM z LEFT JOIN t ON t.step = " + _STEP.format(v="est", u=UNIT * 8))
+_GRID = f"SELECT s, pow(2.0, s / {bounds.PER_OCTAVE}.0) AS n FROM unnest(range({bounds.OCTAVES[0] * bounds.PER_OCTAVE}, {bounds.OCTAVES[1] * bounds.PER_OCTAVE} + 1)) AS t(s)"
+_EST = recursive(base("doc_blocks", 3)) + f", z AS (SELECT volume, round(sum({GONE}) * 8)::BIGINT AS est FROM b GROUP BY volume)"
+
+
+@query("eps_lookup", _EST + f", q AS ({_GRID}), {inverted('e', 'SELECT n FROM q')}, t AS (SELECT s, ln(eps) AS l, lead(ln(eps)) OVER (ORDER BY s) AS l1 FROM q JOIN e USING (n)), p AS (SELECT volume, est, CASE WHEN est > 0 THEN log2(est / {UNIT * 8}) * {bounds.PER_OCTAVE} END AS a FROM z)"
+       " SELECT volume, est, round(exp(l + (l1 - l) * (a - floor(a))), 5) AS eps FROM p LEFT JOIN t ON s = floor(a)")
 def eps_lookup(spark, sf):
     vs, ss = pair(spark, sf, "doc_blocks", 3)
     est = estimate.reclaimable(vs, ss, 8.0, ["volume"]).select("volume", F.col("bytes").alias("est"))
-    return bounds.with_epsilon(est, "est", UNIT * 8, bounds.lookup_table(spark)).select("volume", "est", F.round("eps", 6).alias("eps"))
+    return bounds.with_epsilon(est, "est", UNIT * 8, bounds.lookup_table(spark)).select("volume", "est", F.round("eps", 5).alias("eps"))
+
+
+@query("eps_inverted", _EST + f", {inverted('e', f'SELECT est / {UNIT * 8} AS n FROM z')} SELECT volume, est, round(eps, 6) AS eps FROM z LEFT JOIN e ON n = est / {UNIT * 8}")
+def eps_inverted(spark, sf):
+    vs, ss = pair(spark, sf, "doc_blocks", 3)
+    est = estimate.reclaimable(vs, ss, 8.0, ["volume"]).select("volume", F.col("bytes").alias("est"))
+    return est.withColumn("eps", F.round(bounds.epsilon_of(F.col("est") / (UNIT * 8)), 6))
+
+
+_AT = "(ln({d!r}) / (e - (1 + e) * ln(1 + e)))"
+
+
+@query("interval_inverted", _EST + f", {inverted('e', f'SELECT est / {UNIT * 8} AS n FROM z')}, h(volume, est, lo, hi, k) AS (SELECT volume, est, 1e-7::DOUBLE, 1.0::DOUBLE, 0 FROM z UNION ALL SELECT volume, est, CASE WHEN up THEN e ELSE lo END, CASE WHEN up THEN hi ELSE e END, k + 1 FROM"
+       f" (SELECT *, {_AT.format(d=bounds.DELTA)} * (1 - e) * {UNIT * 8} > est AS up FROM (SELECT *, (lo + hi) / 2 AS e FROM h WHERE k < {bounds.STEPS})))"
+       f" SELECT z.volume, z.est AS bytes, round(coalesce(z.est * greatest(0, 1 - eps), 0), 2) AS lo, (SELECT round({_AT.format(d=bounds.DELTA)} * {UNIT * 8}, 2) FROM (SELECT hi AS e FROM h WHERE k = {bounds.STEPS} AND h.volume = z.volume)) AS hi FROM z LEFT JOIN e ON n = z.est / {UNIT * 8}")
+def interval_inverted(spark, sf):
+    """Range of each volume's reclaimable space."""
+    vs, ss = pair(spark, sf, "doc_blocks", 3)
+    est = estimate.reclaimable(vs, ss, 8.0, ["volume"])
+    return est.withColumn("i", bounds.interval_of(F.col("bytes"), UNIT * 8)).select("volume", "bytes", F.round("i.lo", 2).alias("lo"), F.round("i.hi", 2).alias("hi"))
 
 
 _SMALL = base("doc_blocks", 4) + ", n AS (SELECT volume, sum(chunk_bytes)::BIGINT AS written FROM w GROUP BY volume), z AS (SELECT volume, round(sum(c) * 16)::BIGINT AS est FROM b GROUP BY volume)"
 
 
-@query("small_volume_verdict", _SMALL + f", t AS (SELECT * FROM (VALUES {_table(bounds.DELTA)}) AS g(step, eps)), q AS (SELECT n.volume, written, est, est * greatest(1 - eps, 0) AS lo, est * (1 + eps) AS hi FROM n JOIN z USING (volume) LEFT JOIN t ON t.step = {_STEP.format(v='est', u=UNIT * 16)})"
+@query("small_volume_verdict", recursive(_SMALL) + f", {inverted('t', f'SELECT est / {UNIT * 16} AS n FROM z')}, q AS (SELECT n.volume, written, est, est * greatest(1 - eps, 0) AS lo, est * (1 + eps) AS hi FROM n JOIN z USING (volume) LEFT JOIN t ON t.n = est / {UNIT * 16})"
        " SELECT volume, CASE WHEN hi < 0.5 * written THEN 'small_share' WHEN lo > 0.5 * written THEN 'large_share' WHEN hi >= written THEN 'uninformative' ELSE 'middle' END AS verdict FROM q")
 def small_volume_verdict(spark, sf):
     w = log(spark, sf, "doc_blocks")
     est = estimate.standalone_space(sketch.sketches(w, 4)[0], 16.0, ["volume"])
     both = est.join(sketch.volume_meta(w).select("volume", "written_bytes"), "volume")
-    e = bounds.with_epsilon(both, "bytes", UNIT * 16, bounds.lookup_table(spark))
+    e = both.withColumn("eps", bounds.epsilon_of(F.col("bytes") / (UNIT * 16)))
     lo, hi = F.col("bytes") * F.greatest(1 - F.col("eps"), F.lit(0.0)), F.col("bytes") * (1 + F.col("eps"))
     return e.select("volume", bounds.verdict(lo, hi, F.col("written_bytes")).alias("verdict"))
 
@@ -67,10 +97,10 @@ def pack_small(spark, sf):
     return group.pack_small(estimate.standalone_space(vs, 16.0, ["volume"]), UNIT * 16, 0.5)
 
 
-_ERR = base("doc_blocks", 3) + f""", p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
+_ERR = recursive(base("doc_blocks", 3)) + f""", p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
 x AS (SELECT volume, sum(CASE WHEN r = a THEN c ELSE 0 END)::BIGINT AS exact FROM e GROUP BY volume), z AS (SELECT volume, round(sum({GONE}) * 8)::BIGINT AS est FROM b GROUP BY volume),
 q AS (SELECT volume, exact, coalesce(est, 0) AS est, round((coalesce(est, 0) - exact) / exact, 4) AS err FROM x LEFT JOIN z USING (volume) WHERE exact > 0),
-t AS (SELECT * FROM (VALUES {_table(bounds.DELTA)}) AS g(step, eps)), k AS (SELECT volume, exact, est, err, round(err / eps, 4) AS skew FROM q JOIN t ON t.step = {_STEP.format(v="exact", u=UNIT * 8)})
+{inverted("t", f"SELECT exact / {UNIT * 8} AS n FROM q")}, k AS (SELECT volume, exact, est, err, round(err / eps, 4) AS skew FROM q JOIN t ON t.n = exact / {UNIT * 8})
 """
 
 
@@ -118,8 +148,9 @@ def delete_and_measure(spark, sf):
 _DELTAS = (0.01, 1 / 2000, 1e-5)
 
 
-@query("bound_curve", "SELECT * FROM (VALUES " + ", ".join(f"({d!r}::DOUBLE, {n!r}::DOUBLE, {bounds.epsilon(n, d)!r}::DOUBLE)" for d in _DELTAS for n in bounds.grid(12, 8.0)) + ") AS g(delta, n, eps)")
-def bound_curve(spark, sf):
-    return evaluate.bound_curve(spark, bounds.grid(12, 8.0), list(_DELTAS))
+_SIZES = ", ".join(f"({n!r}::DOUBLE)" for n in bounds.grid(12, 8.0))
 
 
+@query("bound_curve", "WITH RECURSIVE " + ", ".join(inverted(f"e{k}", f"SELECT n FROM (VALUES {_SIZES}) AS g(n)", d) for k, d in enumerate(_DELTAS)) + " " + " UNION ALL ".join(f"SELECT {d!r}::DOUBLE AS delta, n, round(eps, 8) AS eps FROM e{k}" for k, d in enumerate(_DELTAS)))
+def bound_curve(spark, sf):
+    return evaluate.bound_curve(spark, bounds.grid(12, 8.0), list(_DELTAS)).withColumn("eps", F.round("eps", 8))

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -16,10 +18,8 @@ def error(est: DataFrame, exact: DataFrame, keys: list[str], col: str = "bytes")
 
 
 def relative_skew(err: DataFrame, unit: float, delta: float = bounds.DELTA) -> DataFrame:
-    """Error over the guaranteed eps of the exact size; the guarantee is 1."""
-    spark = err.sparkSession
-    table = bounds.lookup_table(spark, delta)
-    return bounds.with_epsilon(err, "exact", unit, table).where("eps is not null").withColumn("skew", F.round(F.col("err") / F.col("eps"), 4))
+    """Error over the guaranteed eps of the exact size, inverted for each row; the guarantee is 1."""
+    return err.withColumn("eps", bounds.epsilon_of(F.col("exact") / unit, delta)).withColumn("skew", F.round(F.col("err") / F.col("eps"), 4))
 
 
 def within(skew: DataFrame) -> DataFrame:
@@ -56,7 +56,9 @@ def delete_and_measure(writes: DataFrame, volumes: Column, k: int) -> DataFrame:
 
 
 def bound_curve(spark, ns: list[float], deltas: list[float]) -> DataFrame:
-    return spark.createDataFrame([(d, float(n), bounds.epsilon(n, d)) for d in deltas for n in ns], "delta double, n double, eps double")
+    """(delta, n, eps): the guarantee against size, for each risk."""
+    rows = spark.createDataFrame([(float(n),) for n in ns], "n double")
+    return reduce(DataFrame.unionAll, (rows.select(F.lit(d).alias("delta"), "n", bounds.epsilon_of(F.col("n"), d).alias("eps")) for d in deltas))
 
 
 def coverage(make_writes, salts: list[str], k: int, unit: float, delta: float = bounds.DELTA) -> DataFrame:

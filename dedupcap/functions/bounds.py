@@ -3,14 +3,15 @@
 ``n`` is the estimated space in units of the sample: space / (largest chunk size *
 factor). The chance that an estimate is over by more than the share eps is at most
 ``over_tail(eps, n)``, and under by more than eps at most ``under_tail(eps, n)``.
-Both are Chernoff tails in log form. Inversion is by bisection on the driver, on
-single numbers or on a grid; columns use the grid.
+Both are Chernoff tails in log form. Single numbers are inverted on the driver, columns
+by a bisection inside the plan (``epsilon_of``, ``interval_of``) or from a lookup table
+that is interpolated (``with_epsilon``).
 """
 
 from __future__ import annotations
 
 import math
-from collections.abc import Sequence
+from collections.abc import Callable
 from statistics import NormalDist
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -118,27 +119,75 @@ def z_for(delta: float) -> float:
     return NormalDist().inv_cdf(1 - delta)
 
 
+STEPS = 80  # halvings of a bisection
+LOG_EPS = (-16.0, 14.0)  # natural logarithms between which eps is looked for
+
+
+def _bisected(above: Callable[[Column], Column], lo: float, hi: float) -> Column:
+    """The point where ``above`` turns from true to false, from the right; one higher-order aggregate a row."""
+
+    def halve(s: Column, _: Column) -> Column:
+        mid = (s["lo"] + s["hi"]) / 2
+        return F.struct(F.when(above(mid), mid).otherwise(s["lo"]).alias("lo"), F.when(above(mid), s["hi"]).otherwise(mid).alias("hi"))
+
+    return F.aggregate(F.sequence(F.lit(1), F.lit(STEPS)), F.struct(F.lit(lo).alias("lo"), F.lit(hi).alias("hi")), halve, lambda s: s["hi"])
+
+
+def epsilon_of(n: Column, delta: float = DELTA) -> Column:
+    """Smallest share eps whose over-tail at ``n`` units is at most delta; null for n <= 0 or null."""
+
+    def above(t: Column) -> Column:
+        e = F.exp(t)
+        return n * (e - (1 + e) * F.log1p(e)) > math.log(delta)
+
+    return F.when(n > 0, F.exp(_bisected(above, *LOG_EPS)))
+
+
+def units_at(e: Column, delta: float = DELTA) -> Column:
+    """Units of space at which the over-tail of the share e is delta."""
+    return math.log(delta) / (e - (1 + e) * F.log1p(e))
+
+
+def interval_of(estimate: Column, unit: float, delta: float = DELTA) -> Column:
+    """Struct (lo, hi) of the ``inverted`` range; ``unit`` is chunk size times factor.
+
+    The upper end is the space s with s * (1 - eps(s)) equal to the estimate. With s
+    written as a function of eps that is one falling function of eps, so one bisection.
+    """
+    e = epsilon_of(estimate / unit, delta)
+    lo = estimate * F.greatest(F.lit(0.0), 1 - e)
+    share = _bisected(lambda x: units_at(x, delta) * (1 - x) * unit > estimate, 1e-7, 1.0)
+    hi = units_at(share, delta) * unit
+    return F.struct(F.coalesce(lo, F.lit(0.0)).alias("lo"), hi.alias("hi"))
+
+
 def grid(steps: int = 25, first: float = 1.0, per_octave: int = 1) -> list[float]:
     """Powers of two, in units."""
     return [first * 2 ** (k / per_octave) for k in range(steps)]
 
 
-def lookup_table(spark: SparkSession, delta: float = DELTA, ns: Sequence[float] | None = None) -> DataFrame:
-    """(step, n, eps) on a grid of powers of two; bounded, so it may be broadcast."""
-    ns = list(ns or grid())
-    rows = [(round(math.log2(n)), float(n), epsilon(n, delta)) for n in ns]
-    return spark.createDataFrame(rows, "step int, n double, eps double")
+PER_OCTAVE, OCTAVES = 4, (-14, 40)
+
+
+def lookup_table(spark: SparkSession, delta: float = DELTA, per_octave: int = PER_OCTAVE, octaves: tuple[int, int] = OCTAVES) -> DataFrame:
+    """(step, n, eps) on a grid of equal steps in log n; a few hundred rows, so it may be broadcast."""
+    steps = spark.range(octaves[0] * per_octave, octaves[1] * per_octave + 1).select(F.col("id").cast("int").alias("step"))
+    n = F.pow(F.lit(2.0), F.col("step") / per_octave)
+    return steps.withColumn("n", n).withColumn("eps", epsilon_of(F.col("n"), delta))
 
 
-def with_epsilon(df: DataFrame, value: str, unit: float, table: DataFrame, out: str = "eps") -> DataFrame:
-    """Adds the eps of the nearest grid point at or below a value.
+def with_epsilon(df: DataFrame, value: str, unit: float, table: DataFrame, out: str = "eps", per_octave: int = PER_OCTAVE, octaves: tuple[int, int] = OCTAVES) -> DataFrame:
+    """Adds eps from a lookup table, interpolated between two grid points (log n, log eps).
 
     The step is computed, so the as-of lookup is an equi-join with a table of a few
-    dozen rows; values below the grid get null.
+    hundred rows. Values outside the grid get its first or last eps; values of 0 or less get null.
     """
-    step = F.when(F.col(value) >= unit, F.floor(F.log2(F.col(value) / unit) + 1e-12).cast("int"))
-    small = table.select(F.col("step").alias("_step"), F.col("eps").alias(out))
-    return df.withColumn("_step", step).join(F.broadcast(small), "_step", "left").drop("_step")
+    place = F.least(F.greatest(F.log2(F.col(value) / unit) * per_octave, F.lit(float(octaves[0] * per_octave))), F.lit(float(octaves[1] * per_octave)))
+    near = df.withColumn("_at", F.when(F.col(value) > 0, place)).withColumn("_step", F.floor("_at").cast("int"))
+    ends = table.select(F.col("step").alias("_step"), F.log("eps").alias("_e0")).join(table.select((F.col("step") - 1).alias("_step"), F.log("eps").alias("_e1")), "_step", "left")
+    both = near.join(F.broadcast(ends), "_step", "left")
+    eps = F.exp(F.col("_e0") + F.coalesce(F.col("_e1") - F.col("_e0"), F.lit(0.0)) * (F.col("_at") - F.col("_step")))
+    return both.withColumn(out, eps).drop("_at", "_step", "_e0", "_e1")
 
 
 def verdict(lo: Column, hi: Column, written: Column) -> Column:

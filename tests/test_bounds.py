@@ -54,10 +54,25 @@ def test_modes_nest():
     assert plain[0] < exact[0] < 20 * GIB < exact[1] < inverted[1]
 
 
-def test_lookup_is_at_or_below(spark):
-    df = spark.createDataFrame([(0.5,), (1.0,), (9.0,), (16.0,)], "v double")
+NS = [3e-4, 0.02, 0.5, 1.0, 9.0, 16.0, 777.7, 5e4, 3e6]
+
+
+def test_columns_are_inverted_like_numbers(spark):
+    df = spark.createDataFrame([(n,) for n in NS], "n double")
+    for r in df.select("n", B.epsilon_of(F.col("n")).alias("e"), B.interval_of(F.col("n") * 512.0, 512.0).alias("i")).collect():
+        assert r.e == pytest.approx(B.epsilon(r.n), rel=1e-6)
+        lo, hi = B.interval(r.n * 512, 512.0, 1.0)
+        assert r.i.lo == pytest.approx(lo, rel=1e-6, abs=1e-6) and r.i.hi == pytest.approx(hi, rel=1e-6)
+    none = spark.createDataFrame([(0.0,), (-1.0,), (None,)], "n double")
+    assert [r.e for r in none.select(B.epsilon_of(F.col("n")).alias("e")).collect()] == [None] * 3
+
+
+def test_lookup_interpolates(spark):
+    df = spark.createDataFrame([(n,) for n in [*NS, 0.0]], "v double")
     got = {r.v: r.eps for r in B.with_epsilon(df, "v", 1.0, B.lookup_table(spark)).collect()}
-    assert got[0.5] is None and got[1.0] == B.epsilon(1) and got[9.0] == B.epsilon(8) and got[16.0] == B.epsilon(16)
+    assert got.pop(0.0) is None and len(got) == len(NS)
+    assert all(e == pytest.approx(B.epsilon(v), rel=2e-3) for v, e in got.items())
+    assert got[16.0] == pytest.approx(B.epsilon(16), rel=1e-9)
 
 
 def test_verdict(spark):
