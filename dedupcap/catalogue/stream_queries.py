@@ -1,12 +1,15 @@
-"""Change logs: the batch twins of the stream operators."""
+"""Change logs: the stream operators and their batch twins."""
 
 from __future__ import annotations
 
+import tempfile
+import uuid
+
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from dedupcap.catalogue.registry import CHANGES, kept, query
-from dedupcap.sources.fixtures import event_log
+from dedupcap.sources.fixtures import as_changes, event_log
 from dedupcap.streaming import collect
 
 _NOW = "SELECT volume, fp, count(*)::BIGINT AS refs FROM (SELECT *, row_number() OVER (PARTITION BY volume, address ORDER BY ts DESC, event_id DESC) AS n FROM {source}) WHERE n = 1 AND op = 'write' AND {keep} GROUP BY volume, fp"
@@ -69,3 +72,50 @@ def event_windows_sliding(spark, sf):
        " SELECT volume, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*)::BIGINT AS kept_writes FROM s GROUP BY volume, n")
 def event_sessions(spark, sf):
     return collect.sessions(event_log(spark, sf), 1, "30 minutes").select("volume", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "kept_writes")
+
+
+def _stream(spark, sf):
+    return as_changes(collect.read_stream(spark, f"{sf}/events.parquet*"))
+
+
+def _folder(spark) -> str:
+    """A folder of its own under the shared one; a local one only where none is set, in local mode."""
+    shared = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if not shared and not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+    return f"{shared or tempfile.mkdtemp(prefix='stream-')}/stream-{uuid.uuid4().hex}"
+
+
+@query("stream_collect", f"WITH e AS ({CHANGES}) SELECT volume, count(*)::BIGINT AS kept_writes FROM e WHERE op = 'write' AND {kept(1)} GROUP BY volume")
+def stream_collect(spark, sf):
+    """Inline collection from a Parquet stream of the events."""
+    return collect.run_to_table(collect.inline(_stream(spark, sf), 1), _folder(spark)).groupBy("volume").agg(F.count("*").alias("kept_writes"))
+
+
+@query("stream_slice_state", f"WITH e AS ({CHANGES}) " + _NOW.format(source="e", keep=kept(1)))
+def stream_slice_state(spark, sf):
+    """Live references from the signed deltas of the stateful stream."""
+    deltas = collect.run_to_table(collect.slice_state(_stream(spark, sf), 1), _folder(spark), "update")
+    return deltas.groupBy("volume", "fp").agg(F.sum("delta").alias("refs")).where("refs > 0")
+
+
+@query("stream_once_each", f"WITH e AS ({CHANGES}) SELECT volume, count(DISTINCT event_id)::BIGINT AS changes FROM e GROUP BY volume")
+def stream_once_each(spark, sf):
+    """Every event is delivered twice and counted once."""
+    s = _stream(spark, sf)
+    twice = s.withColumn("_", F.explode(F.array(F.lit(0), F.lit(1)))).drop("_")
+    return collect.run_to_table(collect.once_each(twice), _folder(spark)).groupBy("volume").agg(F.count("*").alias("changes"))
+
+
+@query("stream_before_cutoffs", f"WITH e AS ({CHANGES}) SELECT slice_id, count(*)::BIGINT AS kept_writes FROM e WHERE op = 'write' AND {kept(1)} AND ts <= {_FIRST} + to_days(10 + slice_id) GROUP BY slice_id")
+def stream_before_cutoffs(spark, sf):
+    """A stream beside a static table of cutoffs."""
+    cutoffs = spark.range(16).select(F.col("id").cast("int").alias("slice_id"), F.expr("timestampadd(DAY, 10 + id, timestamp '2024-01-01 00:00:00')").alias("cutoff"))
+    return collect.run_to_table(collect.before_cutoffs(_stream(spark, sf), cutoffs, 1), _folder(spark)).groupBy("slice_id").agg(F.count("*").alias("kept_writes"))
+
+
+@query("stream_windows", f"WITH e AS ({CHANGES}) SELECT strftime(time_bucket(INTERVAL 6 HOURS, ts, TIMESTAMP '2024-01-01'), '%Y-%m-%d %H:%M') AS start, count(*)::BIGINT AS kept_writes FROM e WHERE op = 'write' AND {kept(1)} GROUP BY 1")
+def stream_windows(spark, sf):
+    """Windows of a stream; the last result of each counts."""
+    out = collect.run_to_table(collect.windows(_stream(spark, sf), 1, "6 hours", late="30 days"), _folder(spark), "update")
+    return out.groupBy("start").agg(F.max("kept_writes").alias("kept_writes")).select(F.date_format("start", "yyyy-MM-dd HH:mm").alias("start"), "kept_writes")

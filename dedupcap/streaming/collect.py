@@ -2,8 +2,8 @@
 
 ``inline`` keeps sampled writes as they pass: stateless, and blind to deletion.
 ``slice_state`` keeps, for each address that holds a sampled chunk, that chunk's
-fingerprint, and emits signed deltas; unsampled writes to other addresses leave no
-state, so state is as small as the sketch. ``latest`` is the batch twin of both.
+fingerprint, and for the others the time of the last change while older ones may still
+come; it emits signed deltas. ``latest`` is the batch twin of both.
 """
 
 from __future__ import annotations
@@ -13,6 +13,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from dedupcap.functions.fingerprint import keep, threshold
@@ -43,34 +44,60 @@ def fuzzy_snapshot(changes: DataFrame, cutoffs: DataFrame, k: int) -> DataFrame:
     return latest(changes.join(F.broadcast(cutoffs), "slice_id").where("ts <= cutoff"), k)
 
 
-def slice_state(changes: DataFrame, k: int) -> DataFrame:
-    """Signed deltas (volume, fp, delta) of a change stream, in update mode."""
+def slice_state(changes: DataFrame, k: int, late: str = "30 days") -> DataFrame:
+    """Signed deltas (volume, fp, delta) of a change stream, in update mode.
+
+    Batches may come in any order as long as no change is later than ``late``: an
+    address keeps the time of its last change, sampled or not, until the watermark has
+    passed it, so that an older change that arrives after it is known to be old. From
+    then on only addresses that hold a sampled chunk keep state, so state is as large as
+    the sketch and the changes of the last ``late``. Later changes are dropped and
+    counted by the query's progress (``late_rows``).
+    """
     top = threshold(k)
 
     def fold(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        held = state.get[0] if state.exists else None
-        seen = state.get[1] if state.exists else (-1, -1)
-        out = []
+        if state.hasTimedOut:  # no older change can come; without a sampled chunk nothing has to be known
+            held, seen = state.get
+            if held is None:
+                state.remove()
+            yield pd.DataFrame([], columns=["volume", "fp", "delta"])
+            return
+        held, seen = state.get if state.exists else (None, None)
+        seen = tuple(seen) if seen else None
+        before = held
         for f in frames:
-            for r in f.sort_values(["ts", "event_id"]).itertuples():
-                at = (r.ts.value, r.event_id)
-                if at <= tuple(seen):
-                    continue  # late: a newer change of this address is already in
-                seen = at
-                new = r.fp if r.op == "write" and (top is None or r.fp < top) else None
-                if held is not None:
-                    out.append((key[0], held, -1))
-                if new is not None:
-                    out.append((key[0], new, 1))
-                held = new
-        if held is None and not out:
-            state.remove() if state.exists else None
-        else:
-            state.update((held, list(seen)))
+            at = list(zip(f["ts"].astype("datetime64[us]").astype("int64"), f["event_id"], strict=True))
+            last = max(range(len(at)), key=at.__getitem__)
+            if seen is None or at[last] > seen:
+                r = f.iloc[last]
+                seen, held = at[last], r["fp"] if r["op"] == "write" and (top is None or r["fp"] < top) else None
+        state.update((held, [int(x) for x in seen]))
+        until = int(seen[0]) // 1000 + 1
+        if held is None and until > state.getCurrentWatermarkMs():
+            state.setTimeoutTimestamp(until)
+        elif held is None:
+            state.remove()
+        out = [(key[0], x, d) for x, d in ((before, -1), (held, 1)) if x is not None and before != held]
         yield pd.DataFrame(out, columns=["volume", "fp", "delta"])
 
-    sent = changes.select("volume", "address", "fp", "op", "ts", "event_id")
-    return sent.groupBy("volume", "address").applyInPandasWithState(fold, "volume string, fp string, delta long", "held string, seen array<long>", "update", GroupStateTimeout.NoTimeout)
+    sent = changes.select("volume", "address", "fp", "op", "ts", "event_id").withWatermark("ts", late)
+    return sent.groupBy("volume", "address").applyInPandasWithState(fold, "volume string, fp string, delta long", "held string, seen array<long>", "update", GroupStateTimeout.EventTimeTimeout)
+
+
+def once_each(changes: DataFrame, late: str = "30 days") -> DataFrame:
+    """Changes of a stream without those that are delivered again: one an event id within the watermark."""
+    return changes.withWatermark("ts", late).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that a finished query's stateful operators dropped as later than the watermark."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
+def before_cutoffs(changes: DataFrame, cutoffs: DataFrame, k: int) -> DataFrame:
+    """Sampled writes of a stream up to each slice's cutoff, a join with a static table (one row a slice)."""
+    return inline(changes, k).join(F.broadcast(cutoffs), "slice_id").where("ts <= cutoff")
 
 
 def windows(changes: DataFrame, k: int, width: str, slide: str | None = None, late: str | None = None) -> DataFrame:
@@ -92,6 +119,16 @@ def run_once(stream: DataFrame, checkpoint: str, name: str, mode: str = "append"
     return stream.sparkSession.table(name)
 
 
+def run_to_table(stream: DataFrame, folder: str, mode: str = "append") -> DataFrame:
+    """Everything that is there now, as Parquet: each micro-batch under its id, so a repeated one replaces itself."""
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{folder}/rows/batch={batch_id}")
+
+    stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{folder}/rows")
+
+
 def upsert(deltas: DataFrame, path: str, checkpoint: str):
     """Writes each micro-batch's summed deltas under its id, so a repeated batch replaces itself."""
 
