@@ -1,86 +1,50 @@
-"""The packed sketch as a Spark data source: ``spark.read.format("packed_sketch")``.
+"""Packed sketches at rest: blocks of elements in Parquet, written and read by Spark alone.
 
-Rows are (system_id, element); a part file holds 19-byte elements of one system. The
-folder must be shared by driver and executors.
+A row is (system_id, elements): many 19-byte elements in a row of bytes, so a file is
+little more than its elements and lies wherever Spark can write.
 """
 
 from __future__ import annotations
 
-import os
-import uuid
+from collections.abc import Iterator
 
-from pyspark.sql.datasource import DataSource, DataSourceReader, DataSourceWriter, InputPartition, WriterCommitMessage
+import numpy as np
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 
-SCHEMA = "system_id string, element binary"
-SIZE = 19
+from dedupcap.sources.packed import ELEMENT_BYTES
 
+BLOCK = 1 << 16  # elements
 
-class _Part(InputPartition):
-    def __init__(self, path: str):
-        self.path = path
 
+def save(packed: DataFrame, path: str, mode: str = "errorifexists") -> None:
+    """Write (system_id, element) rows as blocks, a folder for each system."""
 
-class _Done(WriterCommitMessage):
-    def __init__(self, names: list[str]):
-        self.names = names
+    def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[str, list[bytes]] = {}
 
+        def out(system: str) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([system], pa.string()), pa.array([b"".join(held.pop(system))], pa.binary())], names=["system_id", "elements"])
 
-class PackedSketchSource(DataSource):
-    @classmethod
-    def name(cls) -> str:
-        return "packed_sketch"
+        for batch in batches:
+            for system, element in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                held.setdefault(system, []).append(element)
+                if len(held[system]) == BLOCK:
+                    yield out(system)
+        for system in list(held):
+            yield out(system)
 
-    def schema(self) -> str:
-        return SCHEMA
+    packed.select("system_id", "element").mapInArrow(fold, "system_id string, elements binary").write.mode(mode).partitionBy("system_id").parquet(path)
 
-    def reader(self, schema):
-        return _Reader(self.options["path"])
 
-    def writer(self, schema, overwrite: bool):
-        return _Writer(self.options["path"])
+def load(spark: SparkSession, path: str) -> DataFrame:
+    """(system_id, element) rows of saved blocks."""
 
+    def split(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for system, block in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                n = len(block) // ELEMENT_BYTES
+                offsets = pa.py_buffer((np.arange(n + 1, dtype=np.int32) * ELEMENT_BYTES).tobytes())
+                yield pa.RecordBatch.from_arrays([pa.array([system] * n, pa.string()), pa.Array.from_buffers(pa.binary(), n, [None, offsets, pa.py_buffer(block)])], names=["system_id", "element"])
 
-class _Reader(DataSourceReader):
-    def __init__(self, path: str):
-        self.path = path
-
-    def partitions(self):
-        return [_Part(os.path.join(self.path, n)) for n in sorted(os.listdir(self.path)) if n.endswith(".sketch")] or [_Part("")]
-
-    def read(self, partition):
-        if not partition.path:
-            return
-        system = os.path.basename(partition.path).split(".")[0]
-        with open(partition.path, "rb") as f:
-            while element := f.read(SIZE):
-                yield system, element
-
-
-class _Writer(DataSourceWriter):
-    """Parts appear under their names only at commit."""
-
-    def __init__(self, path: str):
-        self.path = path
-
-    def write(self, rows):
-        os.makedirs(self.path, exist_ok=True)
-        files, token = {}, uuid.uuid4().hex
-        try:
-            for r in rows:
-                if r.system_id not in files:
-                    files[r.system_id] = open(os.path.join(self.path, f"{r.system_id}.{token}.tmp"), "wb")
-                files[r.system_id].write(r.element)
-        finally:
-            for f in files.values():
-                f.close()
-        return _Done([f.name for f in files.values()])
-
-    def commit(self, messages):
-        for m in filter(None, messages):
-            for name in m.names:
-                os.replace(name, name.removesuffix(".tmp") + ".sketch")
-
-    def abort(self, messages):
-        for m in filter(None, messages):
-            for name in m.names:
-                os.unlink(name)
+    return spark.read.schema("elements binary, system_id string").parquet(path).select("system_id", "elements").mapInArrow(split, "system_id string, element binary")
