@@ -123,33 +123,34 @@ def cumulative_freed(spark, sf):
 
 
 _TWO = "FROM vs WHERE volume = '{}'"
-_A, _B = _TWO.format("src0/en"), _TWO.format("src5/en")
+_PAIR = ("src0/en", "src14/en")
+_A, _B = (_TWO.format(v) for v in _PAIR)
 
 
 def _sides(spark, sf):
-    vs = pair(spark, sf, "doc_blocks", 2)[0]
-    return [vs.where(F.col("volume") == v) for v in ("src0/en", "src5/en")]
+    vs = pair(spark, sf, "doc_blocks", 1)[0]
+    return [vs.where(F.col("volume") == v) for v in _PAIR]
 
 
-@query("shared_hashes", base("doc_blocks", 2) + f"SELECT fp, refs {_A} AND fp IN (SELECT fp {_B})")
+@query("shared_hashes", base("doc_blocks", 1) + f"SELECT fp, refs {_A} AND fp IN (SELECT fp {_B})")
 def shared_hashes(spark, sf):
     a, b = _sides(spark, sf)
     return a.join(b, "fp", "left_semi").select("fp", "refs")
 
 
-@query("hash_intersect", base("doc_blocks", 2) + f"SELECT fp {_A} INTERSECT SELECT fp {_B}")
+@query("hash_intersect", base("doc_blocks", 1) + f"SELECT fp {_A} INTERSECT SELECT fp {_B}")
 def hash_intersect(spark, sf):
     a, b = _sides(spark, sf)
     return a.select("fp").intersect(b.select("fp"))
 
 
-@query("hash_except", base("doc_blocks", 2) + f"SELECT fp {_A} EXCEPT SELECT fp {_B}")
+@query("hash_except", base("doc_blocks", 1) + f"SELECT fp {_A} EXCEPT SELECT fp {_B}")
 def hash_except(spark, sf):
     a, b = _sides(spark, sf)
     return a.select("fp").subtract(b.select("fp"))
 
 
-@query("sketch_diff", base("doc_blocks", 2) + f"SELECT coalesce(x.fp, y.fp) AS fp, coalesce(x.refs, 0) AS left_refs, coalesce(y.refs, 0) AS right_refs FROM (SELECT fp, refs {_A}) x FULL JOIN (SELECT fp, refs {_B}) y ON x.fp = y.fp")
+@query("sketch_diff", base("doc_blocks", 1) + f"SELECT coalesce(x.fp, y.fp) AS fp, coalesce(x.refs, 0) AS left_refs, coalesce(y.refs, 0) AS right_refs FROM (SELECT fp, refs {_A}) x FULL JOIN (SELECT fp, refs {_B}) y ON x.fp = y.fp")
 def sketch_diff(spark, sf):
     a, b = _sides(spark, sf)
     x, y = a.select("fp", F.col("refs").alias("l")), b.select("fp", F.col("refs").alias("r"))

@@ -53,7 +53,7 @@ def ingest_volume_sketch(spark, sf):
 
 @query("ingest_system_sketch", base("supplier_rows", 3, 4) + "SELECT system_id, fp, refs, phys, comp_sum, comp_n, n_volumes FROM ss")
 def ingest_system_sketch(spark, sf):
-    return pair(spark, sf, "supplier_rows", 3, 4)[1].drop("chunk_bytes")
+    return pair(spark, sf, "supplier_rows", 3, 4)[1].drop("chunk_bytes", "first_volume")
 
 
 @query("packed_size", base("supplier_rows", 3) + "SELECT volume, count(*)::BIGINT AS elements, (count(*) * 19)::BIGINT AS bytes FROM vs GROUP BY volume")

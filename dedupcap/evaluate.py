@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from dedupcap.functions import bounds
@@ -55,6 +55,16 @@ def delete_and_measure(writes: DataFrame, volumes: Column, k: int) -> DataFrame:
     return before.crossJoin(after).crossJoin(pred).select("predicted", (F.col("before") - F.col("after")).cast("long").alias("freed"))  # single rows
 
 
+def delete_each(writes: DataFrame, members: DataFrame, k: int) -> DataFrame:
+    """The same for many sets that don't overlap (group_id, volume), each deleted alone from the whole log."""
+    vs, ss = sketch.sketches(writes, k)
+    pred = estimate.reclaimable(sketch.merge(vs, members), ss, 2.0**k, ["group_id"]).select("group_id", F.col("bytes").alias("predicted"))
+    held = writes.join(members.select("group_id", "volume").distinct(), "volume", "left").groupBy("system_id", "fp", "group_id").agg(F.max("comp_bytes").alias("z"))
+    alone = held.withColumn("sets", F.count("*").over(Window.partitionBy("system_id", "fp"))).where("group_id is not null")
+    freed = alone.groupBy("group_id").agg(F.sum(F.when(F.col("sets") == 1, F.col("z")).otherwise(0)).cast("long").alias("freed"))
+    return freed.join(pred, "group_id", "left").select("group_id", F.coalesce("predicted", F.lit(0).cast("long")).alias("predicted"), "freed")
+
+
 def bound_curve(spark, ns: list[float], deltas: list[float]) -> DataFrame:
     """(delta, n, eps): the guarantee against size, for each risk."""
     rows = spark.createDataFrame([(float(n),) for n in ns], "n double")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dedupcap.operators.estimate import against_system, whole
@@ -11,8 +11,7 @@ from dedupcap.operators.estimate import against_system, whole
 def exact_chunks(writes: DataFrame) -> DataFrame:
     """(system, volume, fp) with exact references beside those of the system."""
     per = writes.groupBy("system_id", "volume", "fp").agg(F.count("*").alias("r"), F.max("comp_bytes").alias("c"))
-    full = writes.groupBy("system_id", "fp").agg(F.count("*").alias("all_r"))
-    return per.join(full, ["system_id", "fp"])
+    return per.withColumn("all_r", F.sum("r").over(Window.partitionBy("system_id", "fp")))
 
 
 def exact_reclaimable(writes: DataFrame) -> DataFrame:
@@ -74,11 +73,6 @@ def logical_sample(writes: DataFrame, one_in: int = 8) -> DataFrame:
     return writes.where(address % one_in == 0).groupBy("system_id", "volume").agg(F.round(F.sum("comp_bytes") / F.sum("chunk_bytes"), 4).alias("ratio"), F.count("*").alias("n"))
 
 
-def row_sample(writes: DataFrame, fraction: float, seed: int = 7) -> DataFrame:
-    """A plain row sample; its volumes keep different chunks, so it can't be joined."""
-    return writes.sample(fraction=fraction, seed=seed)
-
-
 def approximate_distinct(writes: DataFrame, rsd: float = 0.02) -> DataFrame:
     """Distinct chunks from a constant-size counting sketch: it can be united, not subtracted."""
     return writes.groupBy("system_id", "volume").agg(F.approx_count_distinct("fp", rsd).alias("distinct_chunks"))

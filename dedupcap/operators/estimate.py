@@ -37,7 +37,8 @@ def against_system(sk: DataFrame, ss: DataFrame, window: bool = False) -> DataFr
     if window:
         own = Window.partitionBy("system_id", "fp")
         return sk.withColumns({"all_refs": F.sum("refs").over(own), "all_phys": F.sum("phys").over(own), "all_volumes": F.count("*").over(own)})
-    full = ss.select("system_id", "fp", F.col("refs").alias("all_refs"), F.col("phys").alias("all_phys"), F.col("n_volumes").alias("all_volumes"))
+    first = [F.col("first_volume").alias("all_first")] if "first_volume" in ss.columns else []
+    full = ss.select("system_id", "fp", F.col("refs").alias("all_refs"), F.col("phys").alias("all_phys"), F.col("n_volumes").alias("all_volumes"), *first)
     return sk.join(full, ["system_id", "fp"])
 
 
@@ -73,16 +74,17 @@ def reclaimable_range(sk: DataFrame, ss: DataFrame, factor: float, by: list[str]
 
 
 def attributed(sk: DataFrame, ss: DataFrame, factor: float, by: list[str], policy: str = "proportional", share: Column | None = None) -> DataFrame:
-    """Share of the physical space that each set carries; policies add up over volumes.
+    """Share of the physical space that each set carries; policies add up over disjoint sets.
 
-    ``proportional`` to references, ``equal`` for each volume that holds the chunk,
-    ``first``: all to the first volume by name, ``custom``: a column.
+    ``proportional`` to references, ``equal`` for each volume that holds the chunk (a
+    group counts as often as its members that hold it), ``first``: all to the set that
+    has the chunk's first volume, by time of writing where sketches keep it and else by
+    name; ``custom``: a column.
     """
     both = against_system(sk, ss)
-    if policy == "first":
-        first = Window.partitionBy("system_id", "fp").orderBy("volume")
-        both = both.withColumn("_first", (F.row_number().over(first) == 1).cast("double"))
-    part = {"proportional": share_of_refs(), "equal": 1 / F.col("all_volumes"), "first": F.col("_first"), "custom": share}[policy]
+    group = "n_volumes" in sk.columns
+    holders, first = (F.col("n_volumes"), F.col("first_volume")) if group else (F.lit(1), F.col("volume") if "volume" in sk.columns else F.lit(None))
+    part = {"proportional": share_of_refs(), "equal": holders / F.col("all_volumes"), "first": (first == F.col("all_first")).cast("double"), "custom": share}[policy]
     space = F.sum(part * comp() * F.col("all_phys"))
     raw = F.sum(part * F.col("chunk_bytes") * F.col("all_phys"))
     return both.groupBy(*by).agg(F.round(space * factor, 2).alias("attributed"), F.round(raw * factor, 2).alias("dedupe_only"))
@@ -102,8 +104,28 @@ def reduction_ratio(space: DataFrame, meta: DataFrame, by: list[str], col: str =
 
 def all_volumes(vs: DataFrame, ss: DataFrame, meta: DataFrame, factor: float) -> DataFrame:
     """Every capacity of every volume from one join and one aggregate; empty volumes show zeros."""
-    by = ["system_id", "volume"]
-    got = against_system(vs, ss).groupBy(*by).agg(
+    return capacities(vs, ss, meta, factor, ["system_id", "volume"])
+
+
+def all_groups(groups: DataFrame, ss: DataFrame, meta: DataFrame, members: DataFrame, factor: float) -> DataFrame:
+    """The same for group sketches, and savings; what was written is the sum over members."""
+    own = meta.join(members.select("group_id", "volume").distinct(), "volume").groupBy("group_id", "system_id").agg(F.sum("written_bytes").alias("written_bytes"), F.sum("unhashed_bytes").alias("unhashed_bytes"))
+    return with_savings(capacities(groups, ss, own, factor, ["group_id", "system_id"]))
+
+
+def all_systems(ss: DataFrame, meta: DataFrame, factor: float) -> DataFrame:
+    """The same for whole systems: what a system holds is what it would free."""
+    own = meta.groupBy("system_id").agg(F.sum("written_bytes").alias("written_bytes"), F.sum("unhashed_bytes").alias("unhashed_bytes"))
+    return with_savings(capacities(ss, ss, own, factor, ["system_id"]))
+
+
+def with_savings(report: DataFrame) -> DataFrame:
+    return report.withColumn("dedup_saving", F.round(F.col("written") - F.col("dedupe_only"), 2)).withColumn("compression_saving", F.round(F.col("dedupe_only") - F.col("attributed"), 2))
+
+
+def capacities(sk: DataFrame, ss: DataFrame, meta: DataFrame, factor: float, by: list[str]) -> DataFrame:
+    """Every capacity of each set of ``by``; sets of ``meta`` without sampled chunks show zeros."""
+    got = against_system(sk, ss).groupBy(*by).agg(
         whole(F.sum(comp()) * factor).alias("standalone"),
         whole(F.sum(F.when(gone(), comp() * F.col("all_phys")).otherwise(0.0)) * factor).alias("reclaimable"),
         whole(F.sum(F.when(F.col("all_refs") == 1, comp()).otherwise(0.0)) * factor).alias("unique_bytes"),
@@ -121,7 +143,7 @@ def target_space(sk: DataFrame, target: DataFrame, factor: float, by: list[str])
     return sk.select(*by).distinct().join(absent.groupBy(*by).agg(whole(F.sum(comp()) * factor).alias("bytes")), by, "left").select(*by, F.coalesce("bytes", F.lit(0)).alias("bytes"))
 
 
-def target_matrix(sk: DataFrame, ss: DataFrame, factor: float, by: list[str]) -> DataFrame:
+def target_matrix(sk: DataFrame, ss: DataFrame, factor: float, by: list[str], systems: DataFrame | None = None) -> DataFrame:
     """The same for every set and every other system: own size less the overlap.
 
     One equi-join on fp serves all targets; only (set, system) names are crossed.
@@ -129,7 +151,7 @@ def target_matrix(sk: DataFrame, ss: DataFrame, factor: float, by: list[str]) ->
     own = sk.groupBy("system_id", *by).agg((F.sum(comp()) * factor).alias("size"))
     overlap = sk.select("system_id", *by, "fp", comp().alias("c")).join(ss.select(F.col("system_id").alias("target"), "fp"), "fp").where("system_id != target")
     shared = overlap.groupBy("system_id", *by, "target").agg((F.sum("c") * factor).alias("shared"))
-    names = ss.select(F.col("system_id").alias("target")).distinct()
+    names = ss.select(F.col("system_id").alias("target")).distinct() if systems is None else systems
     pairs = own.crossJoin(names).where("system_id != target")  # sets times systems, no hashes
     return pairs.join(shared, ["system_id", *by, "target"], "left").select("system_id", *by, "target", whole(F.col("size") - F.coalesce("shared", F.lit(0.0))).alias("bytes"))
 

@@ -64,6 +64,22 @@ def overlap(vs: DataFrame, min_shared: int = 1, most_volumes: int = 1000) -> Dat
     )
 
 
+def anti_correlated(vs: DataFrame, min_expected: float = 5.0) -> DataFrame:
+    """Volume pairs that share fewer sampled hashes than chance would have them, down to none.
+
+    Pairs are named from the table of volumes, and only where chance alone gives at least
+    ``min_expected`` shared hashes, so that a low number says something.
+    """
+    size = vs.groupBy("system_id", "volume").agg(F.count("*").alias("n"))
+    total = vs.groupBy("system_id", "fp").agg(F.lit(1).alias("_")).groupBy("system_id").agg(F.count("*").alias("h"))
+    large = size.join(total, "system_id")
+    a, b = large.toDF("system_id", "a", "n_a", "h"), size.toDF("system_id", "b", "n_b")
+    named = a.join(b, "system_id").where((F.col("a") < F.col("b")) & (F.col("n_a") * F.col("n_b") >= min_expected * F.col("h")))
+    both = named.join(overlap(vs).select("system_id", "a", "b", "shared"), ["system_id", "a", "b"], "left").withColumn("shared", F.coalesce("shared", F.lit(0).cast("long")))
+    both = both.where(F.col("shared") * F.col("h") < F.col("n_a") * F.col("n_b"))
+    return both.select("system_id", "a", "b", "shared", F.round(F.col("n_a") * F.col("n_b") / F.col("h"), 4).alias("expected"), F.round(F.col("shared") * F.col("h") / (F.col("n_a") * F.col("n_b")), 4).alias("lift"))
+
+
 def explain_volume(vs: DataFrame, volume: str, top: int = 10) -> DataFrame:
     """The volumes that share most with one."""
     mine = vs.where(F.col("volume") == volume).select("system_id", "fp")

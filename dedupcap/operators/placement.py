@@ -27,23 +27,27 @@ PLAN = "round int, volume string, source string, target string, freed long, need
 
 
 def _checkpoint(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the cluster's folder; a local one only where none is set."""
-    sc = df.sparkSession.sparkContext
-    if not (df.sparkSession.conf.get("spark.checkpoint.dir", None) or sc.getCheckpointDir()):
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="checkpoint-"))
+    """Reliable checkpoint in the cluster's folder; a local one only in local mode with none set."""
+    spark, sc = df.sparkSession, df.sparkSession.sparkContext
+    if not sc.getCheckpointDir():
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if not folder and (not sc.master.startswith("local") or sc.master.startswith("local-cluster")):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        sc.setCheckpointDir(folder or tempfile.mkdtemp(prefix="checkpoint-"))
     return df.checkpoint()
 
 
-def scores(vs: DataFrame, source: str, factor: float, penalty: float = 0.0, weight: DataFrame | None = None, conservative: bool = False, unit: float = 0.0) -> DataFrame:
+def scores(vs: DataFrame, source: str, factor: float, penalty: float = 0.0, weight: DataFrame | None = None, conservative: bool = False, unit: float = 0.0, systems: DataFrame | None = None) -> DataFrame:
     """(volume, target, freed, needed, score) of every move out of a system.
 
     ``weight`` (source, target, transfer_weight) multiplies the need; ``conservative``
     scores by freed less and need plus one standard deviation of the sample (``unit``
-    bytes a sampled chunk). A move that needs nothing scores highest.
+    bytes a sampled chunk). A move that needs nothing scores highest. ``systems`` names the
+    targets where the sketches at hand may not hold a chunk of each.
     """
     ss = system_sketch(vs)
     freed = estimate.reclaimable(vs.where(F.col("system_id") == source), ss, factor, ["system_id", "volume"])
-    need = estimate.target_matrix(vs.where(F.col("system_id") == source), ss, factor, ["volume"])
+    need = estimate.target_matrix(vs.where(F.col("system_id") == source), ss, factor, ["volume"], systems)
     s = need.join(freed.select("volume", F.col("bytes").alias("freed")), "volume").select("volume", F.col("system_id").alias("source"), "target", "freed", F.col("bytes").alias("needed"))
     cost = F.col("needed").cast("double")
     gain = F.col("freed").cast("double")
@@ -61,10 +65,14 @@ def pick(scored: DataFrame) -> DataFrame:
     return scored.orderBy(F.col("score").isNull().desc(), F.when(F.col("score").isNull(), F.col("freed")).desc_nulls_last(), F.col("score").desc_nulls_last(), "volume", "target").limit(1)
 
 
+def _moved(vs: DataFrame, moves: dict[str, str]) -> DataFrame:
+    to = F.broadcast(vs.sparkSession.createDataFrame(list(moves.items()), "volume string, _to string"))  # one row a move
+    return vs.join(to, "volume", "left").withColumn("system_id", F.coalesce("_to", "system_id")).select(vs.columns)
+
+
 def apply_moves(vs: DataFrame, moves: dict[str, str]) -> DataFrame:
     """The sketches as if volumes had moved: each chunk has one copy a system, at its first volume."""
-    to = F.broadcast(vs.sparkSession.createDataFrame(list(moves.items()), "volume string, _to string"))
-    moved = vs.join(to, "volume", "left").withColumn("system_id", F.coalesce("_to", "system_id")).select(vs.columns)
+    moved = _moved(vs, moves)
     order = Window.partitionBy("system_id", "fp").orderBy("volume")
     return moved.withColumn("phys", (F.row_number().over(order) == 1).cast("long"))
 
@@ -279,5 +287,40 @@ def rescored(old: DataFrame, before: DataFrame, after: DataFrame, moved: str, so
     touched = before.where(F.col("volume") == moved).select("fp")
     changed = after.where(F.col("system_id") == source).join(touched, "fp", "left_semi").select("volume").distinct()
     kept = old.where(F.col("volume") != moved).join(changed, "volume", "left_anti")
-    fresh = scores(after, source, factor, **scoring).join(changed, "volume", "left_semi")
+    # Only hashes of changed volumes are scored, and only what any system holds of those.
+    near = after.where(F.col("system_id") == source).join(changed, "volume", "left_semi").select("fp").distinct()
+    systems = after.select(F.col("system_id").alias("target")).distinct()
+    fresh = scores(after.join(near, "fp", "left_semi"), source, factor, systems=systems, **scoring).join(changed, "volume", "left_semi")
     return kept.unionByName(fresh)
+
+
+def greedy_incremental(vs: DataFrame, source: str, wanted: int, factor: float, max_rounds: int | None = None, **scoring) -> DataFrame:
+    """The plan of ``greedy``, re-scoring after each move only the volumes that share a hash with the moved one.
+
+    For sketches in which a chunk has one copy a system. Scores are checkpointed each round;
+    the sketches are read from where they lie, with a table of moves beside them.
+    """
+    spark = vs.sparkSession
+    vs = _checkpoint(apply_moves(vs, {}))
+    old = _checkpoint(scores(vs, source, factor, **scoring))
+    plan, freed, moves = [], 0, {}
+    while freed < wanted and (max_rounds is None or len(plan) < max_rounds):
+        best = pick(old.where("freed > 0")).first()
+        if best is None:
+            break
+        plan.append((len(plan) + 1, best.volume, best.source, best.target, best.freed, best.needed))
+        freed += best.freed
+        before = _moved(vs, moves)
+        moves[best.volume] = best.target
+        touched = before.where(F.col("volume") == best.volume).select("fp")
+        now = _moved(vs, moves)
+        old = _checkpoint(rescored(old, before, one_copy(now, touched), best.volume, source, factor, **scoring))
+    return progress(spark.createDataFrame(plan, PLAN))
+
+
+def one_copy(vs: DataFrame, touched: DataFrame) -> DataFrame:
+    """Sketches in which each chunk counts as one copy a system, whichever volume holds it; ``touched`` hashes may have met a copy."""
+    holders = vs.join(F.broadcast(touched) if touched.count() <= BATCH_HASHES else touched, "fp", "left_semi")
+    first = holders.groupBy("system_id", "fp").agg(F.min("volume").alias("_first"))
+    both = vs.join(first, ["system_id", "fp"], "left")
+    return both.withColumn("phys", F.when(F.col("_first").isNull(), F.col("phys")).otherwise((F.col("volume") == F.col("_first")).cast("long"))).select(vs.columns)

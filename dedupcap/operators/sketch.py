@@ -15,14 +15,18 @@ from dedupcap.functions.fingerprint import keep, keep_factor, part16
 KEYS = ["system_id", "volume", "fp"]
 
 
-def by_slice(writes: DataFrame, k: int, factor: float | None = None) -> DataFrame:
-    """Raw sketch: local counts of each slice's kept chunks. ``factor`` samples by any number."""
+def by_slice(writes: DataFrame, k: int, factor: float | None = None, stamp: str | None = None) -> DataFrame:
+    """Raw sketch: local counts of each slice's kept chunks. ``factor`` samples by any number.
+
+    ``stamp`` names a column that grows with the time of writing; its least value is kept as ``first_at``.
+    """
     kept = writes.where(keep("fp", k) if factor is None else keep_factor("fp", factor))
     return kept.groupBy("system_id", "volume", "slice_id", "fp").agg(
         F.count("*").alias("local_refs"),
         F.sum("comp_bytes").alias("comp_sum"),
         F.count("comp_bytes").alias("comp_n"),
         F.max("chunk_bytes").alias("chunk_bytes"),
+        *([F.min(stamp).alias("first_at")] if stamp else []),
     )
 
 
@@ -39,9 +43,9 @@ def volume_sketches(raw: DataFrame, cap: int | None = None) -> DataFrame:
     a system, held by its first volume, or with ``cap`` a new copy each ``cap``
     references in volume order. The window sees one row a volume and chunk.
     """
-    own = "local_phys" in raw.columns
+    own, stamped = "local_phys" in raw.columns, ["first_at"] if "first_at" in raw.columns else []
     sums = [F.sum("local_refs").alias("refs"), F.sum("comp_sum").alias("comp_sum"), F.sum("comp_n").alias("comp_n"), F.max("chunk_bytes").alias("chunk_bytes")]
-    vs = raw.groupBy(*KEYS).agg(*sums, *([F.sum("local_phys").alias("phys")] if own else []))
+    vs = raw.groupBy(*KEYS).agg(*sums, *([F.sum("local_phys").alias("phys")] if own else []), *(F.min(c).alias(c) for c in stamped))
     if not own:
         order = Window.partitionBy("system_id", "fp").orderBy("volume")
         if cap is None:
@@ -50,12 +54,18 @@ def volume_sketches(raw: DataFrame, cap: int | None = None) -> DataFrame:
             upto = F.sum("refs").over(order.rowsBetween(Window.unboundedPreceding, 0))
             phys = (F.ceil(upto / cap) - F.ceil((upto - F.col("refs")) / cap)).cast("long")
         vs = vs.withColumn("phys", phys)
-    return vs.select(*KEYS, "refs", "phys", "comp_sum", "comp_n", "chunk_bytes")
+    return vs.select(*KEYS, "refs", "phys", "comp_sum", "comp_n", "chunk_bytes", *stamped)
 
 
 def system_sketch(vs: DataFrame) -> DataFrame:
-    """All volumes of each system together."""
-    return _merged(vs, ["system_id", "fp"], F.count_distinct("volume").alias("n_volumes"))
+    """All volumes of each system together; ``vs`` has one row a volume and chunk."""
+    return _merged(vs, ["system_id", "fp"], *_holders(vs))
+
+
+def _holders(vs: DataFrame) -> list[Column]:
+    """How many volumes hold a chunk, and the first of them: by time of writing if that is kept, else by name."""
+    place = F.struct("first_at", "volume") if "first_at" in vs.columns else F.struct("volume")
+    return [F.count("*").alias("n_volumes"), F.min(place)["volume"].alias("first_volume")]
 
 
 def _merged(sk: DataFrame, keys: list[str], *more: Column) -> DataFrame:
@@ -78,7 +88,7 @@ def volume_meta(writes: DataFrame, unhashed: Column | None = None) -> DataFrame:
 
 def merge(vs: DataFrame, members: DataFrame) -> DataFrame:
     """Group sketches: each member counts once. ``members`` has group_id and volume."""
-    return _merged(vs.join(members.select("group_id", "volume").distinct(), "volume"), ["group_id", "system_id", "fp"])
+    return _merged(vs.join(members.select("group_id", "volume").distinct(), "volume"), ["group_id", "system_id", "fp"], *_holders(vs))
 
 
 def merge_sorted(vs: DataFrame, members: DataFrame, parts: int = 16) -> DataFrame:

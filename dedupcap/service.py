@@ -25,21 +25,18 @@ class Session:
     def volumes(self) -> DataFrame:
         return self.meta.select("system_id", "volume", "written_bytes", "n_writes")
 
-    def report(self, level: str = "volume") -> DataFrame:
-        """Capacities of volumes or systems."""
+    def report(self, level: str = "volume", members: DataFrame | None = None) -> DataFrame:
+        """All capacities of volumes, of systems, or of groups (``members``: group_id, volume)."""
         if level == "volume":
-            return estimate.all_volumes(self.vs, self.ss, self.meta, self.factor)
-        one = self.vs.select(F.col("system_id").alias("group_id"), "volume").distinct()
-        g = sketch.merge(self.vs, one)
-        return estimate.reclaimable(g, self.ss, self.factor, ["group_id"]).withColumnRenamed("group_id", "system_id")
+            return estimate.with_savings(estimate.all_volumes(self.vs, self.ss, self.meta, self.factor))
+        if level == "system":
+            return estimate.all_systems(self.ss, self.meta, self.factor)
+        return estimate.all_groups(sketch.merge(self.vs, members), self.ss, self.meta, members, self.factor)
 
     def group(self, volumes: list[str]) -> DataFrame:
-        """Reclaimable, attributed and stand-alone bytes of a set; unknown names are an error."""
+        """All capacities of a set; unknown names are an error."""
         self._known(volumes)
-        g = sketch.merge(self.vs, group.members(self.vs.sparkSession, {"group": volumes}))
-        freed = estimate.reclaimable(g, self.ss, self.factor, ["group_id"])
-        att = estimate.attributed(g, self.ss, self.factor, ["group_id"])
-        return freed.join(att, "group_id")
+        return self.report("group", group.members(self.vs.sparkSession, {"group": volumes}))
 
     def what_if(self, volumes: list[str]) -> DataFrame:
         self._known(volumes)
@@ -82,4 +79,4 @@ class explode_chunks:
 @udtf(returnType="lo double, hi double")
 class capacity_interval:
     def eval(self, estimate: float, chunk: float, factor: float, delta: float):
-        yield bounds.interval(estimate, chunk, factor, delta)
+        yield bounds.interval(float(estimate), float(chunk), float(factor), float(delta))

@@ -106,10 +106,11 @@ def test_unbiased_and_covered(spark, small):
 
 def test_packed_round_trip(spark, small):
     vs, _ = sketch.sketches(fixtures.in_systems(fixtures.supplier_rows(spark, small)), 4)
-    p = packed.encode(vs, 4)
+    owners = packed.owner_numbers(vs)
+    p = packed.encode(vs, owners, 4)
     assert {len(r.element) for r in p.collect()} == {19}
-    got = {(r.hash, r.refs, r.phys) for r in packed.decode(p).collect()}
-    assert got == {(r.fp[1:17], r.refs, r.phys) for r in vs.collect()}
+    got = {(r.volume, r.hash, r.refs, r.phys) for r in packed.decode(p, owners).collect()}
+    assert got == {(r.volume, r.fp[1:17], r.refs, r.phys) for r in vs.collect()}
     assert packed.false_collision(2**32) == pytest.approx(0.39, abs=0.01)
 
 
@@ -138,7 +139,7 @@ def test_unknown_volume(spark):
 
     w = log(spark, [("a", "x"), ("b", "x")])
     s = service.Session(*sketch.sketches(w, 0), sketch.volume_meta(w), 0)
-    assert s.group(["a", "b"]).first().bytes == 40
+    assert s.group(["a", "b"]).first().reclaimable == 40
     with pytest.raises(ValueError):
         s.group(["a", "nobody"])
     s.register()
