@@ -25,7 +25,8 @@ def query(name: str, sql: str | None = None):
 
 
 def log(spark: SparkSession, sf_dir: str, fixture: str, systems: int = 1, **options) -> DataFrame:
-    return fixtures.in_systems(getattr(fixtures, fixture)(spark, sf_dir, **options), systems)
+    names = fixtures.volume_names(spark, sf_dir, fixture, **options) if systems > 1 else None
+    return fixtures.in_systems(getattr(fixtures, fixture)(spark, sf_dir, **options), systems, names)
 
 
 def pair(spark: SparkSession, sf_dir: str, fixture: str, k: int, systems: int = 1, cap: int | None = None, **options) -> tuple[DataFrame, DataFrame]:

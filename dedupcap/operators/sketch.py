@@ -46,17 +46,18 @@ def volume_sketches(raw: DataFrame, cap: int | None = None) -> DataFrame:
     own, stamped = "local_phys" in raw.columns, ["first_at"] if "first_at" in raw.columns else []
     sums = [F.sum("local_refs").alias("refs"), F.sum("comp_sum").alias("comp_sum"), F.sum("comp_n").alias("comp_n"), F.max("chunk_bytes").alias("chunk_bytes")]
     vs = raw.groupBy(*KEYS).agg(*sums, *([F.sum("local_phys").alias("phys")] if own else []), *(F.min(c).alias(c) for c in stamped))
-    if not own:
-        order = Window.partitionBy("system_id", "fp").orderBy("volume")
-        if cap is None:
-            phys = (F.row_number().over(order) == 1).cast("long")
-        else:
-            upto = F.sum("refs").over(order.rowsBetween(Window.unboundedPreceding, 0))
-            phys = (F.ceil(upto / cap) - F.ceil((upto - F.col("refs")) / cap)).cast("long")
-        vs = vs.withColumn("phys", phys)
+    vs = vs if own else with_copies(vs, cap)
     return vs.select(*KEYS, "refs", "phys", "comp_sum", "comp_n", "chunk_bytes", *stamped)
 
 
+def with_copies(vs: DataFrame, cap: int | None = None) -> DataFrame:
+    order = Window.partitionBy("system_id", "fp").orderBy("volume")
+    if cap is None:
+        return vs.withColumn("phys", (F.row_number().over(order) == 1).cast("long"))
+    upto = F.sum("refs").over(order.rowsBetween(Window.unboundedPreceding, 0))
+    return vs.withColumn("phys", (F.ceil(upto / cap) - F.ceil((upto - F.col("refs")) / cap)).cast("long"))
+
+
 def system_sketch(vs: DataFrame) -> DataFrame:
     """All volumes of each system together; ``vs`` has one row a volume and chunk."""
     return _merged(vs, ["system_id", "fp"], *_holders(vs))
@@ -74,8 +75,14 @@ def _merged(sk: DataFrame, keys: list[str], *more: Column) -> DataFrame:
 
 
 def sketches(writes: DataFrame, k: int, cap: int | None = None, factor: float | None = None) -> tuple[DataFrame, DataFrame]:
-    """(volume sketches, system sketch) of a write log."""
-    vs = volume_sketches(by_slice(writes, k, factor), cap)
+    """(volume sketches, system sketch) of a write log.
+
+    Slices are not asked for, so writes are folded by volume and chunk at once: one shuffle
+    for that, one by chunk, which the window, the system sketch and their join share.
+    """
+    kept = writes.where(keep("fp", k) if factor is None else keep_factor("fp", factor))
+    own = kept.groupBy(*KEYS).agg(F.count("*").alias("refs"), F.sum("comp_bytes").alias("comp_sum"), F.count("comp_bytes").alias("comp_n"), F.max("chunk_bytes").alias("chunk_bytes"))
+    vs = with_copies(own, cap).select(*KEYS, "refs", "phys", "comp_sum", "comp_n", "chunk_bytes")
     return vs, system_sketch(vs)
 
 

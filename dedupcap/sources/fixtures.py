@@ -150,13 +150,33 @@ def supplier_nations(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "supplier").join(nation, "s_nationkey").select("group_id", F.concat(F.lit("s"), "s_suppkey").alias("volume"))
 
 
-def in_systems(writes: DataFrame, systems: int = 1) -> DataFrame:
+def replicated(writes: DataFrame, times: int) -> DataFrame:
+    """A log ``times`` as long: each volume many times, half of its chunks shared by all of them."""
+    copy = writes.withColumn("_c", F.explode(F.sequence(F.lit(0), F.lit(times - 1))))
+    own = F.substring("fp", 32, 1) < "8"
+    fp = F.when(own & (F.col("_c") > 0), F.md5(F.concat_ws("/", "fp", "_c"))).otherwise(F.col("fp"))
+    return copy.withColumn("volume", F.concat_ws("~", "volume", "_c")).withColumn("fp", fp).drop("_c")
+
+
+def volume_names(spark: SparkSession, sf_dir: str, fixture: str, **options) -> DataFrame | None:
+    """The volumes of a fixture from a narrow scan, without cutting any content; None where only the log tells."""
+    if options or fixture not in ("doc_blocks", "supplier_rows", "page_tags"):
+        return None
+    if fixture == "doc_blocks":
+        return table(spark, sf_dir, "documents").where("text != ''").select(F.concat_ws("/", "source", "lang").alias("volume")).distinct()
+    if fixture == "page_tags":
+        return table(spark, sf_dir, "pages").where("html is not null").select(F.concat(F.lit("p"), "page_id").alias("volume")).distinct()
+    rows = table(spark, sf_dir, "lineitem").join(table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey")), "l_partkey", "left_semi")
+    return rows.select(F.concat(F.lit("s"), "l_suppkey").alias("volume")).distinct()
+
+
+def in_systems(writes: DataFrame, systems: int = 1, names: DataFrame | None = None) -> DataFrame:
     """Adds ``system_id``: volumes dealt out in the order of their name's md5.
 
-    The rank is over the table of volumes, not of writes.
+    The rank is over the table of volumes, not of writes. ``names`` spares the log a scan.
     """
     if systems == 1:
         return writes.withColumn("system_id", F.lit("s0"))
-    names = writes.select("volume").distinct()
+    names = writes.select("volume").distinct() if names is None else names
     place = (F.row_number().over(Window.orderBy(F.md5("volume"), "volume")) - 1) % systems
     return writes.join(names.withColumn("system_id", F.concat(F.lit("s"), place)), "volume")
