@@ -6,9 +6,9 @@ runs of single letters (``i d i o t``) joined. The gap-weighted subsequence kern
 compares a unit with the landmark strings; a sentence's kernel value for a landmark is
 the highest of its units, and its whitened values are its features. A linear support
 vector machine is trained on sentences of labelled documents: all sentences of clean
-ones are negative, and of a toxic one the sentence that the machine of the round before
-finds worst is positive, as a document's label does not say which sentence it is for. A
-document scores as its highest sentence, calibrated on documents.
+ones are negative; of a toxic one, whose label does not say which sentence it is for,
+those are positive that are the most like a landmark, and so is each landmark with a
+letter inserted; each landmark counts the same. A document scores as its highest sentence, calibrated on documents.
 
 Landmarks are learned: letter strings that many toxic training documents hold and few
 clean ones do, chosen to cover as many toxic documents as possible.
@@ -50,10 +50,11 @@ COVER = 6  # landmarks that a document may count for
 LEAST_SHARE, LEAST_DOCS = 0.005, 5  # of toxic documents that hold a landmark: share and number, at least
 USUAL = 0.1  # most that a landmark's share of clean documents may be of its share of toxic ones
 LIKE, SAME = 0.85, 0.99  # of a landmark's own kernel: a unit that is like it, and one that holds it
-ROUNDS = 3  # of choosing the worst sentence of each toxic document
+POWER = 2  # of the normalised kernel; a power is a kernel too, and sharpens it
 AT_ONCE = 512  # units whose kernel is worked out at once
 PREDICT_AT = 0.7
 _KEEP = 200_000
+_RARE = 30  # a letter code that no landmark has
 # Signs that stand for letters inside a word.
 _LOOKALIKE = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "@": "a", "$": "s"}
 
@@ -193,8 +194,8 @@ class Reader:
         self.table.update((words[i], best[k]) for k, i in enumerate(near))
 
     def know(self, words: set[str]) -> None:
-        fresh = list(words - self.table.keys())
-        if len(self.table) + len(fresh) > _KEEP:
+        fresh = [w for w in words if w not in self.table]
+        if fresh and len(self.table) + len(fresh) > _KEEP:
             self.table.clear()
             fresh = list(words)
         for at in range(0, len(fresh), 20_000):
@@ -220,10 +221,11 @@ class Judge:
         best, table = self.machine.bias, self.reader.table
         if any(table[u] is not None for u in own):
             for sentence in map(units, _SENTENCE.split(text)):
-                self.reader.know(sentence - table.keys())
+                fresh = [u for u in sentence if u not in table]  # a word cut at a sentence's end
+                self.reader.learn(fresh) if fresh else None
                 value = self.reader.value(sentence)
                 if value is not None:
-                    best = max(best, float(value @ self.machine.weights) + self.machine.bias)
+                    best = max(best, float(value**POWER @ self.machine.weights) + self.machine.bias)
         return best
 
 
@@ -321,20 +323,22 @@ def fit(toxic: list[Document], clean: list[Document]) -> Machine | None:
     bad, good = ([d[:, telling] for d in docs] for docs in (bad, good))
     gram = kernel(landmarks, landmarks).astype(np.float64)
     own = np.diag(gram).copy()
-    values, vectors = np.linalg.eigh(gram / np.sqrt(np.outer(own, own)))
+    values, vectors = np.linalg.eigh((gram / np.sqrt(np.outer(own, own))) ** POWER)
     whiten = vectors @ np.diag(1 / np.sqrt(np.maximum(values, 1e-3))) @ vectors.T
-    negative = np.vstack([*good, np.zeros((1, len(landmarks)))])
-    negative = np.unique(negative, axis=0)
-    worst = [d[np.argmax(d.max(axis=1))] for d in bad if len(d) and d.max() >= LIKE]
-    weights, bias = np.zeros(len(landmarks)), 0.0
-    for _ in range(ROUNDS):
-        if not worst:
-            return None
-        x = np.vstack([*worst, negative]) @ whiten
-        y = np.concatenate([np.ones(len(worst)), -np.ones(len(negative))])
-        weights, bias = _svm(x, y, np.where(y > 0, 0.5 / len(worst), 0.5 / len(negative)))
-        weights = whiten @ weights
-        worst = [d[np.argmax(d @ weights)] for d in bad if len(d) and d.max() >= LIKE]
+    bad, good = ([d**POWER for d in docs] for docs in (bad, good))
+    negative = np.unique(np.vstack([*good, np.zeros((1, len(landmarks)))]), axis=0)
+    like = [d[np.argmax(d[:, k])] for d in bad if len(d) for k in np.flatnonzero(d.max(axis=0) >= LIKE**POWER)]
+    if not like:
+        return None
+    variants = [np.insert(row[row > 0], k, _RARE) for row in landmarks for k in range(1, (row > 0).sum())]
+    variants = likeness(variants, landmarks) ** POWER
+    positive = np.vstack([np.unique(like, axis=0), variants])
+    best = np.argmax(positive, axis=1)
+    share = 1 / np.bincount(best, minlength=len(landmarks))[best]
+    x = np.vstack([positive, negative]) @ whiten
+    y = np.concatenate([np.ones(len(positive)), -np.ones(len(negative))])
+    weights, bias = _svm(x, y, np.concatenate([0.5 * share / share.sum(), np.full(len(negative), 0.5 / len(negative))]))
+    weights = whiten @ weights
     z = np.array([max(0.0, (d @ weights).max(initial=0.0)) + bias for d in [*bad, *good]])
     y = np.concatenate([np.ones(len(toxic)), np.zeros(len(clean))])
     slope, offset = platt(z, y, np.where(y > 0, 0.5 / len(toxic), 0.5 / len(clean)) * len(y))
