@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from dedupcap import evaluate
+from dedupcap import evaluate, workloads
 from dedupcap.catalogue.registry import GONE, base, kept, log, pair, query, volumes, writes
 from dedupcap.functions import bounds
 from dedupcap.operators import baselines, estimate, group, sketch
@@ -97,11 +97,17 @@ def pack_small(spark, sf):
     return group.pack_small(estimate.standalone_space(vs, 16.0, ["volume"]), UNIT * 16, 0.5)
 
 
-_ERR = recursive(base("doc_blocks", 3)) + f""", p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
-x AS (SELECT volume, sum(CASE WHEN r = a THEN c ELSE 0 END)::BIGINT AS exact FROM e GROUP BY volume), z AS (SELECT volume, round(sum({GONE}) * 8)::BIGINT AS est FROM b GROUP BY volume),
-q AS (SELECT volume, exact, coalesce(est, 0) AS est, round((coalesce(est, 0) - exact) / exact, 4) AS err FROM x LEFT JOIN z USING (volume) WHERE exact > 0),
-{inverted("t", f"SELECT exact / {UNIT * 8} AS n FROM q")}, k AS (SELECT volume, exact, est, err, round(err / eps, 4) AS skew FROM q JOIN t ON t.n = exact / {UNIT * 8})
-"""
+def errors(fixture: str, k: int, unit: float) -> str:
+    """CTEs up to k: error and skew of every volume's reclaimable bytes against the whole log."""
+    return recursive(base(fixture, k)) + f""", p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
+x AS (SELECT volume, sum(CASE WHEN r = a THEN c ELSE 0 END)::BIGINT AS exact FROM e GROUP BY volume), z AS (SELECT volume, round(sum({GONE}) * {2**k})::BIGINT AS est FROM b GROUP BY volume),
+q AS (SELECT volume, exact, coalesce(est, 0) AS est, round((coalesce(est, 0) - exact) / exact, 4) + 0.0::DOUBLE AS err FROM x LEFT JOIN z USING (volume) WHERE exact > 0),
+{inverted("t", f"SELECT exact / {unit * 2**k} AS n FROM q")}, k AS (SELECT volume, exact, est, err, round(err / eps, 4) + 0.0::DOUBLE AS skew FROM q JOIN t ON t.n = exact / {unit * 2**k})
+"""
+
+
+_ERR = errors("doc_blocks", 3, UNIT)
+_WITHIN = "SELECT {k}count(*)::BIGINT AS n, round(avg((abs(skew) < 1)::INT), 4) AS within_1, round(avg((abs(skew) < 0.5)::INT), 4) AS within_half, max(abs(skew)) AS largest FROM k"
 
 
 def _skew(spark, sf):
@@ -121,11 +127,33 @@ def skew_histogram(spark, sf):
     return evaluate.histogram(_skew(spark, sf))
 
 
-@query("skew_within", _ERR + "SELECT count(*)::BIGINT AS n, round(avg((abs(skew) < 1)::INT), 4) AS within_1, round(avg((abs(skew) < 0.5)::INT), 4) AS within_half, max(abs(skew)) AS largest FROM k")
+@query("skew_within", _ERR + _WITHIN.format(k=""))
 def skew_within(spark, sf):
     return evaluate.within(_skew(spark, sf))
 
 
+def _trace(fixture, k):
+    @query(f"trace_{fixture}", errors(fixture, k, workloads.unit(fixture)) + "SELECT volume, exact, est, err, skew FROM k")
+    def trace(spark, sf):
+        """Reclaimable of every volume against brute force."""
+        return workloads.trace(spark, sf, k, fixture).select("volume", "exact", "est", "err", "skew")
+
+
+for _fixture, _k in (("doc_lines", 3), ("page_tags", 2), ("supplier_rows", 3), ("month_rows", 3), ("band_rows", 3), ("unit_catalog", 4)):
+    _trace(_fixture, _k)
+
+
+def _within_at(k):
+    @query(f"skew_within_k{k}", errors("doc_blocks", k, UNIT) + _WITHIN.format(k=f"{k} AS k, "))
+    def within(spark, sf):
+        """How the accuracy moves with the factor."""
+        return workloads.accuracy(spark, sf, k).withColumn("k", F.lit(k))
+
+
+for _k in (4, 5, 6):
+    _within_at(_k)
+
+
 _LADDER = base("doc_blocks", 1) + """, p AS (SELECT volume, fp, count(*) AS r, max(comp_bytes) AS c FROM w GROUP BY ALL), e AS (SELECT *, sum(r) OVER (PARTITION BY fp) AS a FROM p),
 x AS (SELECT volume, sum(CASE WHEN r = a THEN c ELSE 0 END)::BIGINT AS exact FROM e GROUP BY volume ORDER BY exact DESC, volume LIMIT 6) """
 

@@ -82,6 +82,15 @@ def greedy_cautious(spark, sf):
     return placement.greedy(pair(spark, sf, "page_tags", 0, 4)[0], SOURCE, FAR, 1.0, conservative=True, unit=64.0, max_rounds=3)
 
 
+@query("correlated_pairs", base("page_tags16", 0, 4) + ", x AS (SELECT volume, fp FROM vs WHERE system_id = 's0'), n AS (SELECT volume, count(*) AS n FROM x GROUP BY 1), p AS (SELECT a.volume AS a, b.volume AS b, count(*) AS s FROM x a JOIN x b ON a.fp = b.fp AND a.volume <> b.volume GROUP BY ALL),"
+       " j AS (SELECT a, b, round(s / (m.n + o.n - s), 4) AS j FROM p JOIN n m ON m.volume = a JOIN n o ON o.volume = b), t AS (SELECT a, b FROM j WHERE j >= 0.01 QUALIFY row_number() OVER (PARTITION BY a ORDER BY j DESC, b) = 1)"
+       " SELECT t.a AS volume, least(t.a, t.b) || '+' || greatest(t.a, t.b) AS unit FROM t JOIN t u ON u.a = t.b AND u.b = t.a")
+def correlated_pairs(spark, sf):
+    """Volumes of a system that are each other's best."""
+    vs = pair(spark, sf, "page_tags", 0, 4, by="mod16")[0]
+    return placement.mutual_pairs(vs.where(F.col("system_id") == SOURCE), 0.01)
+
+
 _GOAL = "(SELECT round(sum(z) / count(*) / 7.0) FROM (SELECT system_id, sum(comp_sum / comp_n)::BIGINT AS z FROM ss GROUP BY 1))"
 
 

@@ -264,21 +264,38 @@ def as_units(vs: DataFrame, units: DataFrame) -> DataFrame:
     return named.groupBy("system_id", "volume", "fp").agg(*sums, F.max("chunk_bytes").alias("chunk_bytes"))
 
 
-def correlated_units(vs: DataFrame, source: str, min_jaccard: float = 0.1) -> DataFrame:
-    """(volume, unit): each volume of the source beside the volume that it shares most with.
-
-    One row a volume pair is ranked, and a volume is in one unit at most: both ends
-    must be each other's best.
-    """
+def mutual_pairs(vs: DataFrame, min_jaccard: float) -> DataFrame:
+    """(volume, unit): pairs of volumes that are each other's best by shared hashes; one row a volume pair is ranked."""
     from dedupcap.operators.insights import overlap
 
-    near = overlap(vs.where(F.col("system_id") == source)).where(F.col("jaccard") >= min_jaccard)
+    near = overlap(vs).where(F.col("jaccard") >= min_jaccard)
     both = near.select(F.col("a").alias("v"), F.col("b").alias("p"), "jaccard").union(near.select("b", "a", "jaccard"))
     best = both.withColumn("_n", F.row_number().over(Window.partitionBy("v").orderBy(F.desc("jaccard"), "p"))).where("_n = 1").select("v", "p")
     mutual = best.join(best.toDF("p", "v"), ["v", "p"])
     return mutual.select(F.col("v").alias("volume"), F.concat_ws("+", F.least("v", "p"), F.greatest("v", "p")).alias("unit"))
 
 
+def correlated_units(vs: DataFrame, source: str, min_jaccard: float = 0.1, levels: int = 3) -> DataFrame:
+    """(volume, unit): groups of volumes of the source that share much and should move together.
+
+    Each level joins pairs that are each other's best, volumes or units of the level
+    before, so a unit has up to 2**levels volumes and a volume is in one unit at most.
+    """
+    now = vs.where(F.col("system_id") == source)
+    named = None
+    for _ in range(levels):
+        pairs = _checkpoint(mutual_pairs(now, min_jaccard))
+        if pairs.isEmpty():
+            break
+        now = _checkpoint(as_units(now, pairs))
+        if named is None:
+            named = pairs
+        else:
+            up = named.join(pairs.toDF("unit", "_up"), "unit", "left").select("volume", F.coalesce("_up", "unit").alias("unit"))
+            named = _checkpoint(up.union(pairs.join(named.select(F.col("unit").alias("volume")).distinct(), "volume", "left_anti")))
+    return vs.sparkSession.createDataFrame([], "volume string, unit string") if named is None else named
+
+
 def rescored(old: DataFrame, before: DataFrame, after: DataFrame, moved: str, source: str, factor: float, **scoring) -> DataFrame:
     """Scores behind a move, worked out anew only for volumes that share a hash with the moved one.
 
