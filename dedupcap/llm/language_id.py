@@ -15,11 +15,8 @@ repeated rows each get a row.
 from __future__ import annotations
 
 import re
-import sys
-import unicodedata
 import uuid
 from collections import Counter
-from functools import cache
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -33,6 +30,7 @@ SAMPLE_ROWS = 4000  # labelled documents of each language that its profile is co
 PROFILE = 400  # n-grams a profile ranks
 TOP = 300  # n-grams of a document that are compared, and those equal to the last
 UNKNOWN = "und"
+_WORDS = re.compile(r"[^\W\d_]+")
 _KEEP = 200_000
 
 
@@ -41,16 +39,16 @@ def grams(word: str) -> list[str]:
     return [*word, *(padded[k : k + n] for n in (2, 3) for k in range(len(padded) - n + 1))]
 
 
-@cache
-def _words() -> re.Pattern:
-    """Runs of letters: word characters but digits, the underscore and what Unicode puts in another category than L."""
-    inside = re.compile(r"[^\W\d_]")
-    others = "".join(c for c in map(chr, range(sys.maxunicode + 1)) if inside.match(c) and unicodedata.category(c)[0] != "L")
-    return re.compile(rf"[^\W\d_{re.escape(others)}]+")
-
-
 def word_counts(text: str | None) -> Counter:
-    return Counter(_words().findall(text.lower())) if text else Counter()
+    """Runs of letters, lower-cased. Few words hold another kind of word character (such as a fraction); those are cut there."""
+    if not text:
+        return Counter()
+    counts = Counter(_WORDS.findall(text.lower()))
+    for word in [w for w in counts if not w.isalpha()]:
+        n = counts.pop(word)
+        for part in "".join(c if c.isalpha() else " " for c in word).split():
+            counts[part] += n
+    return counts
 
 
 def train(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", sample_rows: int = SAMPLE_ROWS, size: int = PROFILE) -> dict[str, dict[str, int]]:
