@@ -28,13 +28,14 @@ def normal_epsilon(spark, sf):
     return g.select("n", F.round(bounds.normal_epsilon(F.col("n"), _Z), 6).alias("eps"))
 
 
-def inverted(name: str, rows: str, delta: float = bounds.DELTA) -> str:
+def inverted(name: str, rows: str, delta: float | str = bounds.DELTA) -> str:
     """Recursive CTE ``name`` (n, eps): the over-tail inverted by bisection in log eps, for a query of n."""
     lo, hi = bounds.LOG_EPS
+    delta = delta if isinstance(delta, str) else repr(delta)
     tail = "n * (exp((lo + hi) / 2) - (1 + exp((lo + hi) / 2)) * ln(1 + exp((lo + hi) / 2)))"
     return f"""{name}_b(n, lo, hi, k) AS (
   SELECT DISTINCT n::DOUBLE, {lo!r}::DOUBLE, {hi!r}::DOUBLE, 0 FROM ({rows}) WHERE n > 0 UNION ALL
-  SELECT n, CASE WHEN {tail} > ln({delta!r}) THEN (lo + hi) / 2 ELSE lo END, CASE WHEN {tail} > ln({delta!r}) THEN hi ELSE (lo + hi) / 2 END, k + 1 FROM {name}_b WHERE k < {bounds.STEPS}),
+  SELECT n, CASE WHEN {tail} > ln({delta}) THEN (lo + hi) / 2 ELSE lo END, CASE WHEN {tail} > ln({delta}) THEN hi ELSE (lo + hi) / 2 END, k + 1 FROM {name}_b WHERE k < {bounds.STEPS}),
 {name} AS (SELECT n, exp(hi) AS eps FROM {name}_b WHERE k = {bounds.STEPS})"""
 
 
@@ -61,6 +62,25 @@ def eps_inverted(spark, sf):
     return est.withColumn("eps", F.round(bounds.epsilon_of(F.col("est") / (UNIT * 8)), 6))
 
 
+@query("family_risk", _EST + f", {inverted('e', f'SELECT est / {UNIT * 8} AS n FROM z', '0.01 / (SELECT count(*) FROM z)')} SELECT volume, est, round(eps, 6) AS eps FROM z LEFT JOIN e ON n = est / {UNIT * 8}")
+def family_risk(spark, sf):
+    """Guarantees that hold for all volumes together with a risk of one in a hundred."""
+    vs, ss = pair(spark, sf, "doc_blocks", 3)
+    est = estimate.reclaimable(vs, ss, 8.0, ["volume"]).select("volume", F.col("bytes").alias("est"))
+    risk = est.agg((F.lit(0.01) / F.count("*")).alias("risk"))  # one row
+    return est.crossJoin(risk).select("volume", "est", F.round(bounds.epsilon_of(F.col("est") / (UNIT * 8), F.col("risk")), 6).alias("eps"))
+
+
+_FACTORS = (8192, 16384, 131072)
+
+
+@query("space_for_eps", "SELECT eps, factor, round(ln(0.0005) / (eps - (1 + eps) * ln(1 + eps)) * 8192 * factor / 1073741824, 4) AS gib FROM (VALUES " + ", ".join(f"({e}::DOUBLE)" for e in _EPS) + ") AS g(eps), (VALUES " + ", ".join(f"({f})" for f in _FACTORS) + ") AS h(factor)")
+def space_for_eps(spark, sf):
+    """The smallest space that is told to within a share, by factor: twice the factor needs twice the space."""
+    rows = spark.createDataFrame([(e, f) for e in _EPS for f in _FACTORS], "eps double, factor int")
+    return rows.withColumn("gib", F.round(bounds.units_at(F.col("eps"), 0.0005) * 8192 * F.col("factor") / 2**30, 4))
+
+
 _AT = "(ln({d!r}) / (e - (1 + e) * ln(1 + e)))"
 
 

@@ -163,6 +163,14 @@ def udtf_chunks(spark, sf):
     return spark.sql("SELECT b.item_id, c.position, c.content FROM bench_items b, LATERAL explode_chunks(b.text, 128) c")
 
 
+@query("sql_reclaimable", base("doc_blocks", 3) + f"SELECT system_id, volume, round(sum({GONE}) * 8)::BIGINT AS bytes FROM b GROUP BY ALL")
+def sql_reclaimable(spark, sf):
+    """The report of a SQL user, over the session's views."""
+    w = log(spark, sf, "doc_blocks")
+    service.Session(*sketch.sketches(w, 3), sketch.volume_meta(w), 3).register()
+    return spark.sql(service.sql_text("reclaimable", 3)).withColumn("bytes", F.round("bytes").cast("long"))
+
+
 _ASKED = (2.0e5, 1.0e6, 3.0e7)
 _SHARE = f"(ln({bounds.DELTA!r}) / (e - (1 + e) * ln(1 + e)))"
 

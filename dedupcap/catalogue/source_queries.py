@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from dedupcap.catalogue.registry import GONE, base, pair, query
+from dedupcap.catalogue.registry import GONE, base, kept, log, pair, query, writes
 from dedupcap.catalogue.stream_queries import _folder
 from dedupcap.operators import estimate, sketch
 from dedupcap.sources import export, packed, packed_source
@@ -48,6 +48,14 @@ def src_packed(spark, sf):
     return _fields(packed_source.load(spark, path), owners)
 
 
+@query("src_offline_scan", "WITH " + writes("supplier_rows") + f" SELECT volume, slice_id, fp, count(*)::BIGINT AS local_refs FROM w WHERE {kept(4)} GROUP BY ALL")
+def src_offline_scan(spark, sf):
+    """Collection from a write log at rest: the sample's range predicate reaches the files."""
+    path = f"{_folder(spark)}/log"
+    log(spark, sf, "supplier_rows").write.parquet(path)
+    return sketch.by_slice(spark.read.parquet(path), 4).select("volume", "slice_id", "fp", "local_refs")
+
+
 @query("src_bucketed", _REPORT)
 def src_bucketed(spark, sf):
     """Frozen sketches: joined on the hash where they lie."""

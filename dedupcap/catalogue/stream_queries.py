@@ -74,8 +74,8 @@ def event_sessions(spark, sf):
     return collect.sessions(event_log(spark, sf), 1, "30 minutes").select("volume", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "kept_writes")
 
 
-def _stream(spark, sf):
-    return as_changes(collect.read_stream(spark, f"{sf}/events.parquet*"))
+def _stream(spark, sf, max_files=None):
+    return as_changes(collect.read_stream(spark, f"{sf}/events.parquet*", max_files))
 
 
 def _folder(spark) -> str:
@@ -92,6 +92,12 @@ def stream_collect(spark, sf):
     return collect.run_to_table(collect.inline(_stream(spark, sf), 1), _folder(spark)).groupBy("volume").agg(F.count("*").alias("kept_writes"))
 
 
+@query("stream_throttled", f"WITH e AS ({CHANGES}) SELECT slice_id, count(*)::BIGINT AS kept_writes FROM e WHERE op = 'write' AND {kept(1)} GROUP BY slice_id")
+def stream_throttled(spark, sf):
+    """Collection of at most one file a trigger, so that extraction never takes a slice's whole bandwidth."""
+    return collect.run_to_table(collect.inline(_stream(spark, sf, 1), 1), _folder(spark)).groupBy("slice_id").agg(F.count("*").alias("kept_writes"))
+
+
 @query("stream_slice_state", f"WITH e AS ({CHANGES}) " + _NOW.format(source="e", keep=kept(1)))
 def stream_slice_state(spark, sf):
     """Live references from the signed deltas of the stateful stream."""

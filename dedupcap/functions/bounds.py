@@ -133,19 +133,23 @@ def _bisected(above: Callable[[Column], Column], lo: float, hi: float) -> Column
     return F.aggregate(F.sequence(F.lit(1), F.lit(STEPS)), F.struct(F.lit(lo).alias("lo"), F.lit(hi).alias("hi")), halve, lambda s: s["hi"])
 
 
-def epsilon_of(n: Column, delta: float = DELTA) -> Column:
-    """Smallest share eps whose over-tail at ``n`` units is at most delta; null for n <= 0 or null."""
+def _goal(delta: float | Column):
+    return F.log(delta) if isinstance(delta, Column) else math.log(delta)
+
+
+def epsilon_of(n: Column, delta: float | Column = DELTA) -> Column:
+    """Smallest share eps whose over-tail at ``n`` units is at most delta (a number or a column); null for n <= 0 or null."""
 
     def above(t: Column) -> Column:
         e = F.exp(t)
-        return n * (e - (1 + e) * F.log1p(e)) > math.log(delta)
+        return n * (e - (1 + e) * F.log1p(e)) > _goal(delta)
 
     return F.when(n > 0, F.exp(_bisected(above, *LOG_EPS)))
 
 
-def units_at(e: Column, delta: float = DELTA) -> Column:
+def units_at(e: Column, delta: float | Column = DELTA) -> Column:
     """Units of space at which the over-tail of the share e is delta."""
-    return math.log(delta) / (e - (1 + e) * F.log1p(e))
+    return _goal(delta) / (e - (1 + e) * F.log1p(e))
 
 
 def interval_of(estimate: Column, unit: float, delta: float = DELTA) -> Column:
