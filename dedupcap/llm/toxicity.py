@@ -14,7 +14,8 @@ Landmarks are learned: letter strings that many toxic training documents hold an
 clean ones do, chosen to cover as many toxic documents as possible.
 
 A unit that shares fewer than two gapped letter triples with every landmark counts as
-without kernel value (it would be close to 0), so only few units need the kernel. Long
+without kernel value (it would be close to 0), and so do values under ``LEAST_LIKE``, so
+only few units need the kernel and few documents are read sentence by sentence. Long
 units are read in overlapping pieces, so nothing is cut off. The bounded sample is
 fitted in one task of an executor; the driver receives the finished machine.
 
@@ -49,6 +50,7 @@ PIECE, STEP = 24, 12
 COVER = 6  # landmarks that a document may count for
 LEAST_SHARE, LEAST_DOCS = 0.005, 5  # of toxic documents that hold a landmark: share and number, at least
 USUAL = 0.1  # most that a landmark's share of clean documents may be of its share of toxic ones
+LEAST_LIKE = 0.35  # of a landmark's own kernel; less counts as nothing
 LIKE, SAME = 0.85, 0.99  # of a landmark's own kernel: a unit that is like it, and one that holds it
 POWER = 2  # of the normalised kernel; a power is a kernel too, and sharpens it
 AT_ONCE = 512  # units whose kernel is worked out at once
@@ -68,7 +70,7 @@ def _letter(code: int) -> int:
 
 
 _TABLE = np.array([_letter(k) for k in range(0x250)], np.uint8)
-_SENTENCE = re.compile(r"[.!?]+\s+|\n+")
+_ENDS = (".", "!", "?")
 _SINGLES = re.compile(r"(?<!\S)(?:\S[ \t.]){2,}\S(?!\S)")
 
 
@@ -84,6 +86,22 @@ def units(text: str | None) -> set[str]:
     return out
 
 
+def sentences(text: str | None) -> list[set[str]]:
+    """The units of each sentence: a line is cut behind words that end in a stop; joined runs stand alone."""
+    out = []
+    for line in text.lower().split("\n") if text else ():
+        words, start = line.split(), 0
+        for k, w in enumerate(words, 1):
+            if w.endswith(_ENDS):
+                out.append(set(words[start:k]))
+                start = k
+        if start < len(words):
+            out.append(set(words[start:]))
+        if sum(len(w) == 1 for w in words) >= 3:
+            out += [{m[0].replace(" ", "").replace("\t", "")} for m in _SINGLES.finditer(line)]
+    return out
+
+
 def _codes(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Letters of all words one after another, and each word's number of letters."""
     raw = np.frombuffer("\n".join(words).encode("utf-32-le", "surrogatepass"), np.uint32)
@@ -190,8 +208,9 @@ class Reader:
         best = np.zeros((len(near), len(self.landmarks)), np.float32)
         if pieces:
             np.maximum.at(best, np.array(owner, np.int64), likeness(pieces, self.landmarks))
+        best[best < LEAST_LIKE] = 0
         self.table.update(dict.fromkeys(words))
-        self.table.update((words[i], best[k]) for k, i in enumerate(near))
+        self.table.update((words[i], best[k]) for k, i in enumerate(near) if best[k].any())
 
     def know(self, words: set[str]) -> None:
         fresh = [w for w in words if w not in self.table]
@@ -201,7 +220,7 @@ class Reader:
         for at in range(0, len(fresh), 20_000):
             self.learn(fresh[at : at + 20_000])
 
-    def value(self, own: set[str]) -> np.ndarray | None:
+    def value(self, own) -> np.ndarray | None:
         """Likeness of a sentence with these units."""
         found = [v for v in map(self.table.__getitem__, own) if v is not None]
         return np.max(found, axis=0) if found else None
@@ -219,12 +238,9 @@ class Judge:
 
     def _margin(self, text: str | None, own: set[str]) -> float:
         best, table = self.machine.bias, self.reader.table
-        if any(table[u] is not None for u in own):
-            for sentence in map(units, _SENTENCE.split(text)):
-                fresh = [u for u in sentence if u not in table]  # a word cut at a sentence's end
-                self.reader.learn(fresh) if fresh else None
-                value = self.reader.value(sentence)
-                if value is not None:
+        if near := {u for u in own if table[u] is not None}:
+            for sentence in sentences(text):
+                if (held := sentence & near) and (value := self.reader.value(held)) is not None:
                     best = max(best, float(value**POWER @ self.machine.weights) + self.machine.bias)
         return best
 
@@ -326,18 +342,24 @@ def fit(toxic: list[Document], clean: list[Document]) -> Machine | None:
     values, vectors = np.linalg.eigh((gram / np.sqrt(np.outer(own, own))) ** POWER)
     whiten = vectors @ np.diag(1 / np.sqrt(np.maximum(values, 1e-3))) @ vectors.T
     bad, good = ([d**POWER for d in docs] for docs in (bad, good))
-    negative = np.unique(np.vstack([*good, np.zeros((1, len(landmarks)))]), axis=0)
+    # A clean sentence counts as often as it is met; those without kernel values are one row, with half of the weight.
+    negative, met = np.unique(np.vstack([*good, np.zeros((1, len(landmarks)))]), axis=0, return_counts=True)
+    none = ~negative.any(axis=1)
     like = [d[np.argmax(d[:, k])] for d in bad if len(d) for k in np.flatnonzero(d.max(axis=0) >= LIKE**POWER)]
     if not like:
         return None
-    variants = [np.insert(row[row > 0], k, _RARE) for row in landmarks for k in range(1, (row > 0).sum())]
-    variants = likeness(variants, landmarks) ** POWER
-    positive = np.vstack([np.unique(like, axis=0), variants])
-    best = np.argmax(positive, axis=1)
-    share = 1 / np.bincount(best, minlength=len(landmarks))[best]
-    x = np.vstack([positive, negative]) @ whiten
-    y = np.concatenate([np.ones(len(positive)), -np.ones(len(negative))])
-    weights, bias = _svm(x, y, np.concatenate([0.5 * share / share.sum(), np.full(len(negative), 0.5 / len(negative))]))
+    variants = likeness([np.insert(row[row > 0], k, _RARE) for row in landmarks for k in range(1, (row > 0).sum())], landmarks) ** POWER
+
+    def balanced(rows: np.ndarray, total: float) -> np.ndarray:
+        """Weights that give each landmark the same sum."""
+        best = np.argmax(rows, axis=1)
+        each = 1 / np.bincount(best, minlength=len(landmarks))[best]
+        return total * each / each.sum()
+
+    x = np.vstack([*like, variants, negative]) @ whiten
+    y = np.concatenate([np.ones(len(like) + len(variants)), -np.ones(len(negative))])
+    against = np.where(none, 0.25, 0.25 * met / max(1, met[~none].sum()))
+    weights, bias = _svm(x, y, np.concatenate([balanced(np.array(like), 0.25), balanced(variants, 0.25), against]))
     weights = whiten @ weights
     z = np.array([max(0.0, (d @ weights).max(initial=0.0)) + bias for d in [*bad, *good]])
     y = np.concatenate([np.ones(len(toxic)), np.zeros(len(clean))])
@@ -348,8 +370,8 @@ def fit(toxic: list[Document], clean: list[Document]) -> Machine | None:
 def letters_of(text: str | None) -> Document:
     """Sentences of a text as distinct letter strings of at least ``SHORTEST`` letters."""
     out = []
-    for sentence in _SENTENCE.split(text or ""):
-        if words := sorted(units(sentence)):
+    for sentence in sentences(text):
+        if words := sorted(sentence):
             letters, sizes = _codes(words)
             ends = np.cumsum(sizes)
             if own := sorted({spelled(letters[b - n : b]) for b, n in zip(ends, sizes, strict=True) if n >= SHORTEST}):
