@@ -422,6 +422,12 @@ def test_a_document_scores_as_its_worst_sentence():
     assert judge.margins([f"{calm} {rude} {calm}"]) == judge.margins([rude]) > judge.margins([calm * 50])
 
 
+@settings(max_examples=200, deadline=None)
+@given(st.text(alphabet="ab .!?\n\tI", max_size=60))
+def test_sentences_hold_the_units_of_the_text(text):
+    assert set().union(*toxicity.sentences(text)) == toxicity.units(text)
+
+
 def test_toxicity_edge_cases(spark, odd):
     none = spark.createDataFrame([], "doc_id long, toxic int")
     assert toxicity.train(odd, none) is None
