@@ -50,8 +50,9 @@ PIECE, STEP = 24, 12
 COVER = 6  # landmarks that a document may count for
 LEAST_SHARE, LEAST_DOCS = 0.005, 5  # of toxic documents that hold a landmark: share and number, at least
 USUAL = 0.1  # most that a landmark's share of clean documents may be of its share of toxic ones
-LEAST_LIKE = 0.35  # of a landmark's own kernel; less counts as nothing
+LEAST_LIKE = 0.45  # of a landmark's own kernel; less counts as nothing
 LIKE, SAME = 0.85, 0.99  # of a landmark's own kernel: a unit that is like it, and one that holds it
+INSERTED = 0.1  # weight of landmarks with a letter inserted, of 0.5 for all positives
 POWER = 2  # of the normalised kernel; a power is a kernel too, and sharpens it
 AT_ONCE = 512  # units whose kernel is worked out at once
 PREDICT_AT = 0.7
@@ -359,7 +360,7 @@ def fit(toxic: list[Document], clean: list[Document]) -> Machine | None:
     x = np.vstack([*like, variants, negative]) @ whiten
     y = np.concatenate([np.ones(len(like) + len(variants)), -np.ones(len(negative))])
     against = np.where(none, 0.25, 0.25 * met / max(1, met[~none].sum()))
-    weights, bias = _svm(x, y, np.concatenate([balanced(np.array(like), 0.25), balanced(variants, 0.25), against]))
+    weights, bias = _svm(x, y, np.concatenate([balanced(np.array(like), 0.5 - INSERTED), balanced(variants, INSERTED), against]))
     weights = whiten @ weights
     z = np.array([max(0.0, (d @ weights).max(initial=0.0)) + bias for d in [*bad, *good]])
     y = np.concatenate([np.ones(len(toxic)), np.zeros(len(clean))])
