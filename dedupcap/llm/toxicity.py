@@ -89,8 +89,9 @@ def units(text: str | None) -> set[str]:
 
 def sentences(text: str | None) -> list[set[str]]:
     """The units of each sentence: a line is cut behind words that end in a stop; joined runs stand alone."""
-    out = []
-    for line in text.lower().split("\n") if text else ():
+    out, low = [], (text or "").lower()
+    spelt = sum(len(w) == 1 for w in low.split()) >= 3
+    for line in low.split("\n"):
         words, start = line.split(), 0
         for k, w in enumerate(words, 1):
             if w.endswith(_ENDS):
@@ -98,7 +99,7 @@ def sentences(text: str | None) -> list[set[str]]:
                 start = k
         if start < len(words):
             out.append(set(words[start:]))
-        if sum(len(w) == 1 for w in words) >= 3:
+        if spelt:
             out += [{m[0].replace(" ", "").replace("\t", "")} for m in _SINGLES.finditer(line)]
     return out
 
