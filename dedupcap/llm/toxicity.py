@@ -48,7 +48,7 @@ LANDMARKS, SHORTEST, LONGEST = 32, 4, 10
 SAMPLE_TOXIC, SAMPLE_CLEAN = 1500, 3000  # labelled documents the machine is fitted on
 PIECE, STEP = 24, 12
 COVER = 6  # landmarks that a document may count for
-LEAST_SHARE, LEAST_DOCS = 0.005, 5  # of toxic documents that hold a landmark: share and number, at least
+LEAST_SHARE, LEAST_DOCS = 0.01, 5  # of toxic documents that hold a landmark: share and number, at least
 USUAL = 0.1  # most that a landmark's share of clean documents may be of its share of toxic ones
 LEAST_LIKE = 0.45  # of a landmark's own kernel; less counts as nothing
 LIKE, SAME = 0.85, 0.99  # of a landmark's own kernel: a unit that is like it, and one that holds it
@@ -71,7 +71,6 @@ def _letter(code: int) -> int:
 
 
 _TABLE = np.array([_letter(k) for k in range(0x250)], np.uint8)
-_ENDS = (".", "!", "?")
 _SINGLES = re.compile(r"(?<!\S)(?:\S[ \t.]){2,}\S(?!\S)")
 
 
@@ -82,26 +81,32 @@ def units(text: str | None) -> set[str]:
     low = text.lower()
     words = low.split()
     out = set(words)
-    if sum(len(w) == 1 for w in words) >= 3:
+    if has_spelt(words):
         out |= {m[0].replace(" ", "").replace("\t", "") for m in _SINGLES.finditer(low)}
     return out
 
 
+def line_sentences(line: str, spelt: bool) -> list[set[str]]:
+    """The units of a lower-cased line's sentences, which end behind words that end in a stop; joined runs stand alone."""
+    out, words, start = [], line.split(), 0
+    for k, w in enumerate(words, 1):
+        if w[-1] in ".!?":
+            out.append(set(words[start:k]))
+            start = k
+    if start < len(words):
+        out.append(set(words[start:]))
+    return out + [{m[0].replace(" ", "").replace("\t", "")} for m in _SINGLES.finditer(line)] if spelt else out
+
+
+def has_spelt(words: list[str]) -> bool:
+    """Whether enough single characters are there for a run of them."""
+    return list(map(len, words)).count(1) >= 3
+
+
 def sentences(text: str | None) -> list[set[str]]:
-    """The units of each sentence: a line is cut behind words that end in a stop; joined runs stand alone."""
-    out, low = [], (text or "").lower()
-    spelt = sum(len(w) == 1 for w in low.split()) >= 3
-    for line in low.split("\n"):
-        words, start = line.split(), 0
-        for k, w in enumerate(words, 1):
-            if w.endswith(_ENDS):
-                out.append(set(words[start:k]))
-                start = k
-        if start < len(words):
-            out.append(set(words[start:]))
-        if spelt:
-            out += [{m[0].replace(" ", "").replace("\t", "")} for m in _SINGLES.finditer(line)]
-    return out
+    low = (text or "").lower()
+    spelt = has_spelt(low.split())
+    return [own for line in low.split("\n") for own in line_sentences(line, spelt)]
 
 
 def _codes(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -241,9 +246,13 @@ class Judge:
     def _margin(self, text: str | None, own: set[str]) -> float:
         best, table = self.machine.bias, self.reader.table
         if near := {u for u in own if table[u] is not None}:
-            for sentence in sentences(text):
-                if (held := sentence & near) and (value := self.reader.value(held)) is not None:
-                    best = max(best, float(value**POWER @ self.machine.weights) + self.machine.bias)
+            low = text.lower()
+            spelt = has_spelt(low.split())
+            for line in low.split("\n"):
+                if spelt or any(u in line for u in near):
+                    for sentence in line_sentences(line, spelt):
+                        if (held := sentence & near) and (value := self.reader.value(held)) is not None:
+                            best = max(best, float(value**POWER @ self.machine.weights) + self.machine.bias)
         return best
 
 
