@@ -2,11 +2,12 @@
 
 Each round scores every (volume, target) of the full source system by freed bytes
 over needed bytes plus a penalty that keeps small volumes from winning, moves the
-best and goes on until enough is freed. Sketches stay distributed; the best ``BATCH``
-volumes come to the driver with at most ``BATCH_HASHES`` hashes, and rounds are played
-there as long as no other volume's score can have changed or be the best. The state
-is written to the shared checkpoint folder after each batch, so lineage stays short and
-a lost executor costs no round.
+best and goes on until enough is freed. Sketches stay distributed; hashes with the same
+holders are folded there, and what is left, a few numbers a volume, comes to the driver,
+where all rounds are played. If there are more than ``BATCH_LINKS`` of those, only the best
+volumes come, and rounds are played as long as no other volume's score can have changed or
+be the best; then the state is written to the shared checkpoint folder, so lineage stays
+short and a lost executor costs no round.
 """
 
 from __future__ import annotations
@@ -14,19 +15,21 @@ from __future__ import annotations
 import math
 import tempfile
 import warnings
-from collections import defaultdict
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dedupcap.operators import estimate
 from dedupcap.operators.sketch import system_sketch
 
-BATCH, BATCH_HASHES = 256, 200_000  # volumes and hashes of one batch of rounds
+BATCH, BATCH_LINKS = 500_000, 2_000_000  # volumes, and their links to sets of holders, that the driver takes at once
+SMALL = 200_000  # hashes that are broadcast
 PLAN = "round int, volume string, source string, target string, freed long, needed long"
 
 
-def _checkpoint(df: DataFrame) -> DataFrame:
+def checkpoint(df: DataFrame) -> DataFrame:
     """Reliable checkpoint in the cluster's folder; a local one only in local mode with none set."""
     spark, sc = df.sparkSession, df.sparkSession.sparkContext
     if not sc.getCheckpointDir():
@@ -86,86 +89,166 @@ def _key(score: float | None, freed: int, volume: str, target: str) -> tuple:
     return (score is not None, -freed if score is None else 0, 0.0 if score is None else -score, volume, target)
 
 
-def _score(freed: int, needed: int, weight: float, penalty: float, conservative: bool, unit: float) -> float | None:
-    """The score of ``scores`` for one move."""
-    gain, cost = float(freed), float(needed)
+def _score(gain, need, weight, penalty: float, conservative: bool, unit: float):
+    """The score of ``scores`` for arrays of moves; infinite where nothing is needed."""
+    cost = need
     if conservative:
-        gain, cost = gain - math.sqrt(gain * unit), cost + math.sqrt(max(0.0, cost) * unit)
+        gain, cost = gain - np.sqrt(gain * unit), cost + np.sqrt(np.maximum(0.0, cost) * unit)
     cost = cost * weight + penalty
-    return gain / cost if cost > 0 else None
+    return np.where(cost > 0, gain / np.where(cost > 0, cost, 1.0), np.inf)
 
 
 class _Batch:
-    """The best volumes of the source, the hashes they hold, and what else is known of those.
+    """Volumes of the source, the sets of holders they belong to, and what else is known of those.
 
-    Holds only between moves, when each chunk has one copy a system.
+    Hashes that the same volumes hold and that lie in the same systems are one link a volume, with
+    their bytes; each link costs a few additions in the whole plan, when its hashes reach a target or
+    are down to one holder. Holds only while each chunk has one copy a system.
     """
 
-    def __init__(self, moves, held, factor: float, score):
-        self.factor, self.score = factor, score
-        self.weight = {(r.volume, r.target): r.transfer_weight for r in moves}
-        self.rows = {(r.volume, r.target): (r.freed, r.needed, r.score) for r in moves}
-        self.targets = defaultdict(set)
-        for v, t in self.rows:
-            self.targets[v].add(t)
-        self.own: dict[str, dict[str, float]] = defaultdict(dict)
-        self.holders: dict[str, set[str]] = defaultdict(set)
-        self.count: dict[str, int] = {}
-        self.there: dict[str, set[str]] = {}
-        for r in held:
-            self.own[r.volume][r.fp] = r.c
-            self.holders[r.fp].add(r.volume)
-            self.count[r.fp], self.there[r.fp] = r.holders, set(r.there)
-
-    def best(self) -> tuple[tuple, str, str] | None:
-        keys = [(_key(s, freed, v, t), v, t) for (v, t), (freed, _, s) in self.rows.items() if freed > 0]
-        return min(keys, default=None)
-
-    def move(self, volume: str, target: str) -> bool:
+    BLOCK = 256  # volumes whose best one is remembered
+
+    def __init__(self, held, targets: list[str], factor: float, weight: dict[str, float], score, candidates: list[str] | None):
+        """``held``: Arrow rows (volume, links of k0, k1, m, there, c); ``score`` of (gain, need, weight) as arrays."""
+        names = held["volume"].to_pylist()
+        order = np.array(sorted(range(len(names)), key=names.__getitem__), dtype=np.int64)
+        lists = held["links"].combine_chunks().take(pa.array(order))
+        links = lists.flatten()
+        part = {f: links.field(f) for f in ("k0", "k1", "m", "there", "c")}
+        self.names, self.targets, self.factor, self.score = [names[k] for k in order], targets, factor, score
+        self.weight = np.array([weight.get(t, 1.0) for t in targets])
+        sizes = lists.value_lengths().to_numpy(zero_copy_only=False)
+        self.off = np.concatenate(([0], np.cumsum(sizes)))
+        self.vol = np.repeat(np.arange(len(names), dtype=np.int32), sizes)
+        self.c = part["c"].to_numpy(zero_copy_only=False)
+        keys = np.empty(len(self.vol), dtype=[("k0", "i8"), ("k1", "i8")])
+        keys["k0"], keys["k1"] = (part[k].to_numpy(zero_copy_only=False) for k in ("k0", "k1"))
+        _, first, at = np.unique(keys, return_index=True, return_inverse=True)
+        self.cls = at.astype(np.int32).ravel()
+        self.by_cls = np.argsort(self.cls, kind="stable").astype(np.int32)
+        self.inside = np.bincount(self.cls, minlength=len(first))
+        self.cls_off = np.concatenate(([0], np.cumsum(self.inside)))
+        self.count = part["m"].to_numpy(zero_copy_only=False)[first].copy()
+        flags = "".join(part["there"].take(pa.array(first)).to_pylist()).encode()
+        self.there = np.frombuffer(flags, dtype=np.uint8).reshape(len(first), len(targets)) == ord("1")
+        c = self.c.astype(np.longdouble)  # sums are whole bytes for all practical purposes, whatever their order
+        self.freed = np.add.reduceat(np.where(self.count[self.cls] == 1, c, 0), self.off[:-1])
+        self.need = np.stack([np.add.reduceat(np.where(self.there[self.cls, t], 0, c), self.off[:-1]) for t in range(len(targets))], axis=1)
+        movable = set(self.names if candidates is None else candidates)
+        self.open, self.here = np.array([v in movable for v in self.names]), np.ones(len(names), dtype=bool)
+        blocks = -(-len(names) // self.BLOCK)
+        self.top, self.tie = np.full(blocks * self.BLOCK, -np.inf), np.zeros(blocks * self.BLOCK)
+        self.goal = np.zeros(len(names), dtype=np.int32)
+        self.block_top, self.block_tie, self.block_best = np.full(blocks, -np.inf), np.zeros(blocks), np.zeros(blocks, dtype=np.int64)
+        self._rescore(np.arange(len(names)))
+
+    def _whole(self, x):
+        return np.floor(x * self.factor + 0.5).astype(np.float64)
+
+    def _rescore(self, volumes) -> None:
+        """Each volume's best target, and the best volume of each of their blocks, in the order of ``pick``."""
+        freed = self._whole(self.freed[volumes])
+        s = self.score(freed[:, None], self._whole(self.need[volumes]), self.weight)
+        self.goal[volumes] = goal = s.argmax(axis=1)
+        s = s[np.arange(len(volumes)), goal]
+        may = self.open[volumes] & (freed > 0)
+        self.top[volumes], self.tie[volumes] = np.where(may, s, -np.inf), np.where(may & np.isposinf(s), freed, 0.0)
+        b = np.unique(volumes // self.BLOCK)
+        top = self.top.reshape(-1, self.BLOCK)[b]
+        tie = np.where(top == top.max(axis=1, keepdims=True), self.tie.reshape(-1, self.BLOCK)[b], -1.0)
+        self.block_top[b], self.block_tie[b], self.block_best[b] = top.max(axis=1), tie.max(axis=1), b * self.BLOCK + tie.argmax(axis=1)
+
+    def best(self) -> tuple[int, tuple, int, int] | None:
+        """(volume's number, its key, freed, needed) of the best move."""
+        top = self.block_top.max(initial=-np.inf)
+        if np.isneginf(top):
+            return None
+        v = int(self.block_best[np.where(self.block_top == top, self.block_tie, -1.0).argmax()])
+        freed, needed = int(self._whole(self.freed[v])), int(self._whole(self.need[v, self.goal[v]]))
+        return v, _key(None if np.isposinf(top) else float(top), freed, self.names[v], self.targets[self.goal[v]]), freed, needed
+
+    def _holders(self, classes):
+        """Links of sets, of the volumes that are still there."""
+        starts, n = self.cls_off[classes], self.cls_off[classes + 1] - self.cls_off[classes]
+        links = self.by_cls[np.repeat(starts - np.cumsum(n) + n, n) + np.arange(n.sum())]
+        return links[self.here[self.vol[links]]]
+
+    def move(self, v: int) -> bool:
         """Whether the scores of all volumes outside the batch are as before."""
-        safe, changed = True, set()
-        for fp in self.own.pop(volume):
-            self.holders[fp].discard(volume)
-            self.count[fp] -= 1
-            new, left = target not in self.there[fp], self.count[fp]
-            self.there[fp].add(target)
-            if left and (new or left == 1):
-                safe &= left == len(self.holders[fp])
-                changed |= self.holders[fp]
-        for t in self.targets.pop(volume):
-            del self.rows[volume, t]
-        whole = lambda x: math.floor(x * self.factor + 0.5)
-        for v in changed:
-            own = self.own[v]
-            freed = whole(math.fsum(c for fp, c in own.items() if self.count[fp] == 1))
-            for t in self.targets[v]:
-                needed = whole(math.fsum(c for fp, c in own.items() if t not in self.there[fp]))
-                self.rows[v, t] = (freed, needed, self.score(freed, needed, self.weight[v, t]))
-        return safe
-
-
-def _batch(vs: DataFrame, scored: DataFrame, source: str, factor: float, score, batch: int) -> tuple[_Batch, tuple | None] | None:
-    """The best volumes and the key of the best move of any other; None where they hold too much for the driver."""
+        t, own = self.goal[v], self.cls[self.off[v] : self.off[v + 1]]
+        self.open[v] = self.here[v] = False
+        self.count[own] -= 1
+        self.inside[own] -= 1
+        fresh = own[(self.count[own] > 0) & ~self.there[own, t]]
+        alone = own[self.count[own] == 1]
+        self.there[own, t] = True
+        nearer, freeing = self._holders(fresh), self._holders(alone)
+        np.subtract.at(self.need, (self.vol[nearer], t), self.c[nearer])
+        np.add.at(self.freed, self.vol[freeing], self.c[freeing])
+        self._rescore(np.unique(np.concatenate((self.vol[nearer], self.vol[freeing], [v])).astype(np.int64)))
+        changed = np.concatenate((fresh, alone))
+        return bool((self.count[changed] == self.inside[changed]).all())
+
+
+def _links(vs: DataFrame, source: str, targets: list[str]) -> DataFrame:
+    """(volume, k0, k1, m, there, copies, c): the source's volumes and the sets of holders of their hashes.
+
+    A set is told by its number of volumes ``m``, two 64-bit sums of their names' hashes, and one
+    digit a target, 1 where that has the hashes already; ``c`` is what the volume has in it.
+    """
+    here = F.col("system_id") == source
+    own = lambda c: F.when(here, c)
+    sums = [F.bit_xor(own(F.xxhash64(F.lit(k), "volume"))).alias(f"x{k}") for k in (0, 1)]
+    around = vs.groupBy("fp").agg(F.count(own(F.lit(1))).alias("m"), F.sum(own(F.col("phys"))).alias("copies"), *sums, F.collect_set("system_id").alias("at")).where("m > 0")
+    there = F.concat(*[F.when(F.array_contains("at", t), "1").otherwise("0") for t in targets])
+    sets = around.select("fp", "m", "copies", there.alias("there"), "x0", "x1").withColumns({f"k{k}": F.xxhash64(F.lit(k), "m", "there", f"x{k}") for k in (0, 1)})
+    mine = vs.where(here).select("volume", "fp", estimate.comp().alias("c")).join(sets, "fp")
+    return mine.groupBy("volume", "k0", "k1", "m", "there").agg(F.max("copies").alias("copies"), F.sum("c").alias("c"))
+
+
+def _best_volumes(scored: DataFrame, links: DataFrame, batch: int) -> tuple[list[str], tuple | None]:
+    """As many of the best volumes as the driver takes, and the key of the best move of any other."""
     order = F.struct(F.col("score").isNotNull().alias("s"), F.when(F.col("score").isNull(), -F.col("freed")).otherwise(0).alias("f"), F.when(F.col("score").isNotNull(), -F.col("score")).otherwise(0.0).alias("g"), "volume", "target")
-    sizes = vs.where(F.col("system_id") == source).groupBy("volume").agg(F.count("*").alias("n"))
-    first = scored.where("freed > 0").groupBy("volume").agg(F.min(order).alias("key")).join(sizes, "volume").orderBy("key").limit(batch + 1).collect()
-    n, total = 0, 0
-    for r in first[:batch]:
-        if (total := total + r.n) > BATCH_HASHES:
-            break
-        n += 1
-    if n < 2:
+    sizes = links.groupBy("volume").agg(F.count("*").alias("n"))
+    first = scored.where("freed > 0").groupBy("volume").agg(F.min(order).alias("key")).join(sizes, "volume").orderBy("key").limit(batch + 1).select("key.*", "n").toArrow()
+    n = min(batch, int((np.cumsum(first["n"].to_numpy()) <= BATCH_LINKS).sum()))
+    other = tuple(first.slice(n, 1).drop(["n"]).to_pylist()[0].values()) if n < first.num_rows else None
+    return first["volume"].slice(0, n).to_pylist(), other
+
+
+def _batch(vs: DataFrame, source: str, factor: float, penalty: float, batch: int, begun: bool, candidates, scoring: dict) -> tuple[_Batch, tuple | None, bool] | None:
+    """State of all volumes of the source, or of the best ones, the key of the best move of any other, and whether it holds all.
+
+    None where the round is one for the cluster: a volume lies in several systems, a chunk in several copies (sketches
+    with a cap, before the first move), or two volumes are too much for the driver.
+    """
+    targets = sorted(r.system_id for r in vs.select("system_id").distinct().collect() if r.system_id != source)  # one row a system
+    if not targets:
+        return None
+    links = checkpoint(_links(vs, source, targets))
+    size = links.agg(F.count("*").alias("n"), F.count_distinct("volume").alias("volumes"), F.min("copies").alias("least"), F.max("copies").alias("most")).first()
+    if size.n == 0 or not begun and (size.least, size.most) != (1, 1):
         return None
-    names = [r.volume for r in first[:n]]
-    chosen = F.broadcast(vs.sparkSession.createDataFrame([(v,) for v in names], "volume string"))
-    if not vs.where(F.col("system_id") != source).join(chosen, "volume", "left_semi").isEmpty():
-        return None  # volumes of several systems move round by round
-    mine = vs.where(F.col("system_id") == source).join(chosen, "volume", "left_semi")
-    around = vs.join(mine.select("fp").distinct(), "fp", "left_semi").groupBy("fp").agg(F.sum((F.col("system_id") == source).cast("long")).alias("holders"), F.collect_set("system_id").alias("there"))
-    held = mine.select("volume", "fp", estimate.comp().alias("c")).join(around, "fp").collect()
-    weight = F.col("transfer_weight") if "transfer_weight" in scored.columns else F.lit(1.0)
-    moves = scored.join(chosen, "volume", "left_semi").select("volume", "target", "freed", "needed", "score", weight.alias("transfer_weight")).collect()
-    return _Batch(moves, held, factor, score), tuple(first[n].key) if n < len(first) else None
+    spread = vs.groupBy("volume").agg(F.min("system_id").alias("a"), F.max("system_id").alias("b"), F.max((F.col("system_id") == source).cast("int")).alias("mine")).where("a <> b and mine = 1")
+    if not spread.isEmpty():
+        return None
+    whole, other = size.n <= BATCH_LINKS and size.volumes <= batch, None
+    if not whole:
+        scored = _scored(vs, source, factor, penalty, candidates, scoring)
+        names, other = _best_volumes(checkpoint(scored), links, batch)
+        if len(names) < 2:
+            return None
+        links = links.join(F.broadcast(vs.sparkSession.createDataFrame(pa.table({"volume": names}))), "volume", "left_semi")
+    held = links.groupBy("volume").agg(F.collect_list(F.struct("k0", "k1", "m", "there", "c")).alias("links")).toArrow()
+    weight = scoring.get("weight")
+    given = [] if weight is None else weight.where(F.col("source") == source).groupBy("target").agg(F.min(F.coalesce("transfer_weight", F.lit(1.0))).alias("w")).collect()  # one row a system
+    score = lambda gain, need, w: _score(gain, need, w, penalty, scoring.get("conservative", False), scoring.get("unit", 0.0))
+    return _Batch(held, targets, factor, {r.target: r.w for r in given}, score, candidates), other, whole
+
+
+def _scored(vs: DataFrame, source: str, factor: float, penalty: float, candidates: list[str] | None, scoring: dict) -> DataFrame:
+    s = scores(vs, source, factor, penalty, **scoring)
+    return s if candidates is None else s.where(F.col("volume").isin(candidates))
 
 
 def greedy(vs: DataFrame, source: str, wanted: int, factor: float, penalty: float = 0.0, max_rounds: int | None = None, candidates: list[str] | None = None, batch: int = BATCH, **scoring) -> DataFrame:
@@ -173,39 +256,55 @@ def greedy(vs: DataFrame, source: str, wanted: int, factor: float, penalty: floa
 
     ``candidates`` limits the volumes that may move. A plan that ``max_rounds`` cuts short warns.
     """
+    return greedy_each(vs, [source], wanted, factor, penalty, max_rounds, candidates, batch, **scoring)
+
+
+def greedy_each(vs: DataFrame, sources: list[str], wanted: int, factor: float, penalty: float = 0.0, max_rounds: int | None = None, candidates: list[str] | None = None, batch: int = BATCH, checkpointed: bool = False, **scoring) -> DataFrame:
+    """The plan of ``greedy`` out of each of the sources, each from the sketches as given."""
     spark = vs.sparkSession
-    vs = _checkpoint(vs)
+    vs = vs if checkpointed else checkpoint(vs)
+    columns: list[list] = [[] for _ in range(8)]
+    for source in sources:
+        freed = needed = 0
+        for n, (volume, target, gain, need) in enumerate(_plan(vs, source, wanted, factor, penalty, max_rounds, candidates, batch, scoring)):
+            freed, needed = freed + gain, needed + need
+            for column, x in zip(columns, (n + 1, volume, source, target, gain, need, freed, needed), strict=True):
+                column.append(x)
+    types = {"round": pa.int32(), "volume": pa.string(), "source": pa.string(), "target": pa.string(), **dict.fromkeys(("freed", "needed", "cum_freed", "cum_needed"), pa.int64())}
+    return spark.createDataFrame(pa.table([pa.array(c, t) for c, t in zip(columns, types.values(), strict=True)], names=list(types)))
+
+
+def _plan(vs: DataFrame, source: str, wanted: int, factor: float, penalty: float, max_rounds: int | None, candidates: list[str] | None, batch: int, scoring: dict) -> list[tuple[str, str, int, int]]:
+    """(volume, target, freed, needed) of each round; ``vs`` is checkpointed."""
     plan, freed = [], 0
     most = math.inf if max_rounds is None else max_rounds
-    score = lambda f, n, w: _score(f, n, w, penalty, scoring.get("conservative", False), scoring.get("unit", 0.0))
     while freed < wanted and len(plan) < most:
-        scored = scores(vs, source, factor, penalty, **scoring)
-        scored = scored if candidates is None else scored.where(F.col("volume").isin(candidates))
-        # The first move may merge copies (sketches with a cap); from then on a chunk has one copy a system.
-        several = _batch(vs, _checkpoint(scored), source, factor, score, batch) if plan and batch > 1 and most - len(plan) > 1 else None
+        several = _batch(vs, source, factor, penalty, batch, bool(plan), candidates, scoring) if batch > 1 and most - len(plan) > 1 else None
         moves = {}
         if several is None:
-            best = pick(scored.where("freed > 0")).first()
+            best = pick(_scored(vs, source, factor, penalty, candidates, scoring).where("freed > 0")).first()
             if best is not None:
                 moves[best.volume] = best.target
-                plan.append((len(plan) + 1, best.volume, best.source, best.target, best.freed, best.needed))
+                plan.append((best.volume, best.target, best.freed, best.needed))
                 freed += best.freed
         else:
-            state, other = several
-            while freed < wanted and len(plan) < most and (best := state.best()) and (other is None or best[0] < other):
-                _, volume, target = best
-                gain, needed, _ = state.rows[volume, target]
-                moves[volume] = target
-                plan.append((len(plan) + 1, volume, source, target, gain, needed))
+            state, other, whole = several
+            while freed < wanted and len(plan) < most and (best := state.best()) and (other is None or best[1] < other):
+                v, _, gain, needed = best
+                moves[state.names[v]] = target = state.targets[state.goal[v]]
+                plan.append((state.names[v], target, gain, needed))
                 freed += gain
-                if not state.move(volume, target):
+                if not state.move(v) and not whole:
                     break
+            if whole:
+                break
         if not moves:
             break
-        vs = _checkpoint(apply_moves(vs, moves))
+        if freed < wanted and len(plan) < most:
+            vs = checkpoint(apply_moves(vs, moves))
     if freed < wanted and max_rounds is not None and len(plan) >= max_rounds:
-        warnings.warn(f"plan stopped after {max_rounds} rounds with {freed} of {wanted} bytes freed", stacklevel=2)
-    return progress(spark.createDataFrame(plan, PLAN))
+        warnings.warn(f"plan stopped after {max_rounds} rounds with {freed} of {wanted} bytes freed", stacklevel=4)
+    return plan
 
 
 def progress(plan: DataFrame) -> DataFrame:
@@ -237,7 +336,7 @@ def rebalance(vs: DataFrame, factor: float, max_rounds: int | None = None, toler
     One that ``max_rounds`` cuts short warns.
     """
     spark = vs.sparkSession
-    vs = _checkpoint(vs)
+    vs = checkpoint(vs)
     plan = []
     while True:
         sizes = {r.system_id: r.bytes for r in estimate.standalone_space(system_sketch(vs), factor, ["system_id"]).collect()}  # one row a system
@@ -253,7 +352,7 @@ def rebalance(vs: DataFrame, factor: float, max_rounds: int | None = None, toler
         if best is None:
             break
         plan.append((len(plan) + 1, best.volume, best.source, best.target, best.freed, best.needed))
-        vs = _checkpoint(apply_move(vs, best.volume, best.target))
+        vs = checkpoint(apply_move(vs, best.volume, best.target))
     return progress(spark.createDataFrame(plan, PLAN))
 
 
@@ -284,15 +383,15 @@ def correlated_units(vs: DataFrame, source: str, min_jaccard: float = 0.1, level
     now = vs.where(F.col("system_id") == source)
     named = None
     for _ in range(levels):
-        pairs = _checkpoint(mutual_pairs(now, min_jaccard))
+        pairs = checkpoint(mutual_pairs(now, min_jaccard))
         if pairs.isEmpty():
             break
-        now = _checkpoint(as_units(now, pairs))
+        now = checkpoint(as_units(now, pairs))
         if named is None:
             named = pairs
         else:
             up = named.join(pairs.toDF("unit", "_up"), "unit", "left").select("volume", F.coalesce("_up", "unit").alias("unit"))
-            named = _checkpoint(up.union(pairs.join(named.select(F.col("unit").alias("volume")).distinct(), "volume", "left_anti")))
+            named = checkpoint(up.union(pairs.join(named.select(F.col("unit").alias("volume")).distinct(), "volume", "left_anti")))
     return vs.sparkSession.createDataFrame([], "volume string, unit string") if named is None else named
 
 
@@ -318,8 +417,8 @@ def greedy_incremental(vs: DataFrame, source: str, wanted: int, factor: float, m
     the sketches are read from where they lie, with a table of moves beside them.
     """
     spark = vs.sparkSession
-    vs = _checkpoint(apply_moves(vs, {}))
-    old = _checkpoint(scores(vs, source, factor, **scoring))
+    vs = checkpoint(apply_moves(vs, {}))
+    old = checkpoint(scores(vs, source, factor, **scoring))
     plan, freed, moves = [], 0, {}
     while freed < wanted and (max_rounds is None or len(plan) < max_rounds):
         best = pick(old.where("freed > 0")).first()
@@ -331,13 +430,13 @@ def greedy_incremental(vs: DataFrame, source: str, wanted: int, factor: float, m
         moves[best.volume] = best.target
         touched = before.where(F.col("volume") == best.volume).select("fp")
         now = _moved(vs, moves)
-        old = _checkpoint(rescored(old, before, one_copy(now, touched), best.volume, source, factor, **scoring))
+        old = checkpoint(rescored(old, before, one_copy(now, touched), best.volume, source, factor, **scoring))
     return progress(spark.createDataFrame(plan, PLAN))
 
 
 def one_copy(vs: DataFrame, touched: DataFrame) -> DataFrame:
     """Sketches in which each chunk counts as one copy a system, whichever volume holds it; ``touched`` hashes may have met a copy."""
-    holders = vs.join(F.broadcast(touched) if touched.count() <= BATCH_HASHES else touched, "fp", "left_semi")
+    holders = vs.join(F.broadcast(touched) if touched.count() <= SMALL else touched, "fp", "left_semi")
     first = holders.groupBy("system_id", "fp").agg(F.min("volume").alias("_first"))
     both = vs.join(first, ["system_id", "fp"], "left")
     return both.withColumn("phys", F.when(F.col("_first").isNull(), F.col("phys")).otherwise((F.col("volume") == F.col("_first")).cast("long"))).select(vs.columns)

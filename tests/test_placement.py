@@ -38,3 +38,39 @@ def test_registered_plans_reach_their_goal(spark, small):
     sizes = [r.bytes for r in estimate.standalone_space(sketch.system_sketch(vs), 1.0, ["system_id"]).collect()]
     for s in ("s0", "s1", "s2", "s3"):
         assert max(r.cum_freed for r in plans if r.source == s) >= round(sum(sizes) / 4 / 7)
+
+
+def _chain(spark, n=300):
+    """Volumes that share a hash with the next one, one with all, and sizes that are no whole numbers."""
+    rows = [("s1" if k % 10 == 5 else "s0", f"v{k:03}", fp, size, 3) for k in range(n) for fp, size in ((f"own{k}", 100 + 37 * k % 101), (f"next{k}", 50 + k % 7), (f"next{k - 1}", 50 + (k - 1) % 7), ("all", 1000), (f"few{k % 9}", 77))]
+    raw = spark.createDataFrame(rows, "system_id string, volume string, fp string, comp_sum long, comp_n long").selectExpr("*", "1L AS refs", "100L AS chunk_bytes")
+    return sketch.with_copies(raw)
+
+
+def test_rounds_cost_no_jobs(spark):
+    """A plan of some 250 rounds takes as few jobs as a short one, and its rounds are those of the cluster."""
+    vs, sc = _chain(spark), spark.sparkContext
+    sc.setJobGroup("plan", "plan")
+    plan = [tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0).collect()]
+    jobs = len(sc.statusTracker().getJobIdsForGroup("plan"))
+    sc.setJobGroup("", "")
+    assert len(plan) > 200 and jobs < 60
+    assert plan[:3] == [tuple(r) for r in placement.greedy(vs, "s0", sum(r[4] for r in plan[:3]), 1.0, batch=1).collect()]
+
+
+def test_batches_of_the_best_volumes(spark, monkeypatch):
+    """Where the driver takes only some of the volumes, the plan is the same."""
+    vs = _chain(spark, 20)
+    weight = spark.createDataFrame([("s0", "s1", 3.0)], "source string, target string, transfer_weight double")
+    for options in ({"weight": weight, "penalty": 10.0}, {"candidates": [f"v{k:03}" for k in range(0, 20, 3)]}):
+        whole = [tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0, **options).collect()]
+        monkeypatch.setattr(placement, "BATCH_LINKS", 30)
+        assert [tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0, **options).collect()] == whole and len(whole) > 3
+        monkeypatch.undo()
+
+
+def test_plans_out_of_several_systems(spark, small):
+    """Each starts from the sketches as given."""
+    vs = sketch.sketches(fixtures.in_systems(fixtures.page_tags(spark, small), 4), 0)[0]
+    each = [tuple(r) for r in placement.greedy_each(vs, ["s1", "s2"], 3000, 1.0).collect()]
+    assert each == [tuple(r) for s in ("s1", "s2") for r in placement.greedy(vs, s, 3000, 1.0).collect()]
