@@ -6,8 +6,6 @@ queries, merges by workers, plans) are in ``bench.py``.
 
 from __future__ import annotations
 
-from functools import reduce
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -68,14 +66,18 @@ def factor_ladder(spark: SparkSession, sf_dir: str, k: int = 1, levels: int = 6,
 
 def migration(spark: SparkSession, sf_dir: str, k: int = 0, fixture: str = "page_tags", source: str = "s0", share: float = 1 / 7, max_rounds: int | None = None, **options) -> DataFrame:
     """Greedy plan out of one of four systems until a share of the mean system is freed."""
-    vs = sketch.sketches(_log(spark, sf_dir, fixture, 4, **options), k)[0]
-    sizes = [r.bytes for r in estimate.standalone_space(sketch.system_sketch(vs), 2.0**k, ["system_id"]).collect()]  # four rows
-    return placement.greedy(vs, source, round(share * sum(sizes) / len(sizes)), 2.0**k, max_rounds=max_rounds)
+    return _migrations(spark, sf_dir, k, fixture, [source], share, max_rounds, **options)
 
 
 def migrations(spark: SparkSession, sf_dir: str, k: int = 0, fixture: str = "page_tags", share: float = 1 / 7, **options) -> DataFrame:
     """The same plan out of each of the four systems."""
-    return reduce(DataFrame.unionAll, (migration(spark, sf_dir, k, fixture, f"s{n}", share, **options) for n in range(4)))
+    return _migrations(spark, sf_dir, k, fixture, [f"s{n}" for n in range(4)], share, **options)
+
+
+def _migrations(spark, sf_dir, k, fixture, sources, share, max_rounds=None, **options) -> DataFrame:
+    vs = placement.checkpoint(sketch.sketches(_log(spark, sf_dir, fixture, 4, **options), k)[0])
+    sizes = [r.bytes for r in estimate.standalone_space(sketch.system_sketch(vs), 2.0**k, ["system_id"]).collect()]  # four rows
+    return placement.greedy_each(vs, sources, round(share * sum(sizes) / len(sizes)), 2.0**k, max_rounds=max_rounds, checkpointed=True)
 
 
 def unique_gap(spark: SparkSession, sf_dir: str, k: int = 0, fixture: str = "band_rows") -> DataFrame:
