@@ -2,7 +2,7 @@
 
 ``inline`` keeps sampled writes as they pass: stateless, and blind to deletion.
 ``slice_state`` keeps, for each address that holds a sampled chunk, that chunk's
-fingerprint, and for the others the time of the last change while older ones may still
+fingerprint (packed by the bucket of addresses), and for the others the time of the last change while older ones may still
 come; it emits signed deltas. ``latest`` is the batch twin of both.
 """
 
@@ -11,6 +11,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
@@ -44,7 +45,7 @@ def fuzzy_snapshot(changes: DataFrame, cutoffs: DataFrame, k: int) -> DataFrame:
     return latest(changes.join(F.broadcast(cutoffs), "slice_id").where("ts <= cutoff"), k)
 
 
-def slice_state(changes: DataFrame, k: int, late: str = "30 days") -> DataFrame:
+def slice_state(changes: DataFrame, k: int, late: str = "30 days", buckets: int = 1024) -> DataFrame:
     """Signed deltas (volume, fp, delta) of a change stream, in update mode.
 
     Batches may come in any order as long as no change is later than ``late``: an
@@ -53,36 +54,59 @@ def slice_state(changes: DataFrame, k: int, late: str = "30 days") -> DataFrame:
     then on only addresses that hold a sampled chunk keep state, so state is as large as
     the sketch and the changes of the last ``late``. Later changes are dropped and
     counted by the query's progress (``late_rows``).
+
+    Addresses are dealt by hash into ``buckets``, each with its state as one packed table,
+    so that a micro-batch costs a call for each bucket it meets, not for each address, and
+    writes those buckets' states anew.
     """
-    top = threshold(k)
+    top = threshold(k)  # what follows is sent to the workers by value; they need not have this package
+    columns = ["volume", "address", "fp", "us", "event_id"]  # fp: none where the last change is no sampled write
+
+    def packed(state: pd.DataFrame) -> bytes:
+        sink = pa.BufferOutputStream()
+        table = pa.Table.from_pandas(state[columns], preserve_index=False, schema=pa.schema([*((c, pa.string()) for c in columns[:3]), *((c, pa.int64()) for c in columns[3:])]))
+        with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="lz4")) as w:
+            w.write_table(table)
+        return sink.getvalue().to_pybytes()
+
+    def unpacked(state: bytes) -> pd.DataFrame:
+        return pa.ipc.open_stream(state).read_all().to_pandas()
+
+    def folded(old: pd.DataFrame | None, new: pd.DataFrame | None) -> tuple[pd.DataFrame, pd.DataFrame]:
+        """(deltas, state) behind a batch of changes: of each address the last one counts, by time and event."""
+        none = pd.DataFrame({"volume": [], "fp": [], "delta": []}).astype({"volume": object, "fp": object, "delta": "int64"})
+        if new is None:
+            return none, old
+        new = new.assign(us=new["ts"].astype("datetime64[us]").astype("int64"))
+        sampled = (new["op"] == "write") & new["fp"].notna() & (True if top is None else new["fp"].fillna("~") < top)
+        new = new.assign(fp=new["fp"].where(sampled, None))[columns]
+        new = new[::-1]  # of equal ones the first to come counts
+        both = (new if old is None else pd.concat([new, old])).sort_values(["us", "event_id"], kind="stable")
+        now = both.drop_duplicates(["volume", "address"], keep="last").reset_index(drop=True)
+        ends = now.merge(old if old is not None else new[:0], "left", ["volume", "address"], suffixes=("", "_before"))
+        gone, come = ends["fp_before"].notna(), ends["fp"].notna()
+        same = gone & come & (ends["fp"] == ends["fp_before"])
+        deltas = [ends.loc[on & ~same, ["volume", c]].set_axis(["volume", "fp"], axis=1).assign(delta=d) for on, c, d in ((gone, "fp_before", -1), (come, "fp", 1))]
+        return pd.concat([none, *deltas]).astype({"delta": "int64"}), now
 
     def fold(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        if state.hasTimedOut:  # no older change can come; without a sampled chunk nothing has to be known
-            held, seen = state.get
-            if held is None:
-                state.remove()
-            yield pd.DataFrame([], columns=["volume", "fp", "delta"])
-            return
-        held, seen = state.get if state.exists else (None, None)
-        seen = tuple(seen) if seen else None
-        before = held
-        for f in frames:
-            at = list(zip(f["ts"].astype("datetime64[us]").astype("int64"), f["event_id"], strict=True))
-            last = max(range(len(at)), key=at.__getitem__)
-            if seen is None or at[last] > seen:
-                r = f.iloc[last]
-                seen, held = at[last], r["fp"] if r["op"] == "write" and (top is None or r["fp"] < top) else None
-        state.update((held, [int(x) for x in seen]))
-        until = int(seen[0]) // 1000 + 1
-        if held is None and until > state.getCurrentWatermarkMs():
-            state.setTimeoutTimestamp(until)
-        elif held is None:
+        mark = state.getCurrentWatermarkMs()
+        old = unpacked(state.get[0]) if state.exists else None
+        new = None if state.hasTimedOut else [*frames]
+        out, now = folded(old, pd.concat(new) if new else None)
+        wait = now["fp"].isna() & (now["us"] // 1000 + 1 > mark)
+        now = now[now["fp"].notna() | wait]  # of the others no older change can come
+        if now.empty:
             state.remove()
-        out = [(key[0], x, d) for x, d in ((before, -1), (held, 1)) if x is not None and before != held]
-        yield pd.DataFrame(out, columns=["volume", "fp", "delta"])
-
-    sent = changes.select("volume", "address", "fp", "op", "ts", "event_id").withWatermark("ts", late)
-    return sent.groupBy("volume", "address").applyInPandasWithState(fold, "volume string, fp string, delta long", "held string, seen array<long>", "update", GroupStateTimeout.EventTimeTimeout)
+        else:
+            state.update((packed(now),))
+            if wait.any():
+                state.setTimeoutTimestamp(int(now.loc[wait[now.index], "us"].min()) // 1000 + 1)
+        yield out
+
+    bucket = F.pmod(F.xxhash64("volume", "address"), F.lit(buckets)).alias("bucket")
+    sent = changes.select(bucket, "volume", "address", "fp", "op", "ts", "event_id").withWatermark("ts", late)
+    return sent.groupBy("bucket").applyInPandasWithState(fold, "volume string, fp string, delta long", "addresses binary", "update", GroupStateTimeout.EventTimeTimeout)
 
 
 def once_each(changes: DataFrame, late: str = "30 days") -> DataFrame:

@@ -66,3 +66,32 @@ def test_events_delivered_twice(spark, small, tmp_path):
     stream = as_changes(collect.read_stream(spark, f"{small}/events.parquet*"))
     twice = stream.withColumn("_", F.explode(F.array(F.lit(0), F.lit(1)))).drop("_")
     assert collect.run_to_table(collect.once_each(twice), str(tmp_path / "o")).count() == event_log(spark, small).count()
+
+
+def test_state_is_kept_by_bucket(spark, small, tmp_path):
+    """Addresses share state rows, whatever their number, and the answer does not depend on how many those are."""
+    stream = as_changes(collect.read_stream(spark, f"{small}/events.parquet*"))
+    for buckets in (1, 7):
+        out = []
+        q = collect.slice_state(stream, 1, buckets=buckets).writeStream.outputMode("update").foreachBatch(lambda df, _: out.extend(df.collect())).option("checkpointLocation", str(tmp_path / f"c{buckets}")).trigger(availableNow=True).start()
+        q.awaitTermination()
+        assert max(op["numRowsTotal"] for p in q.recentProgress for op in p["stateOperators"]) <= buckets
+        live = spark.createDataFrame(out, "volume string, fp string, delta long").groupBy("volume", "fp").agg(F.sum("delta").alias("refs")).where("refs > 0")
+        assert rows(live) == rows(collect.latest(event_log(spark, small), 1))
+
+
+def test_state_forgets_what_no_change_can_meet(spark, tmp_path):
+    """Trimmed and unsampled addresses leave the state once the watermark has passed them."""
+    from datetime import datetime as D
+
+    kept, other = "0" * 32, "f" * 32
+    _write(spark, tmp_path / "in", [("v", "a", kept, "write", D(2024, 1, 1), 1), ("v", "b", other, "write", D(2024, 1, 1), 2), ("w", "a", None, "write", D(2024, 1, 1), 3)])
+    _write(spark, tmp_path / "in", [("v", "a", other, "trim", D(2024, 1, 2), 4), ("w", "c", other, "write", D(2024, 3, 1), 5)])
+    _write(spark, tmp_path / "in", [("v", "d", kept, "write", D(2024, 6, 1), 6)])
+    stream = spark.readStream.schema("volume string, address string, fp string, op string, ts timestamp, event_id long").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    for buckets in (1, 50):
+        out = []
+        q = collect.slice_state(stream, 1, "5 days", buckets).writeStream.outputMode("update").foreachBatch(lambda df, _: out.extend(df.collect())).option("checkpointLocation", str(tmp_path / f"c{buckets}")).trigger(availableNow=True).start()
+        q.awaitTermination()
+        assert sorted((r.volume, r.fp, r.delta) for r in out) == [("v", kept, -1), ("v", kept, 1), ("v", kept, 1)]
+        assert [p["stateOperators"][0]["numRowsTotal"] for p in q.recentProgress if p["stateOperators"]][-1] == 1
