@@ -36,6 +36,15 @@ def ref_compression_corr(ss: DataFrame) -> DataFrame:
     return ss.groupBy("system_id").agg(F.round(F.corr(F.col("refs").cast("double"), comp() / F.col("chunk_bytes")), 4).alias("corr"))
 
 
+def _spread(vs: DataFrame) -> DataFrame:
+    return vs.groupBy("system_id", "fp").agg(F.count("*").alias("m"), *(F.bit_xor(F.xxhash64(F.lit(k), "volume")).alias(f"x{k}") for k in (0, 1)))
+
+
+def holder_sets(vs: DataFrame) -> DataFrame:
+    """(system_id, fp, m, weight): one hash for all that the same ``m`` > 1 volumes hold, and their number."""
+    return _spread(vs).where("m > 1").groupBy("system_id", "m", "x0", "x1").agg(F.count("*").alias("weight"), F.min("fp").alias("fp"))
+
+
 def overlap(vs: DataFrame, min_shared: int = 1, most_volumes: int = 1000) -> DataFrame:
     """Volume pairs: shared sampled hashes, Jaccard, containment and lift.
 
@@ -46,8 +55,7 @@ def overlap(vs: DataFrame, min_shared: int = 1, most_volumes: int = 1000) -> Dat
     """
     held = vs.select("system_id", "fp", "volume")
     size = held.groupBy("system_id", "volume").agg(F.count("*").alias("n"))
-    spread = held.groupBy("system_id", "fp").agg(F.count("*").alias("m"), *(F.bit_xor(F.xxhash64(F.lit(k), "volume")).alias(f"x{k}") for k in (0, 1)))
-    sets = spread.where("m > 1").groupBy("system_id", "m", "x0", "x1").agg(F.count("*").alias("weight"), F.min("fp").alias("fp"))
+    spread, sets = _spread(held), holder_sets(held)
     blocks = F.ceil(F.col("m") / most_volumes)
     near = held.join(sets.select("system_id", "fp", "weight", blocks.alias("blocks")), ["system_id", "fp"]).withColumn("own", F.pmod(F.xxhash64("volume"), F.col("blocks")))
     every = F.explode(F.sequence(F.lit(0).cast("long"), F.col("blocks") - 1))

@@ -363,13 +363,54 @@ def as_units(vs: DataFrame, units: DataFrame) -> DataFrame:
     return named.groupBy("system_id", "volume", "fp").agg(*sums, F.max("chunk_bytes").alias("chunk_bytes"))
 
 
+CHAMPIONS = 4  # of each set of holders, the volumes that all others are first compared with
+
+
+def _bound(ca, cb, na, nb):
+    """What the Jaccard index of two volumes can't exceed if they share at most ``ca`` and ``cb`` hashes of theirs."""
+    most = F.least(ca, cb)
+    return F.round(most / (na + nb - most), 4)
+
+
+def _near(vs: DataFrame, min_jaccard: float) -> DataFrame:
+    """(system_id, v, p, jaccard): pairs of volumes, each both ways, among them the best of every volume that has one.
+
+    Hashes of a volume are ranked by how many hold them. Two volumes share no more than what either has from their rarest
+    common one up, so a first comparison with the smallest holders of each hash gives a volume an index, and only
+    those that may exceed it, or equal it and come first by name, are compared with it then. No pair is left out otherwise.
+    """
+    from dedupcap.operators.insights import holder_sets
+
+    at, size = ["system_id", "cls"], vs.groupBy("system_id", F.col("volume").alias("v")).agg(F.count("*").alias("n"))
+    held = vs.select("system_id", "fp", F.col("volume").alias("v")).join(holder_sets(vs).select("system_id", "fp", "m", "weight"), ["system_id", "fp"])
+    upto = Window.partitionBy("system_id", "v").orderBy(F.desc("m"), "fp").rowsBetween(Window.unboundedPreceding, 0)
+    links = checkpoint(held.join(size, ["system_id", "v"]).select("system_id", F.col("fp").alias("cls"), "v", "n", "weight", F.sum("weight").over(upto).alias("c")))
+    x = links.where(F.round(F.col("c") / F.col("n"), 4) >= min_jaccard).drop("weight")
+    y = x.select(*at, F.col("v").alias("p"), F.col("n").alias("n_p"), F.col("c").alias("c_p"))
+    bound = _bound(F.col("c"), F.col("c_p"), F.col("n"), F.col("n_p"))
+
+    def compared(pairs: DataFrame) -> DataFrame:
+        up = F.col("v") < F.col("p")
+        one = pairs.select("system_id", *(F.when(up, F.col(a)).otherwise(F.col(b)).alias(c) for a, b, c in (("v", "p", "a"), ("p", "v", "b"), ("n", "n_p", "n_a"), ("n_p", "n", "n_b")))).distinct()
+        ours, theirs = (links.select("system_id", F.col("v").alias(c), "cls", *more) for c, more in (("a", ["weight"]), ("b", [])))
+        both = one.join(ours, ["system_id", "a"]).join(theirs, ["system_id", "b", "cls"]).groupBy("system_id", "a", "b", "n_a", "n_b").agg(F.sum("weight").alias("shared"))
+        j = both.select("system_id", "a", "b", F.round(F.col("shared") / (F.col("n_a") + F.col("n_b") - F.col("shared")), 4).alias("jaccard")).where(F.col("jaccard") >= min_jaccard)
+        return checkpoint(j.select("system_id", F.col("a").alias("v"), F.col("b").alias("p"), "jaccard").union(j.select("system_id", "b", "a", "jaccard")))
+
+    least = Window.partitionBy(*at).orderBy("n_p", "p")
+    champions = y.withColumn("_n", F.row_number().over(least)).where(F.col("_n") <= CHAMPIONS).drop("_n")
+    some = compared(x.join(champions, at).where((F.col("v") != F.col("p")) & (bound >= min_jaccard)))
+    known = some.groupBy("system_id", "v").agg(F.min(F.struct((-F.col("jaccard")).alias("j"), "p")).alias("k")).select("system_id", "v", (-F.col("k.j")).alias("j"), F.col("k.p").alias("first"))
+    asks = x.join(known, ["system_id", "v"], "left").withColumn("j", F.coalesce("j", F.lit(min_jaccard)))
+    sizes = y.select(*at, "n_p").distinct()
+    asks = asks.join(sizes, at).where(_bound(F.col("c"), F.col("n_p"), F.col("n"), F.col("n_p")) >= F.col("j"))
+    better = (bound > F.col("j")) | (bound == F.col("j")) & (F.col("first").isNull() | (F.col("p") < F.col("first")))
+    return some.union(compared(asks.join(y, [*at, "n_p"]).where((F.col("v") != F.col("p")) & better))).distinct()
+
+
 def mutual_pairs(vs: DataFrame, min_jaccard: float) -> DataFrame:
     """(volume, unit): pairs of volumes that are each other's best by shared hashes; one row a volume pair is ranked."""
-    from dedupcap.operators.insights import overlap
-
-    near = overlap(vs).where(F.col("jaccard") >= min_jaccard)
-    both = near.select(F.col("a").alias("v"), F.col("b").alias("p"), "jaccard").union(near.select("b", "a", "jaccard"))
-    best = both.withColumn("_n", F.row_number().over(Window.partitionBy("v").orderBy(F.desc("jaccard"), "p"))).where("_n = 1").select("v", "p")
+    best = _near(vs, min_jaccard).withColumn("_n", F.row_number().over(Window.partitionBy("v").orderBy(F.desc("jaccard"), "p"))).where("_n = 1").select("v", "p")
     mutual = best.join(best.toDF("p", "v"), ["v", "p"])
     return mutual.select(F.col("v").alias("volume"), F.concat_ws("+", F.least("v", "p"), F.greatest("v", "p")).alias("unit"))
 
@@ -380,13 +421,13 @@ def correlated_units(vs: DataFrame, source: str, min_jaccard: float = 0.1, level
     Each level joins pairs that are each other's best, volumes or units of the level
     before, so a unit has up to 2**levels volumes and a volume is in one unit at most.
     """
-    now = vs.where(F.col("system_id") == source)
+    now = vs.where(F.col("system_id") == source).select("system_id", "volume", "fp")
     named = None
     for _ in range(levels):
         pairs = checkpoint(mutual_pairs(now, min_jaccard))
         if pairs.isEmpty():
             break
-        now = checkpoint(as_units(now, pairs))
+        now = checkpoint(now.join(pairs, "volume", "left").select("system_id", F.coalesce("unit", "volume").alias("volume"), "fp").distinct())
         if named is None:
             named = pairs
         else:
