@@ -60,12 +60,12 @@ def test_rounds_cost_no_jobs(spark):
 
 def test_batches_of_the_best_volumes(spark, monkeypatch):
     """Where the driver takes only some of the volumes, the plan is the same."""
-    vs = _chain(spark, 20)
+    vs = _chain(spark, 40)
     weight = spark.createDataFrame([("s0", "s1", 3.0)], "source string, target string, transfer_weight double")
-    for options in ({"weight": weight, "penalty": 10.0}, {"candidates": [f"v{k:03}" for k in range(0, 20, 3)]}):
+    for options in ({"weight": weight, "penalty": 10.0}, {"candidates": [f"v{k:03}" for k in range(0, 40, 3)]}):
         whole = [tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0, **options).collect()]
-        monkeypatch.setattr(placement, "BATCH_LINKS", 30)
-        assert [tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0, **options).collect()] == whole and len(whole) > 3
+        monkeypatch.setattr(placement, "BATCH_LINKS", 60)
+        assert [tuple(r) for r in placement.greedy(vs, "s0", 10**15, 1.0, **options).collect()] == whole and len(whole) > 10
         monkeypatch.undo()
 
 
